@@ -15,7 +15,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .spans import by_start, find_spans, joined
+from .spans import by_start, find_spans, joined, let
 
 ASSIGN = r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
 ACCESS = r"AKIA[A-Z0-9]{16,}+"
@@ -36,11 +36,6 @@ def normal_cdf(z: Column) -> Column:
     return F.when(z >= 0, 0.5 * (1 + erf)).otherwise(0.5 * (1 - erf))
 
 
-def let(value: Column, body: Callable[[Column], Column]) -> Column:
-    """``body`` of ``value``, which is worked out once."""
-    return F.transform(F.array(value), body)[0]
-
-
 def total(values: Column, of: Callable[[Column], Column] = lambda x: x) -> Column:
     return F.aggregate(values, F.lit(0.0), lambda a, x: a + of(x))
 

@@ -7,6 +7,8 @@ offsets. ``length`` of a Spark string counts code points, so the offsets do too.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -14,6 +16,11 @@ MARK, STAND_IN = "\u0001", "\u0002"
 SPAN = "array<struct<kind:string,start:int,end:int,hit:string>>"
 
 
+def let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """``body`` of ``value``, which is worked out once."""
+    return F.transform(F.array(value), body)[0]
+
+
 def find_spans(text: Column, kind: str, pattern: str) -> Column:
     """Leftmost non-overlapping matches of ``pattern`` as an array of (kind, start, end, hit).
 
@@ -22,22 +29,24 @@ def find_spans(text: Column, kind: str, pattern: str) -> Column:
     """
     safe = F.replace(F.coalesce(text, F.lit("")), F.lit(MARK), F.lit(STAND_IN))
     parts = F.split(F.regexp_replace(safe, F.lit(pattern), F.lit(f"{MARK}$0{MARK}")), MARK)
-    start = F.struct(
-        F.lit(0).alias("at"), F.lit(False).alias("inside"), F.array().cast(SPAN).alias("spans")
-    )
+    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("starts"))
 
+    # the offsets grow in a string: appending to an array would copy it, struct by struct, at each step
     def step(acc: Column, part: Column) -> Column:
-        end = acc["at"] + F.length(part)
-        span = F.struct(
-            F.lit(kind).alias("kind"), acc["at"].alias("start"), end.alias("end"), part.alias("hit")
-        )
-        return F.struct(
-            end.alias("at"),
-            (~acc["inside"]).alias("inside"),
-            F.when(acc["inside"], F.concat(acc["spans"], F.array(span))).otherwise(acc["spans"]).alias("spans"),
-        )
-
-    return F.aggregate(parts, start, step, lambda acc: acc["spans"])
+        starts = F.concat(acc["starts"], F.lit(","), acc["at"].cast("string"))
+        return F.struct((acc["at"] + F.length(part)).alias("at"), starts.alias("starts"))
+
+    def spans(parts: Column) -> Column:
+        starts = F.split(F.substring(F.aggregate(parts, start, step, lambda acc: acc["starts"]), 2, 2**31 - 1), ",")
+        pairs = F.filter(F.arrays_zip(parts.alias("hit"), starts.alias("start")), lambda x, i: i % 2 == 1)
+
+        def span(x: Column) -> Column:
+            at = x["start"].cast("int")
+            return F.struct(F.lit(kind).alias("kind"), at.alias("start"), (at + F.length(x["hit"])).alias("end"), x["hit"].alias("hit"))
+
+        return F.transform(pairs, span)
+
+    return let(parts, lambda p: F.when(F.size(p) > 1, spans(p)).otherwise(F.array().cast(SPAN)))
 
 
 def joined(spans: Column) -> Column:
