@@ -71,7 +71,8 @@ class Words:
         #: Words before each text; one longer than the texts.
         self.first = np.searchsorted(self.begin, offsets)
         if hashed:
-            self.hash = between(sums(self.data.astype(U) + U(1), BASE), self.begin, self.end, BASE)
+            self.sums = sums(self.data.astype(U) + U(1), BASE)
+            self.hash = between(self.sums, self.begin, self.end, BASE)
 
     def windows(self, n: int, prefix: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
         """First words of the windows of n words that lie in one text, and their hashes."""
