@@ -26,6 +26,9 @@ SHINGLE, DIFFER, SEED = 3, 3, 42
 CAP, CUTS = 4096, 2
 FANOUT = 8
 U = np.uint64
+#: 64-bit words of the long signatures, and an odd multiplier for each.
+WORDS = 16
+MIXERS = (np.arange(1, WORDS + 1, dtype=U) * U(0x9E3779B97F4A7C15)) | U(1)
 
 
 def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
@@ -37,11 +40,16 @@ def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
     n = max(1, len(words) - shingle + 1)
     digest, seed = xxhash.xxh64_intdigest, SEED
     hashes = np.fromiter((digest(s, seed) for s in spelled), "<u8", n)
-    counts = np.zeros(64, np.int64)
-    for i in range(0, n, 65536):
-        bits = np.unpackbits(hashes[i : i + 65536].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-        counts += bits.sum(0, dtype=np.int64)
-    return int(np.packbits(counts * 2 > n, bitorder="little").view("<u8")[0])
+    return int(np.packbits(bit_counts(hashes) * 2 > n, bitorder="little").view("<u8")[0])
+
+
+def bit_counts(hashes: np.ndarray) -> np.ndarray:
+    """How many rows have each bit; rows of one or more 64-bit words."""
+    rows = hashes.reshape(len(hashes), -1).view(np.uint8)
+    counts = np.zeros(rows.shape[1] * 8, np.int64)
+    for i in range(0, len(rows), 255):  # sums of 255 bits fit a byte
+        counts += np.unpackbits(rows[i : i + 255], axis=1, bitorder="little").sum(0, dtype=np.uint8)
+    return counts
 
 
 def fingerprints(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
@@ -88,7 +96,7 @@ class GrayIndex:
 
     def __init__(self, group: np.ndarray, codes: np.ndarray):
         order = np.lexsort((gray_rank(codes), group))
-        self.group, self.codes = group[order], codes[order]
+        self.order, self.group, self.codes = order, group[order], codes[order]
         both_and, both_or, owner = self.codes, self.codes, self.group
         begin = np.arange(len(codes))
         #: From the leaves up: shared bits, their values, first child, first leaf.
@@ -137,8 +145,8 @@ class GrayIndex:
         return np.concatenate(left), np.concatenate(right)
 
 
-def forest(left: np.ndarray, right: np.ndarray, n: int) -> tuple[list[int], list[int]]:
-    """(member, root) of the members that links join to an earlier one."""
+def forest(left: np.ndarray, right: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """The links, taken in order, that join two parts not joined before."""
     parent = list(range(n))
 
     def find(x: int) -> int:
@@ -147,43 +155,56 @@ def forest(left: np.ndarray, right: np.ndarray, n: int) -> tuple[list[int], list
             x = parent[x]
         return x
 
-    for x, y in zip(left.tolist(), right.tolist(), strict=True):
+    kept = []
+    for i, (x, y) in enumerate(zip(left.tolist(), right.tolist(), strict=True)):
         x, y = find(x), find(y)
         if x != y:
             parent[max(x, y)] = min(x, y)
-    moved = [i for i in range(n) if parent[i] != i]
-    return moved, [find(i) for i in moved]
+            kept.append(i)
+    return left[kept], right[kept]
 
 
-def group_edges(groups: DataFrame, limit: int = DIFFER) -> DataFrame:
-    """(a, b) edges of a spanning forest of each group; ``groups`` has ``key`` and ``fp``."""
+def group_edges(groups: DataFrame, limits: tuple[int, ...] = (DIFFER,)) -> DataFrame:
+    """(a, b) edges of a spanning forest of each group; ``groups`` has ``key``, ``fp`` and ``vertex``, what an edge names.
+
+    With several limits, in ascending order, edges of fewer differing bits go before others.
+    """
+
+    def edges(key: np.ndarray, fp: np.ndarray, vertex: np.ndarray) -> pa.RecordBatch:
+        size = np.diff(np.append(np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])), len(key)))
+        many = np.repeat(size, size) > 1
+        a = b = np.zeros(0, np.int64)
+        if many.any():
+            index = GrayIndex(key[many], fp[many].view(U))
+            names = vertex[many][index.order]
+            found = [index.links(limit) for limit in limits]
+            a, b = (names[x] for x in forest(*(np.concatenate(x) for x in zip(*found, strict=True)), len(names)))
+        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def edges(key: np.ndarray, fp: np.ndarray) -> pa.RecordBatch:
-            size = np.diff(np.append(np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])), len(key)))
-            many = np.repeat(size, size) > 1
-            key, fp = key[many], fp[many]
-            a = b = np.zeros(0, np.int64)
-            if len(key):
-                index = GrayIndex(key, fp.view(U))
-                moved, root = forest(*index.links(limit), len(key))
-                codes = index.codes.view(np.int64)
-                a, b = codes[moved], codes[root]
-            return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
-
-        key, fp = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        held = [np.zeros(0, np.int64)] * 3
         for batch in batches:
-            key, fp = np.concatenate([key, batch.column("key").to_numpy()]), np.concatenate([fp, batch.column("fp").to_numpy()])
+            if not batch.num_rows:
+                continue
+            held = [np.concatenate([x, batch.column(c).to_numpy()]) for x, c in zip(held, ("key", "fp", "vertex"), strict=True)]
             # the last group may go on in the next batch
-            whole = len(key) - int(np.argmax(key[::-1] != key[-1])) if len(key) and (key != key[-1]).any() else 0
+            whole = int(np.searchsorted(held[0], held[0][-1]))
             if whole:
-                yield edges(key[:whole], fp[:whole])
-                key, fp = key[whole:], fp[whole:]
-        if len(key):
-            yield edges(key, fp)
+                yield edges(*[x[:whole] for x in held])
+                held = [x[whole:] for x in held]
+        if len(held[0]):
+            yield edges(*held)
+
+    dealt = groups.select("key", "fp", "vertex").repartition("key").sortWithinPartitions("key")
+    return dealt.mapInArrow(run, "a bigint, b bigint")
+
 
-    dealt = groups.repartition("key").sortWithinPartitions("key")
-    return dealt.select("key", "fp").mapInArrow(run, "a bigint, b bigint")
+def in_blocks(hot: DataFrame, cap: int) -> DataFrame:
+    """Groups of ``n`` members over ``cap`` as pairs of blocks of about ``cap``: every two members meet in one."""
+    blocks = hot.withColumn("k", F.ceil(F.col("n") / cap).cast("int")).withColumn("own", F.pmod(F.xxhash64("vertex"), F.col("k")).cast("int"))
+    other = F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("other")
+    dealt = blocks.select("fp", "vertex", "key", "own", other)
+    return dealt.select("fp", "vertex", F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other")).alias("key"))
 
 
 def near_edges(fps: DataFrame, limit: int = DIFFER, cap: int = CAP, cuts: int = CUTS) -> DataFrame:
@@ -193,25 +214,23 @@ def near_edges(fps: DataFrame, limit: int = DIFFER, cap: int = CAP, cuts: int =
     a collision throws together are searched as one, which adds no false link.
     """
     left, out = fps.select("fp"), None
+    ways: list[int] = []
     for depth in range(cuts + 1):
         ways = masks(depth, limit + 1)
-        place = F.explode(F.array(*[F.struct(F.lit(i).alias("way"), F.lit(signed(m)).alias("mask")) for i, m in enumerate(ways)]))
-        if depth:
-            place = F.explode(F.transform(F.sequence(F.lit(0), F.lit(limit)), lambda j: F.struct((F.col("way") * (limit + 1) + j).alias("way"), F.element_at(F.array(*[F.lit(signed(m)) for m in ways]), (F.col("way") * (limit + 1) + j + 1).cast("int")).alias("mask"))))
-        keyed = left.select("fp", place.alias("p")).select("fp", F.col("p.way").alias("way"), F.xxhash64(F.col("p.way"), F.col("fp").bitwiseAND(F.col("p.mask"))).alias("key"))
-        sizes = keyed.groupBy("key").agg(F.count("*").alias("n")).filter(F.col("n") > cap)
-        sizes = checkpointed(sizes)
+        # the cuts of a mask follow each other in the list of the next depth
+        own = F.col("way") * (limit + 1) if depth else F.lit(0)
+        next_ = F.transform(F.sequence(F.lit(0), F.lit(limit)), lambda j: (own + j).cast("int"))
+        cut = left.select("fp", F.explode(next_).alias("way"))
+        mask = F.element_at(F.array(*[F.lit(signed(m)) for m in ways]), F.col("way") + 1)
+        keyed = cut.select("fp", F.col("fp").alias("vertex"), "way", F.xxhash64("way", F.col("fp").bitwiseAND(mask)).alias("key"))
+        sizes = checkpointed(keyed.groupBy("key").agg(F.count("*").alias("n")).filter(F.col("n") > cap))
         hot = not sizes.isEmpty()
-        calm = keyed.join(sizes, "key", "left_anti") if hot else keyed
-        edges = group_edges(calm, limit)
+        edges = group_edges(keyed.join(sizes, "key", "left_anti") if hot else keyed, (limit,))
         out = edges if out is None else out.unionByName(edges)
         if not hot:
             return out
         left = keyed.join(sizes, "key")
-    blocks = left.withColumn("k", F.ceil(F.col("n") / cap).cast("int")).withColumn("own", F.pmod(F.xxhash64("fp"), F.col("k")).cast("int"))
-    other = F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("other")
-    dealt = blocks.select("fp", "key", "own", other).select("fp", F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other")).alias("key"))
-    return out.unionByName(group_edges(dealt, limit))
+    return out.unionByName(group_edges(in_blocks(left, cap), (limit,)))
 
 
 def near_duplicates(docs: DataFrame, limit: int = DIFFER, shingle: int = SHINGLE, cap: int = CAP) -> DataFrame:
@@ -229,12 +248,80 @@ def near_duplicates(docs: DataFrame, limit: int = DIFFER, shingle: int = SHINGLE
     return signs.join(named, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def dedup(docs: DataFrame, limit: int = DIFFER, shingle: int = SHINGLE) -> DataFrame:
-    """The documents with the smallest doc_id of each group of near-duplicates, one row each; columns are those of ``docs``.
+def signature(text: str | None, shingle: int) -> bytes:
+    """A SimHash of WORDS * 64 bits over the distinct word shingles: each hash is mixed anew for each 64 bits."""
+    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    if not words:
+        return bytes(8 * WORDS)
+    spelled = set(map(b" ".join, zip(*[words[i:] for i in range(shingle)], strict=False))) if len(words) >= shingle else {b" ".join(words)}
+    digest = xxhash.xxh64_intdigest
+    hashes = np.fromiter((digest(s, SEED) for s in spelled), U, len(spelled))
+    h = hashes[:, None] * MIXERS
+    h = (h ^ (h >> U(31))) * U(0x94D049BB133111EB)
+    return np.packbits(bit_counts(h ^ (h >> U(29))) * 2 > len(hashes), bitorder="little").tobytes()
+
+
+def differing(similarity: float, bits: int) -> float:
+    """Expected differing bits of two sets of equal size and the given Jaccard similarity."""
+    return float(np.arccos(2 * similarity / (1 + similarity)) / np.pi * bits)
+
+
+def similar_documents(docs: DataFrame, similarity: float = 0.8, shingle: int = 5, cap: int = CAP) -> DataFrame:
+    """(doc_id, component_id): documents linked by word-shingle sets at least ``similarity`` alike (Jaccard).
+
+    The likeness is that which a SimHash of 1,024 bits shows, two standard errors allowed. Of its 64 bands of
+    16 bits a pair at 0.8 shares one or more with probability 0.99, and more alike ones nearly always. The
+    vertices that share a band are searched by Gray-ordered indexes over 64 bits, nearest first; the edges of
+    each group's forest are then verified on the whole signature. Nulls, ties and repeated rows as in
+    ``near_duplicates``.
+    """
+    bits = 64 * WORDS
+    expected = differing(similarity, bits)
+    accept = int(expected + 2 * np.sqrt(expected * (1 - expected / bits)))
+    far = differing(similarity, 64)
+    near = tuple(sorted({3, round(far * 0.7), round(far + 2 * np.sqrt(far))}))
+
+    def make():
+        return lambda part: [part.column("doc_id"), pa.array([signature(t, shingle) for t in part.column("text").to_pylist()], pa.binary())]
+
+    signed_ = map_slices(docs.select("doc_id", "text"), make, schema_of(docs, ["doc_id"], "sig binary"))
+    signs = checkpointed(signed_.select("doc_id", "sig", F.xxhash64("sig").alias("vertex")))
+    vertices = checkpointed(signs.groupBy("vertex").agg(F.min("doc_id").alias("first"), F.min("sig").alias("sig")))
+
+    def bands(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sigs = np.frombuffer(b"".join(batch.column("sig").to_pylist()), np.uint8).reshape(batch.num_rows, 8 * WORDS)
+            keys = sigs.view("<u2").astype(U) | (np.arange(4 * WORDS, dtype=U) << U(16))
+            columns = [keys.ravel().view(np.int64), *[np.repeat(x, 4 * WORDS) for x in (sigs.view("<i8")[:, -1], batch.column("vertex").to_numpy())]]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["key", "fp", "vertex"])
+
+    keyed = vertices.select("vertex", "sig").mapInArrow(bands, "key bigint, fp bigint, vertex bigint")
+    sizes = checkpointed(keyed.groupBy("key").agg(F.count("*").alias("n")).filter(F.col("n") > cap))
+    if sizes.isEmpty():
+        edges = group_edges(keyed, near)
+    else:
+        edges = group_edges(keyed.join(sizes, "key", "left_anti").unionByName(in_blocks(keyed.join(sizes, "key"), cap)), near)
+    pairs = edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    sig = lambda end: vertices.select(F.col("vertex").alias(end), F.col("sig").alias(f"sig_{end}"))
+
+    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), U).reshape(-1, WORDS) for c in ("sig_a", "sig_b"))
+            yield batch.filter(pa.array(np.bitwise_count(x ^ y).sum(1) <= accept)).select(["a", "b"])
+
+    good = pairs.join(sig("a"), "a").join(sig("b"), "b").select("a", "b", "sig_a", "sig_b").mapInArrow(verify, "a bigint, b bigint")
+    roots = components(good).select(F.col("node").alias("vertex"), "root")
+    labelled = vertices.select("vertex", "first").join(roots, "vertex", "left").withColumn("root", F.coalesce("root", "vertex"))
+    least = labelled.groupBy("root").agg(F.min("first").alias("component_id"))
+    return signs.select("doc_id", "vertex").join(labelled.join(least, "root").select("vertex", "component_id"), "vertex").select("doc_id", "component_id")
+
+
+def dedup(docs: DataFrame, similarity: float = 0.8, shingle: int = 5) -> DataFrame:
+    """The documents with the smallest doc_id of each group of similar documents, one row each; columns are those of ``docs``.
 
-    Rows without an id stay only if their group has no id at all, one row a text group.
+    Rows without an id stay only if their group has no id at all; of several such rows one stays.
     """
-    found = near_duplicates(docs, limit, shingle)
-    keep = found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("_id")).distinct()
-    keyed = docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("string"), F.lit("")))
-    return keyed.join(keep, "_id", "left_semi").dropDuplicates(["_id"]).select(*docs.columns)
+    found = similar_documents(docs, similarity, shingle)
+    name = F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("_id")
+    keep = found.filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(name).distinct()
+    return docs.withColumn("_id", name).join(keep, "_id", "left_semi").dropDuplicates(["_id"]).select(*docs.columns)
