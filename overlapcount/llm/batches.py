@@ -2,14 +2,15 @@
 
 from __future__ import annotations
 
-import os
 from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from ..sources.folders import shared_folder
+
 #: Text bytes that a kernel sees at once; a longer text comes alone.
 SLICE = 1 << 20
 
@@ -61,16 +62,6 @@ def schema_of(frame: DataFrame, columns: list[str], rest: str) -> T.StructType:
     return T.StructType([frame.schema[c] for c in columns] + T._parse_datatype_string(rest).fields)
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The folder that ``spark.checkpoint.dir`` names; a folder beside the warehouse where none is set and all is local."""
-    context = spark.sparkContext
-    if folder := context.getConf().get("spark.checkpoint.dir") or context.getCheckpointDir():
-        return folder
-    if not context.master.startswith("local[") and context.master != "local":
-        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
-    return os.path.join(spark.conf.get("spark.sql.warehouse.dir").removeprefix("file:"), "checkpoints")
-
-
 def checkpointed(frame: DataFrame) -> DataFrame:
     """The frame with its lineage cut, in the shared folder."""
     context = frame.sparkSession.sparkContext
