@@ -6,12 +6,10 @@ repeated rows and empty tables have the results that the stages' operators defin
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
 from overlapcount.llm import decontaminate, line_dedup, mixing, simhash, toxicity
-from overlapcount.llm.batches import shared_folder
+from overlapcount.sources.folders import fresh_folder
 from overlapcount.llm.folds import fold
 from overlapcount.llm.queries import LANGUAGES, table
 
@@ -55,7 +53,7 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    folder = f"{shared_folder(spark)}/pipeline-{uuid.uuid4().hex}"
+    folder = fresh_folder(spark, "pipeline")
     for i, (name, stage) in enumerate(STAGES):
         path = f"{folder}/{i}-{name}"
         stage(spark, docs, sf_dir).write.parquet(path)
