@@ -30,14 +30,20 @@ def collapse(counted: DataFrame, probes: DataFrame | None = None, by: tuple[str,
     return rows.groupBy(*by, "k").agg(F.sum("ds").alias("ds"), F.sum("de").alias("de"))
 
 
-def split_points(frames: list[DataFrame], buckets: int) -> list:
+class Splits(list):
+    """Bucket bounds in ascending order, and the type of the keys that they cut."""
+
+    kind: str | None = None
+
+
+def split_points(frames: list[DataFrame], buckets: int) -> Splits:
     """Up to ``buckets - 1`` ascending keys that cut the points of the frames evenly.
 
     They come from a bounded sample and become constants of the plan: results don't depend on them, and
     every part of a plan cuts the same way.
     """
     if buckets < 2:
-        return []
+        return Splits()
     keys = None
     for f in frames:
         own = f.select(F.explode(F.array(START, END)).alias("k")).filter(F.col("k").isNotNull())
@@ -45,26 +51,27 @@ def split_points(frames: list[DataFrame], buckets: int) -> list:
     n = keys.count()
     drawn = keys if n <= SAMPLED else keys.sample(min(1.0, SAMPLED / n), seed=11)
     got = sorted(r.k for r in drawn.limit(2 * SAMPLED).collect())
-    return sorted({got[len(got) * i // buckets] for i in range(1, buckets)}) if got else []
+    out = Splits(sorted({got[len(got) * i // buckets] for i in range(1, buckets)}) if got else [])
+    out.kind = keys.schema["k"].dataType.simpleString()
+    return out
 
 
-def constant(key) -> Column:
-    if not isinstance(key, tuple):
-        return F.lit(key)
-    return F.struct(*[F.lit(v).alias(n) for n, v in key.asDict().items()])
+def constant(key, kind: str | None = None) -> Column:
+    whole = F.struct(*[F.lit(v).alias(n) for n, v in key.asDict().items()]) if isinstance(key, tuple) else F.lit(key)
+    return whole.cast(kind) if kind else whole
 
 
 def bucket_of(key: Column, splits: list) -> Column:
     """How many of the ascending constants are at or under the key; two steps of about the square root of their number."""
     if not splits:
         return F.lit(0)
-    width = max(1, int(len(splits) ** 0.5))
+    width, kind = max(1, int(len(splits) ** 0.5)), getattr(splits, "kind", None)
     groups = [splits[i : i + width] for i in range(0, len(splits), width)]
     under = lambda consts: F.size(F.filter(consts, lambda s: s <= key))
-    coarse = under(F.array(*[constant(g[0]) for g in groups]))
+    coarse = under(F.array(*[constant(g[0], kind) for g in groups]))
     if width == 1:
         return coarse
-    fine = F.element_at(F.array(*[F.array(*[constant(s) for s in g]) for g in groups]), F.greatest(coarse, F.lit(1)))
+    fine = F.element_at(F.array(*[F.array(*[constant(s, kind) for s in g]) for g in groups]), F.greatest(coarse, F.lit(1)))
     return F.when(coarse == 0, F.lit(0)).otherwise((coarse - 1) * width + under(fine))
 
 

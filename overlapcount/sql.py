@@ -10,7 +10,7 @@ from .functions.udfs import peak_open
 
 @udtf(returnType="key string, id bigint, n_overlaps bigint")
 class SweepCounts:
-    """``sweep_counts(TABLE (points) PARTITION BY key ORDER BY v, code)`` over rows (key, v, code, side, id).
+    """``sweep_counts(TABLE (points) PARTITION BY key ORDER BY (v, code))`` over rows (key, v, code, side, id).
 
     Two running numbers and one stored number an open probe; a probe is given out at its end. Codes are those
     of the point order, sides R and S.

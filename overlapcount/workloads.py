@@ -88,7 +88,7 @@ def method_flow_udtf(spark: SparkSession, d: str) -> DataFrame:
     # equal keys: counted starts, probe starts, probe ends, counted ends
     turn = F.when(F.col("p.code") == 1, (F.col("side") == "R").cast("int")).otherwise((F.col("side") == "S").cast("int") + 2)
     rows.select("key", "id", "side", "p.v", "p.code", turn.alias("turn")).createOrReplaceTempView("overlapcount_points")
-    return spark.sql("SELECT id AS event_id, n_overlaps FROM sweep_counts(TABLE(SELECT * FROM overlapcount_points) PARTITION BY key ORDER BY v, turn)")
+    return spark.sql("SELECT id AS event_id, n_overlaps FROM sweep_counts(TABLE(SELECT * FROM overlapcount_points) PARTITION BY key ORDER BY (v, turn))")
 
 
 def pair_query(view: str, method: str, **options) -> Query:
