@@ -31,7 +31,7 @@ ADDRESS = ["you", "your", "youre", "du", "tu", "vous", "eres"]
 #: Bytes of the word beginnings that count as features beside the words: inflected and compound insults share them.
 STEMS = (4, 5, 6)
 #: Labelled rows of a class that the models are fitted on, and how many words the labels may single out.
-PER_CLASS, MINED, MINED_VOTERS = 2000, 64, 4
+PER_CLASS, MINED, MINED_VOTERS = 2000, 192, 4
 #: A word becomes a voter or feature if so many sample documents hold it.
 LEAST_DOCS = 8
 #: Words that the classifier may weigh, by how far they lie from the mean posterior.
@@ -149,7 +149,7 @@ class LabelModel:
 class SparseLinear:
     """Logistic regression on soft labels over term indicators, with an L1 penalty (proximal gradient)."""
 
-    def __init__(self, rows: list[np.ndarray], target: np.ndarray, penalty: float = 2e-3, rounds: int = 400):
+    def __init__(self, rows: list[np.ndarray], target: np.ndarray, penalty: float = 2e-4, rounds: int = 400):
         held = Counted(rows)
         # screening: how far a term's documents lie from the mean posterior, in standard errors
         mean, spread = (float(target.mean()), max(1e-9, float(target.std()))) if len(rows) else (0.0, 1.0)
