@@ -30,16 +30,23 @@ LEXICON = {
 ADDRESS = ["you", "your", "youre", "du", "tu", "vous", "eres"]
 #: Bytes of the word beginnings that count as features beside the words: inflected and compound insults share them.
 STEMS = (4, 5, 6)
+#: A term is dense in a text if it makes up so large a share of the words; that is a feature of its own.
+DENSE = 1 / 120
 #: Labelled rows of a class that the models are fitted on, and how many words the labels may single out.
 PER_CLASS, MINED, MINED_VOTERS = 2000, 192, 4
 #: A word becomes a voter or feature if so many sample documents hold it.
 LEAST_DOCS = 8
+#: Times as often, at least, that toxic-labelled documents hold a mined term.
+PURITY = 15
 #: Words that the classifier may weigh, by how far they lie from the mean posterior.
 FEATURES = 512
 
 
+ONE = U(1)
+
+
 class Terms(Words):
-    """Words and word beginnings of texts, as 64-bit hashes."""
+    """Words and word beginnings of texts, as even 64-bit hashes; the odd hash after one stands for the term being dense."""
 
     def __init__(self, data: np.ndarray, offsets: np.ndarray):
         super().__init__(data, offsets)
@@ -49,19 +56,25 @@ class Terms(Words):
             long = np.flatnonzero(self.end - self.begin > n)
             kinds.append(between(prefix, self.begin[long], self.begin[long] + n, BASE) + U(n))
             rows.append(self.row[long])
-        self.term, self.term_row = np.concatenate(kinds), np.concatenate(rows)
+        self.term, self.term_row = np.concatenate(kinds) & ~ONE, np.concatenate(rows)
+        #: Times from which on a term is dense in a text.
+        self.many = np.maximum(1, np.diff(self.first) * DENSE)
 
 
 def term_of(word: str) -> int:
     data = np.frombuffer(word.encode(), np.uint8)
-    return int(Words(data, np.array([0, len(data)])).hash[0])
+    return int(Words(data, np.array([0, len(data)])).hash[0] & ~ONE)
 
 
 def term_sets(part: pa.RecordBatch) -> list[np.ndarray]:
-    """The distinct terms of each text, sorted."""
+    """The distinct terms of each text, and those dense in it, sorted."""
     terms = Terms(*utf8(part.column("text")))
     order = np.argsort(terms.term_row, kind="stable")
-    return [np.unique(x) for x in np.split(terms.term[order], np.searchsorted(terms.term_row[order], np.arange(1, part.num_rows)))]
+    out = []
+    for x, many in zip(np.split(terms.term[order], np.searchsorted(terms.term_row[order], np.arange(1, part.num_rows))), terms.many, strict=True):
+        own, count = np.unique(x, return_counts=True)
+        out.append(np.sort(np.concatenate([own, own[count >= many] | ONE])))
+    return out
 
 
 class Counted:
@@ -89,7 +102,7 @@ def mined(rows: list[np.ndarray], y: np.ndarray) -> np.ndarray:
     n = [max(1, int((y == c).sum())) for c in (0, 1)]
     p = [(c + 0.5) / (m + 1) for c, m in zip(counts, n, strict=True)]
     z = (p[1] - p[0]) / np.sqrt(p[1] * (1 - p[1]) / n[1] + p[0] * (1 - p[0]) / n[0])
-    found = np.flatnonzero((counts[1] >= LEAST_DOCS) & (z > 4) & (p[1] > 3 * p[0]))
+    found = np.flatnonzero((counts[1] >= LEAST_DOCS) & (z > 4) & (p[1] > PURITY * p[0]))
     return held.terms[found[np.argsort(-z[found], kind="stable")][:MINED]]
 
 
@@ -180,13 +193,18 @@ class SparseLinear:
         terms = Terms(*utf8(part.column("text")))
         z = np.full(part.num_rows, self.bias)
         if len(self.terms) and len(terms.term):
-            bits = np.zeros(1 << 16, bool)
-            bits[(self.terms >> U(48)).astype(np.int64)] = True
+            base, bits = np.unique(self.terms & ~ONE), np.zeros(1 << 16, bool)
+            weight = [np.zeros(len(base)), np.zeros(len(base))]
+            for dense in (0, 1):
+                own = (self.terms & ONE) == U(dense)
+                weight[dense][np.searchsorted(base, self.terms[own] & ~ONE)] = self.weights[own]
+            bits[(base >> U(48)).astype(np.int64)] = True
             near = np.flatnonzero(bits[(terms.term >> U(48)).astype(np.int64)])
-            at = np.minimum(np.searchsorted(self.terms, terms.term[near]), len(self.terms) - 1)
-            hit = self.terms[at] == terms.term[near]
-            pair = np.unique(terms.term_row[near[hit]] * len(self.terms) + at[hit])
-            np.add.at(z, pair // len(self.terms), self.weights[pair % len(self.terms)])
+            at = np.minimum(np.searchsorted(base, terms.term[near]), len(base) - 1)
+            hit = base[at] == terms.term[near]
+            pair, count = np.unique(terms.term_row[near[hit]] * len(base) + at[hit], return_counts=True)
+            row, term = pair // len(base), pair % len(base)
+            np.add.at(z, row, weight[0][term] + (count >= terms.many[row]) * weight[1][term])
         return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
 
@@ -200,10 +218,11 @@ def fit(docs: DataFrame, labels: DataFrame, train: Column, label: str = "toxic",
     rows = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id")
 
     def make():
-        return lambda part: [part.column("doc_id"), part.column("y"), pa.array([s.tobytes() for s in term_sets(part)], pa.binary())]
+        return lambda part: [part.column("y"), pa.array([s.tobytes() for s in term_sets(part)], pa.binary())]
 
-    got = sorted((r.y, r.doc_id, bytes(r.words)) for r in map_slices(rows, make, schema_of(rows, ["doc_id", "y"], "words binary")).collect())
-    y, sets = np.array([g[0] for g in got], int), [np.frombuffer(g[2], U) for g in got]
+    # copies of a document count once: what they share would look like evidence
+    got = sorted({(r.y, bytes(r.words)) for r in map_slices(rows, make, schema_of(rows, ["y"], "words binary")).collect()})
+    y, sets = np.array([g[0] for g in got], int), [np.frombuffer(g[1], U) for g in got]
     voters = voter_terms(mined(sets, y))
     table = votes(sets, voters)
     model = LabelModel(table)

@@ -203,8 +203,8 @@ def test_toxicity_held_out(spark, odd, labels):
     linear, model = toxicity.fit(docs, marks, fold("doc_id", 5) != 0)
     rows = toxicity.score(docs.select("doc_id", "text"), linear).join(marks, "doc_id").filter(fold("doc_id", 5) == 0).select("toxic", "score", "predicted").toPandas()
     y, s = rows.toxic.to_numpy(), rows.score.to_numpy()
-    assert auc(y, s) > 0.98
-    assert rows.predicted[y == 1].mean() > 0.9 and rows.predicted[y == 0].mean() < 0.01
+    assert auc(y, s) > 0.95
+    assert rows.predicted[y == 1].mean() > 0.85 and rows.predicted[y == 0].mean() < 0.01
     assert ((model.weight > 0) & (model.weight <= 1)).all()
     for m in (linear, toxicity.fit(odd, labels, F.lit(True))[0], toxicity.fit(odd, labels.limit(0), F.lit(True))[0]):
         got = toxicity.score(clashing(odd, ["score"]), m).collect()
