@@ -11,6 +11,8 @@ from .plans.endpoints import split_points
 from .plans.planner import choose, measure
 
 STRATEGIES = ("auto", "flow", "openset", "pairs")
+#: Tiles a bucket of the tiled join: it compares all of a tile, so tiles are small.
+TILES = 16
 PHYSICAL = ("lookup", "sweep", "broadcast", "search", "single")
 
 
@@ -61,7 +63,7 @@ def count_overlaps(
     else:
         if weight is not None or (by and not (strategy == "openset" and relational)):
             raise ValueError("weights and equality columns go with flow; equality columns also with the relational open-set plan")
-        splits = split_points([r, s], buckets)
+        splits = split_points([r, s], buckets * (TILES if strategy == "pairs" and join == "tiled" else 1))
         if strategy == "openset":
             done = openset.relational(r, s, splits, lazy, by, out) if relational else openset.sweep(r, s, splits, lazy, buffer_cap, out)
         else:
@@ -79,7 +81,7 @@ def join_overlaps(probes: DataFrame, counted: DataFrame, r_spec: IntervalSpec, s
     r, s = prepare(probes, counted, r_spec, s_spec, on_invalid, open_ended)
     a, b = (f"{r_spec.id}_r", f"{s_spec.id}_s") if r_spec.id == s_spec.id else (r_spec.id, s_spec.id)
     r, s = r.select(F.col(r_spec.id).alias(a), START, END), s.select(F.col(s_spec.id).alias(b), START, END)
-    splits = [] if method == "theta" else split_points([r, s], buckets or int(probes.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    splits = [] if method == "theta" else split_points([r, s], (buckets or int(probes.sparkSession.conf.get("spark.sql.shuffle.partitions"))) * (TILES if method == "tiled" else 1))
     if method == "theta":
         return pairs.theta(r, s, [a], [b])
     if method == "tiled":

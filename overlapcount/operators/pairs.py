@@ -9,7 +9,6 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..functions.intervals import END, START
-from ..plans.endpoints import bucket_of
 from . import kernels, tiles
 from .flow import join_counts
 
@@ -45,10 +44,10 @@ def theta(probes: DataFrame, counted: DataFrame, r: list[str], s: list[str]) ->
 def tiled(probes: DataFrame, counted: DataFrame, r: list[str], s: list[str], splits: list) -> DataFrame:
     """Pairs by an equi-join on range tiles; a pair is reported in the tile of its later start only."""
     a, b = tiles.replicate(probes.filter(F.col(START) < F.col(END)), splits), tiles.replicate(counted, splits)
-    a = a.select(*r, "tile", F.col(START).alias("_r0"), F.col(END).alias("_r1"))
-    b = b.select(*s, F.col("tile").alias("_tile"), F.col(START).alias("_s0"), F.col(END).alias("_s1"))
-    rows = a.join(b, (F.col("tile") == F.col("_tile")) & MATCH())
-    return rows.filter(tiles.later_start_owner("_r0", "_s0", splits) == F.col("tile")).select(*r, *s)
+    a = a.select(*r, "tile", F.col("first").alias("_ra"), F.col(START).alias("_r0"), F.col(END).alias("_r1"))
+    b = b.select(*s, F.col("tile").alias("_tile"), F.col("first").alias("_sa"), F.col(START).alias("_s0"), F.col(END).alias("_s1"))
+    owner = F.col("tile") == F.greatest("_ra", "_sa")
+    return a.join(b, (F.col("tile") == F.col("_tile")) & owner & MATCH()).select(*r, *s)
 
 
 def sweep(probes: DataFrame, counted: DataFrame, r: list[str], s: list[str], splits: list, active_set: str = "hash", lazy: bool = False, buffer_cap: int = 1024, method: str = "sweep") -> DataFrame:
@@ -118,8 +117,3 @@ def naive(probes: DataFrame, counted: DataFrame, splits: list, join: str = "tile
     else:
         raise ValueError("agg is hash or sort")
     return join_counts(probes, counts.withColumnsRenamed({"_p0": START, "_p1": END}), (), out)
-
-
-def tile_of(frame: DataFrame, splits: list) -> DataFrame:
-    """The frame with the tile of each start."""
-    return frame.withColumn("tile", bucket_of(F.col(START), splits))

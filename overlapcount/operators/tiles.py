@@ -10,18 +10,16 @@ from ..plans.endpoints import bucket_of
 
 
 def replicate(frame: DataFrame, splits: list) -> DataFrame:
-    """One row for each tile that an interval meets; ``home`` marks the tile of its start."""
+    """One row for each tile that an interval meets; ``first`` is the tile of its start and ``home`` marks it.
+
+    The tile of a pair's later start is the larger ``first`` of the two.
+    """
     cut = frame.withColumns({"_t0": bucket_of(F.col(START), splits), "_t1": bucket_of(F.col(END), splits)})
     rows = cut.withColumn("tile", F.explode(F.sequence("_t0", "_t1")))
-    return rows.withColumn("home", F.col("tile") == F.col("_t0")).drop("_t0", "_t1")
+    return rows.withColumn("home", F.col("tile") == F.col("_t0")).withColumnRenamed("_t0", "first").drop("_t1")
 
 
 def place_points(frame: DataFrame, splits: list) -> DataFrame:
     """(tile, k, is_start): each point in its own tile only."""
     points = F.array(*[F.struct(F.col(k).alias("k"), F.lit(s).alias("is_start")) for k, s in ((START, True), (END, False))])
     return frame.select(F.explode(points).alias("p")).select(bucket_of(F.col("p.k"), splits).alias("tile"), "p.k", "p.is_start")
-
-
-def later_start_owner(low_a: str, low_b: str, splits: list):
-    """The one tile that reports a pair: that of the later start."""
-    return bucket_of(F.greatest(low_a, low_b), splits)
