@@ -24,6 +24,8 @@ from .components import components
 SAMPLES, BAND, SEED = 128, 8, 7
 #: The walk's bits repeat after so many steps.
 PERIOD = 1 << 16
+#: Ranges of ids that a task takes on average.
+RANGES = 6
 DIGITS = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789-_"
 PAD = "."
 LEAST = -(2**63)
@@ -109,11 +111,11 @@ def with_next(docs: DataFrame, parts: int) -> DataFrame:
     ``own`` is false for that borrowed row. Range bounds are constants from one pass over the ids, and a
     range borrows one id's rows, so no row depends on how another task was cut.
     """
-    ids = docs.select(order_of().alias("ord"))
+    ids, ranges = docs.select(order_of().alias("ord")), parts * RANGES
     low = ids.agg(F.min("ord")).first()[0]
     if low is None:
         return docs.select(F.lit(True).alias("own"), F.lit(0).alias("range"), order_of().alias("ord"), "doc_id", "text")
-    bounds = sorted(set(ids.approxQuantile("ord", [i / parts for i in range(1, parts)], 0.2 / parts))) if parts > 1 else []
+    bounds = sorted(set(ids.approxQuantile("ord", [i / ranges for i in range(1, ranges)], 0.2 / ranges))) if ranges > 1 else []
     bounds = [int(b) for b in bounds]
     place = lambda c: F.size(F.filter(F.array(*[F.lit(b) for b in bounds]).cast("array<bigint>"), lambda b: b < c)) if bounds else F.lit(0)
     heads = {r.p: r.m for r in ids.groupBy(place(F.col("ord")).alias("p")).agg(F.min("ord").alias("m")).collect()}
@@ -126,6 +128,7 @@ def with_next(docs: DataFrame, parts: int) -> DataFrame:
         F.explode(F.array_compact(F.array(F.struct(F.lit(True).alias("own"), place(F.col("ord")).alias("range")), F.when(F.col("lent").isNotNull(), F.struct(F.lit(False).alias("own"), F.col("lent").alias("range")))))).alias("p"),
         "ord", "doc_id", "text",
     )
+    # several ranges a partition: by hash they come out about even
     return (
         dealt.select("p.own", "p.range", "ord", "doc_id", "text")
         .repartition(parts, "range")
