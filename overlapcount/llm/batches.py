@@ -12,7 +12,7 @@ from pyspark.sql import types as T
 from ..sources.folders import shared_folder
 
 #: Text bytes that a kernel sees at once; a longer text comes alone.
-SLICE = 1 << 20
+SLICE = 1 << 18
 
 
 def utf8(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
