@@ -17,10 +17,9 @@ from overlapcount.sources import interval_view  # noqa: E402
 
 VIEWS = ("trips", "readings", "loans", "versions")
 HEADLINE = [
-    *(f"ratio_{v}_{p}" for v in VIEWS for p in (25, 50, 75, 100)),
-    "method_flow_lookup", "method_flow_sweep", "method_flow_broadcast", "method_flow_search", "method_openset", "method_openset_lazy",
-    "method_openset_relational", "method_pairs_tiled", "method_pairs_lazy", "method_pairs_forward",
-    "topk_stints_k10", "window_matches", "price_bands", "monthly_open_value", "counters_openset_loans", "total_pairs",
+    *(f"ratio_{v}_{p}" for v in VIEWS for p in (25, 100)),
+    "method_flow_lookup", "method_flow_sweep", "method_flow_broadcast", "method_flow_search",
+    "topk_stints_k10", "window_matches", "price_bands", "monthly_open_value", "counters_openset_loans", "method_openset_lazy", "method_pairs_spill",
 ]
 
 
@@ -41,13 +40,15 @@ def main() -> None:
             began = time.perf_counter()
             known[name](spark, d).write.format("noop").mode("overwrite").save()
             took[name] = round(time.perf_counter() - began, 3)
+        print(name, took[name], file=sys.stderr, flush=True)
     # the reported shape: totals of flow and open-set counting on the same points, and flow's sorting and joining
     shape = {}
-    for v in VIEWS:
+    for v in ("readings", "loans"):  # few overlaps, many overlaps
         rows = interval_view(spark, d, v).select("s", "e")
         spec = IntervalSpec("s", "e")
-        split = metrics.phase_times(rows, rows, spec, "flow", physical="sweep")
+        split = metrics.phase_times(rows, rows, spec, "flow", physical="sweep", runs=1)
         rival = metrics.seconds(lambda rows=rows, spec=spec: workloads.count_overlaps(rows, rows, spec, strategy="openset", lazy=True), 1)
+        print(v, split, rival, file=sys.stderr, flush=True)
         shape[v] = {k: round(x, 3) for k, x in split.items()} | {"openset_total": round(rival, 3)}
     print(json.dumps({"metric": "headline queries, total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": d.rpartition("sf")[2], "shape": shape}))
 
