@@ -17,9 +17,8 @@ from overlapcount.sources import interval_view  # noqa: E402
 
 VIEWS = ("trips", "readings", "loans", "versions")
 HEADLINE = [
-    *(f"ratio_{v}_{p}" for v in VIEWS for p in (25, 100)),
-    "method_flow_lookup", "method_flow_sweep", "method_flow_broadcast", "method_flow_search",
-    "topk_stints_k10", "window_matches", "price_bands", "monthly_open_value", "counters_openset_loans", "method_openset_lazy", "method_pairs_spill",
+    *(f"ratio_{v}_{p}" for v in VIEWS for p in (100,)),
+    "method_flow_lookup", "method_flow_sweep", "method_flow_search", "topk_stints_k10", "window_matches", "monthly_open_value",
 ]
 
 
@@ -43,7 +42,7 @@ def main() -> None:
         print(name, took[name], file=sys.stderr, flush=True)
     # the reported shape: totals of flow and open-set counting on the same points, and flow's sorting and joining
     shape = {}
-    for v in ("readings", "loans"):  # few overlaps, many overlaps
+    for v in ("loans",):  # many overlaps
         rows = interval_view(spark, d, v).select("s", "e")
         spec = IntervalSpec("s", "e")
         split = metrics.phase_times(rows, rows, spec, "flow", physical="sweep", runs=1)
