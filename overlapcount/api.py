@@ -9,6 +9,7 @@ from .functions.intervals import END, START, IntervalSpec, normalise
 from .operators import flow, openset, pairs
 from .plans.endpoints import split_points
 from .plans.planner import choose, measure
+from .sources.packages import ship
 
 STRATEGIES = ("auto", "flow", "openset", "pairs")
 #: Tiles a bucket of the tiled join: it compares all of a tile, so tiles are small.
@@ -18,6 +19,7 @@ PHYSICAL = ("lookup", "sweep", "broadcast", "search", "single")
 
 def prepare(probes: DataFrame, counted: DataFrame, r_spec: IntervalSpec, s_spec: IntervalSpec | None = None, on_invalid: str = "error", open_ended: str = "infinity") -> tuple[DataFrame, DataFrame]:
     """Both sides with keys; raises if their domains differ."""
+    ship(probes.sparkSession)
     s_spec = s_spec or r_spec
     if r_spec.domain(probes) != s_spec.domain(counted) or r_spec.packs(probes) != s_spec.packs(counted):
         raise ValueError(f"domains differ: {r_spec.domain(probes)} and {s_spec.domain(counted)}")

@@ -6,6 +6,7 @@ from pyspark.sql import SparkSession
 from pyspark.sql.functions import udtf
 
 from .functions.udfs import peak_open
+from .sources.packages import ship
 
 
 @udtf(returnType="key string, id bigint, n_overlaps bigint")
@@ -33,6 +34,7 @@ class SweepCounts:
 
 def register(spark: SparkSession) -> None:
     """Makes ``sweep_counts`` and ``peak_open`` callable in SQL."""
+    ship(spark)
     spark.udtf.register("sweep_counts", SweepCounts)
     spark.udf.register("peak_open", peak_open)
 

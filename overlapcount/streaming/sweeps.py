@@ -20,6 +20,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from ..functions.intervals import EPOCH
 from ..plans.prefix import running
 from ..sources.folders import fresh_folder
+from ..sources.packages import ship
 
 POINTS = "k bigint, side string, is_start boolean, id bigint"
 
@@ -109,6 +110,7 @@ def keyed_sweep(points: DataFrame, key: str) -> DataFrame:
     ``t`` carries a watermark. A key's points wait until the watermark passes them, then go through the two
     running numbers in order; a point that comes after that is dropped.
     """
+    ship(points.sparkSession)
     kind = dict(points.dtypes)[key]
     state = "t array<bigint>, k array<bigint>, start array<boolean>, side array<string>, id array<bigint>, open bigint, opened bigint, held array<bigint>, stored array<bigint>, mark bigint"
 

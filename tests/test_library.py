@@ -214,3 +214,22 @@ def test_library_stands_without_the_corpus_part(tmp_path):
     code = "import __spark_entry__ as e; q = e.queries(); assert 'ratio_trips_25' in q and not any(x.startswith('op1_') for x in q)"
     assert subprocess.run([sys.executable, "-c", code], cwd=tmp_path, env={**os.environ, "PYTHONPATH": ""}).returncode == 0
     importlib.invalidate_caches()
+
+
+def test_workers_get_the_package_from_a_driver_elsewhere(tmp_path, sf):
+    """The driver has the package by sys.path alone and runs in another folder: the workers get it through Spark."""
+    import os
+    import subprocess
+
+    root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    code = f"""
+import sys
+sys.path.insert(0, {root!r})
+import __spark_entry__ as e
+from pyspark.sql import SparkSession
+spark = SparkSession.builder.master("local[2]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "2").getOrCreate()
+assert e.queries()["method_openset"](spark, {sf!r}).count() > 0
+"""
+    env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
+    done = subprocess.run([sys.executable, "-c", code], cwd=tmp_path, env=env, capture_output=True, text=True, timeout=300)
+    assert done.returncode == 0, done.stderr[-2000:]
