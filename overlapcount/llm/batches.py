@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
 from ..sources.folders import shared_folder
+from ..sources.packages import ship
 
 #: Text bytes that a kernel sees at once; a longer text comes alone.
 SLICE = 1 << 18
@@ -45,6 +46,7 @@ def map_slices(frame: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], l
 
     ``make`` runs once in each worker and returns the kernel, so that models are set up there.
     """
+    ship(frame.sparkSession)
     names = schema.fieldNames()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -18,6 +18,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.packages import ship
 from .batches import checkpointed, map_slices, schema_of
 from .components import components
 
@@ -183,6 +184,7 @@ def edit_report(docs: DataFrame, parts: int | None = None) -> DataFrame:
             yield packed(out)
 
     schema = schema_of(docs, ["doc_id"], "n_chars bigint, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
+    ship(docs.sparkSession)
     return with_next(docs, parts).select("own", "range", "doc_id", "text").mapInArrow(run, schema)
 
 
