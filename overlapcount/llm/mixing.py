@@ -11,14 +11,14 @@ from __future__ import annotations
 from collections import defaultdict
 from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .batches import checkpointed
 
 PATH = ["domain", "lang", "source"]
-#: Slots of the hash order in which a leaf's tokens are summed; only one slot is ever put in full order.
-SLOTS = 4096
+#: A leaf's tokens are summed by slots, so many hex digits of the hash order; the slot where the budget ends is cut anew, so many times in all.
+DIGITS, LEVELS = 2, 3
 UNKNOWN = "unknown"
 Node = tuple[str, ...]
 
@@ -82,6 +82,18 @@ def leaf_columns(docs: DataFrame, domain: Column | None = None) -> list[Column]:
     return [F.coalesce(own[c] if c in own else F.col(c).cast("string") if c in docs.columns else F.lit(UNKNOWN), F.lit(UNKNOWN)).alias(f"_{c}") for c in PATH]
 
 
+def narrowed(rows: DataFrame, leaf: list[str]) -> DataFrame:
+    """The rows of each leaf's slot in which its budget ends, with ``_before`` raised by the tokens of the slots ahead of it.
+
+    Leaves without a budget drop out. The window sees one row a slot.
+    """
+    slots = rows.groupBy(*leaf, "_slot").agg(F.sum("n_tokens").alias("n"), F.first("_rest").alias("_rest"), F.first("_before").alias("_start"))
+    ahead = F.sum("n").over(Window.partitionBy(*leaf).orderBy("_slot").rowsBetween(Window.unboundedPreceding, -1))
+    open_ = slots.withColumn("_ahead", F.col("_start") + F.coalesce(ahead, F.lit(0))).filter("_ahead < _rest")
+    cut = open_.groupBy(*leaf).agg(F.max("_slot").alias("_slot"), F.max("_ahead").alias("_before"))
+    return rows.drop("_before").join(F.broadcast(cut), [*leaf, "_slot"])
+
+
 def mix(
     docs: DataFrame, weights: dict[Node, float] | None = None, share: float = 0.9, max_epochs: float = 1.0, seed: int = 42,
     domain: Column | None = None, tokens: Column | None = None,
@@ -108,23 +120,16 @@ def mix(
     given = budgets(sizes, lambda n: (weights or {}).get(n, held[n]), share * held[()], max_epochs)
     plan = [(*k, int(given[k] // n) if n else 0, float(given[k] - (given[k] // n) * n) if n else 0.0) for k, n in sizes.items()]
     goal = docs.sparkSession.createDataFrame(plan, ", ".join(f"{c} string" for c in leaf) + ", _whole int, _rest double")
-    # whole epochs need no order; the last one goes by slots of its hash order, and only the slot where the budget ends row by row
+    # whole epochs need no order; in the last one, digits of the hash narrow the place where the budget ends, which alone is put in order
     key = lambda: F.sha2(F.concat_ws("|", F.lit(str(seed)), F.col("_whole").cast("string"), F.col("_id")), 256)
-    slot = lambda k: F.conv(F.substring(k, 1, 3), 16, 10).cast("int")
-    ordered = stats.join(F.broadcast(goal), leaf).withColumn("_key", key()).withColumn("_slot", slot(F.col("_key")))
-    from pyspark.sql import Window
-
-    by_slot = ordered.groupBy(*leaf, "_slot").agg(F.sum("n_tokens").alias("n"), F.first("_rest").alias("_rest"))
-    before = F.sum("n").over(Window.partitionBy(*leaf).orderBy("_slot").rowsBetween(Window.unboundedPreceding, -1))
-    cut = by_slot.withColumn("_before", F.coalesce(before, F.lit(0))).filter("_before < _rest").groupBy(*leaf).agg(F.max("_slot").alias("_last"), F.max("_before").alias("_before"))
-    cut = checkpointed(cut)
-    last = ordered.join(F.broadcast(cut), leaf).filter("_slot = _last")
+    left = stats.join(F.broadcast(goal), leaf).withColumn("_key", key()).withColumn("_before", F.lit(0).cast("bigint"))
+    for level in range(LEVELS):
+        left = checkpointed(narrowed(left.withColumn("_slot", F.substring("_key", 1 + DIGITS * level, DIGITS)), leaf))
     inner = F.coalesce(F.sum("n_tokens").over(Window.partitionBy(*leaf).orderBy("_key", "_text", "n_tokens").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    edge = last.withColumn("_sum", F.col("_before") + inner).filter(F.col("_sum") < F.col("_rest"))
+    edge = left.withColumn("_sum", F.col("_before") + inner).filter(F.col("_sum") < F.col("_rest"))
     # where the budget ends within a leaf: the last key that is taken, and how many rows of it
     ends = edge.groupBy(*leaf).agg(F.max(F.struct("_key", "_text")).alias("_end"))
-    goal = goal.join(cut.select(*leaf, "_last"), leaf, "left").join(ends, leaf, "left")
-    goal = F.broadcast(checkpointed(goal))
-    out = rows.join(goal, leaf).withColumn("_key", key()).withColumn("_slot", slot(F.col("_key")))
-    partly = F.coalesce((F.col("_slot") < F.col("_last")) | ((F.col("_slot") == F.col("_last")) & (F.struct("_key", "_text") <= F.col("_end"))), F.lit(False))
+    goal = F.broadcast(checkpointed(goal.join(ends, leaf, "left")))
+    out = rows.join(goal, leaf).withColumn("_key", key())
+    partly = F.coalesce(F.struct("_key", "_text") <= F.col("_end"), F.lit(False))
     return out.withColumn("copies", F.col("_whole") + partly.cast("int")).filter("copies > 0").select(*names, "copies", "n_tokens")
