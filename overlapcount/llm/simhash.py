@@ -248,14 +248,25 @@ def near_duplicates(docs: DataFrame, limit: int = DIFFER, shingle: int = SHINGLE
     return signs.join(named, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def signature(text: str | None, shingle: int) -> bytes:
-    """A SimHash of WORDS * 64 bits over the distinct word shingles: each hash is mixed anew for each 64 bits."""
+def shingles(text: str | None, shingle: int) -> np.ndarray:
+    """Sorted distinct hashes of the word shingles; a text of fewer words is one shingle, a wordless text has none."""
     words = (text or "").encode("utf-8", "surrogatepass").lower().split()
     if not words:
-        return bytes(8 * WORDS)
+        return np.zeros(0, U)
     spelled = set(map(b" ".join, zip(*[words[i:] for i in range(shingle)], strict=False))) if len(words) >= shingle else {b" ".join(words)}
     digest = xxhash.xxh64_intdigest
-    hashes = np.fromiter((digest(s, SEED) for s in spelled), U, len(spelled))
+    return np.unique(np.fromiter((digest(s, SEED) for s in spelled), U, len(spelled)))
+
+
+def named(sets: list[np.ndarray]) -> np.ndarray:
+    """A vertex for each shingle set: equal sets are one vertex."""
+    return np.array([xxhash.xxh64_intdigest(s.tobytes(), SEED) for s in sets], U).view(np.int64)
+
+
+def signature(hashes: np.ndarray) -> bytes:
+    """A SimHash of WORDS * 64 bits over a shingle set: each hash is mixed anew for each 64 bits."""
+    if not len(hashes):
+        return bytes(8 * WORDS)
     h = hashes[:, None] * MIXERS
     h = (h ^ (h >> U(31))) * U(0x94D049BB133111EB)
     return np.packbits(bit_counts(h ^ (h >> U(29))) * 2 > len(hashes), bitorder="little").tobytes()
@@ -266,26 +277,70 @@ def differing(similarity: float, bits: int) -> float:
     return float(np.arccos(2 * similarity / (1 + similarity)) / np.pi * bits)
 
 
+def shingle_sets(docs: DataFrame, vertices: DataFrame, shingle: int) -> DataFrame:
+    """(vertex, shingles) for the given vertices at least, one row each; the set as packed 64-bit hashes.
+
+    A bit map of the wanted vertices, of fixed size, keeps nearly all other sets from being shuffled.
+    """
+    place = vertices.select(F.shiftrightunsigned("vertex", 44).alias("word"), F.expr("shiftleft(1L, cast(shiftrightunsigned(vertex, 38) & 63 as int))").alias("bit"))
+    found = place.groupBy("word").agg(F.bit_or("bit").alias("bits")).toArrow()
+    bits = np.zeros(1 << 20, U)
+    bits[found.column("word").to_numpy()] = found.column("bits").to_numpy().view(U)
+    held = docs.sparkSession.sparkContext.broadcast(bits)
+
+    def make():
+        wanted = held.value
+
+        def kernel(part: pa.RecordBatch) -> list:
+            sets = [shingles(t, shingle) for t in part.column("text").to_pylist()]
+            vertex = named(sets)
+            v = vertex.view(U)
+            keep = np.flatnonzero(wanted[v >> U(44)] >> (v >> U(38) & U(63)) & U(1))
+            return [pa.array(vertex[keep]), pa.array([sets[i].tobytes() for i in keep], pa.binary())]
+
+        return kernel
+
+    return map_slices(docs.select("text"), make, schema_of(docs, [], "vertex bigint, shingles binary")).dropDuplicates(["vertex"])
+
+
+def confirmed(docs: DataFrame, pairs: DataFrame, similarity: float, shingle: int) -> DataFrame:
+    """The pairs (a, b) of vertices whose whole shingle sets are at least ``similarity`` alike (Jaccard)."""
+    pairs = checkpointed(pairs)
+    sets = checkpointed(shingle_sets(docs, pairs.select(F.explode(F.array("a", "b")).alias("vertex")), shingle))
+    of = lambda end: sets.select(F.col("vertex").alias(end), F.col("shingles").alias(f"set_{end}"))
+
+    def alike(x: bytes, y: bytes) -> bool:
+        x, y = np.frombuffer(x, U), np.frombuffer(y, U)
+        both = len(np.intersect1d(x, y, assume_unique=True))
+        return both / (len(x) + len(y) - both) >= similarity
+
+    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            good = [alike(x.as_py(), y.as_py()) for x, y in zip(batch.column("set_a"), batch.column("set_b"), strict=True)]
+            yield batch.filter(pa.array(good, pa.bool_())).select(["a", "b"])
+
+    return pairs.join(of("a"), "a").join(of("b"), "b").select("a", "b", "set_a", "set_b").mapInArrow(verify, "a bigint, b bigint")
+
+
 def similar_documents(docs: DataFrame, similarity: float = 0.8, shingle: int = 5, cap: int = CAP) -> DataFrame:
     """(doc_id, component_id): documents linked by word-shingle sets at least ``similarity`` alike (Jaccard).
 
-    The likeness is that which a SimHash of 1,024 bits shows, two standard errors allowed. Of its 64 bands of
-    16 bits a pair at 0.8 shares one or more with probability 0.99, and more alike ones nearly always. The
-    vertices that share a band are searched by Gray-ordered indexes over 64 bits, nearest first; the edges of
-    each group's forest are then verified on the whole signature. Nulls, ties and repeated rows as in
-    ``near_duplicates``.
+    A SimHash of 1,024 bits only proposes pairs: of its 64 bands of 16 bits a pair at 0.8 shares one or more
+    with probability 0.99, and more alike ones nearly always. The vertices that share a band are searched by
+    Gray-ordered indexes over 64 bits, nearest first; the edges of each group's forest are then confirmed on
+    the two shingle sets. Nulls, ties and repeated rows as in ``near_duplicates``.
     """
-    bits = 64 * WORDS
-    expected = differing(similarity, bits)
-    accept = int(expected + 2 * np.sqrt(expected * (1 - expected / bits)))
     far = differing(similarity, 64)
     near = tuple(sorted({3, round(far * 0.7), round(far + 2 * np.sqrt(far))}))
 
     def make():
-        return lambda part: [part.column("doc_id"), pa.array([signature(t, shingle) for t in part.column("text").to_pylist()], pa.binary())]
+        def kernel(part: pa.RecordBatch) -> list:
+            sets = [shingles(t, shingle) for t in part.column("text").to_pylist()]
+            return [part.column("doc_id"), pa.array(named(sets)), pa.array([signature(s) for s in sets], pa.binary())]
+
+        return kernel
 
-    signed_ = map_slices(docs.select("doc_id", "text"), make, schema_of(docs, ["doc_id"], "sig binary"))
-    signs = checkpointed(signed_.select("doc_id", "sig", F.xxhash64("sig").alias("vertex")))
+    signs = checkpointed(map_slices(docs.select("doc_id", "text"), make, schema_of(docs, ["doc_id"], "vertex bigint, sig binary")))
     vertices = checkpointed(signs.groupBy("vertex").agg(F.min("doc_id").alias("first"), F.min("sig").alias("sig")))
 
     def bands(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -302,14 +357,7 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, shingle: int = 5
     else:
         edges = group_edges(keyed.join(sizes, "key", "left_anti").unionByName(in_blocks(keyed.join(sizes, "key"), cap)), near)
     pairs = edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    sig = lambda end: vertices.select(F.col("vertex").alias(end), F.col("sig").alias(f"sig_{end}"))
-
-    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), U).reshape(-1, WORDS) for c in ("sig_a", "sig_b"))
-            yield batch.filter(pa.array(np.bitwise_count(x ^ y).sum(1) <= accept)).select(["a", "b"])
-
-    good = pairs.join(sig("a"), "a").join(sig("b"), "b").select("a", "b", "sig_a", "sig_b").mapInArrow(verify, "a bigint, b bigint")
+    good = confirmed(docs, pairs, similarity, shingle)
     roots = components(good).select(F.col("node").alias("vertex"), "root")
     labelled = vertices.select("vertex", "first").join(roots, "vertex", "left").withColumn("root", F.coalesce("root", "vertex"))
     least = labelled.groupBy("root").agg(F.min("first").alias("component_id"))

@@ -113,3 +113,27 @@ def test_dedup_keeps_one_of_near_copies_and_all_others(spark):
     assert out.columns == docs.columns
     assert sorted(r.doc_id for r in out.collect()) == [*range(30), 900]
     assert simhash.dedup(docs.limit(0)).count() == 0
+
+
+def jaccard(a, b):
+    a, b = ({tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in (a.split(), b.split()))
+    return len(a & b) / len(a | b)
+
+
+def pairs_at(rng, wanted, n=200):
+    """Two texts of n words whose five-word shingles are about ``wanted`` alike: one changed word at a time, far apart."""
+    left = [f"w{rng.getrandbits(40):x}" for _ in range(n)]
+    right, at = list(left), 3
+    while jaccard(" ".join(left), " ".join(right)) > wanted and at < n:
+        right[at] = f"w{rng.getrandbits(40):x}"
+        at += 6
+    return " ".join(left), " ".join(right)
+
+
+def test_pairs_under_the_bound_are_not_merged(spark):
+    rng = random.Random(12)
+    texts = [pairs_at(rng, w) for w in (0.70, 0.72, 0.74, 0.76, 0.78) for _ in range(40)]
+    assert all(0.65 < jaccard(a, b) < 0.8 for a, b in texts)
+    rows = [(2 * i + k, t) for i, pair in enumerate(texts) for k, t in enumerate(pair)]
+    got = simhash.similar_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert [r.doc_id for r in got if r.doc_id != r.component_id] == [] and len(got) == len(rows)
