@@ -10,7 +10,7 @@ as soon as the sum passes the limit. A group gives the edges of a spanning fores
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
@@ -26,9 +26,12 @@ SHINGLE, DIFFER, SEED = 3, 3, 42
 CAP, CUTS = 4096, 2
 FANOUT = 8
 U = np.uint64
-#: 64-bit words of the long signatures, and an odd multiplier for each.
-WORDS = 16
-MIXERS = (np.arange(1, WORDS + 1, dtype=U) * U(0x9E3779B97F4A7C15)) | U(1)
+#: Documents drawn to find frequent shingles, and how many of these are known at most; both only order the work.
+DRAWN, FREQUENT = 1 << 15, 1 << 16
+#: Parts of the hashes whose parities screen pairs before their sets are fetched.
+PARITIES = 1024
+#: Bounds on sizes are eased by this, against rounding; the likeness itself is not.
+SLACK = 1e-9
 
 
 def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
@@ -199,12 +202,12 @@ def group_edges(groups: DataFrame, limits: tuple[int, ...] = (DIFFER,)) -> DataF
     return dealt.mapInArrow(run, "a bigint, b bigint")
 
 
-def in_blocks(hot: DataFrame, cap: int) -> DataFrame:
+def in_blocks(hot: DataFrame, cap: int, columns: Sequence[str] = ("fp", "vertex")) -> DataFrame:
     """Groups of ``n`` members over ``cap`` as pairs of blocks of about ``cap``: every two members meet in one."""
     blocks = hot.withColumn("k", F.ceil(F.col("n") / cap).cast("int")).withColumn("own", F.pmod(F.xxhash64("vertex"), F.col("k")).cast("int"))
     other = F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("other")
-    dealt = blocks.select("fp", "vertex", "key", "own", other)
-    return dealt.select("fp", "vertex", F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other")).alias("key"))
+    dealt = blocks.select(*columns, "key", "own", other)
+    return dealt.select(*columns, F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other")).alias("key"))
 
 
 def near_edges(fps: DataFrame, limit: int = DIFFER, cap: int = CAP, cuts: int = CUTS) -> DataFrame:
@@ -263,18 +266,147 @@ def named(sets: list[np.ndarray]) -> np.ndarray:
     return np.array([xxhash.xxh64_intdigest(s.tobytes(), SEED) for s in sets], U).view(np.int64)
 
 
-def signature(hashes: np.ndarray) -> bytes:
-    """A SimHash of WORDS * 64 bits over a shingle set: each hash is mixed anew for each 64 bits."""
-    if not len(hashes):
-        return bytes(8 * WORDS)
-    h = hashes[:, None] * MIXERS
-    h = (h ^ (h >> U(31))) * U(0x94D049BB133111EB)
-    return np.packbits(bit_counts(h ^ (h >> U(29))) * 2 > len(hashes), bitorder="little").tobytes()
+def prefix_size(n: np.ndarray | int, similarity: float):
+    """So many first shingles of a set of n, in one order for all sets: two sets that are alike share one of them."""
+    return n - np.ceil(similarity * n - SLACK).astype(np.int64) + 1
 
 
-def differing(similarity: float, bits: int) -> float:
-    """Expected differing bits of two sets of equal size and the given Jaccard similarity."""
-    return float(np.arccos(2 * similarity / (1 + similarity)) / np.pi * bits)
+def frequent(docs: DataFrame, shingle: int) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes, sorted, and counts of the shingles that are frequent in a sample of about DRAWN documents.
+
+    They only order the shingles, rare ones first, so that few sets meet at a prefix; any order is exact.
+    """
+    share = min(1.0, DRAWN / max(1, docs.count()))
+    drawn = docs.filter(F.pmod(F.xxhash64("text"), F.lit(1 << 20)) < int(share * (1 << 20))).select("text")
+
+    def make():
+        return lambda part: [pa.array(np.concatenate([shingles(t, shingle) for t in part.column("text").to_pylist()]).view(np.int64))]
+
+    each = map_slices(drawn, make, schema_of(docs, [], "h bigint"))
+    top = each.groupBy("h").agg(F.count("*").alias("n")).filter("n > 2").orderBy(F.desc("n"), "h").limit(FREQUENT).toArrow()
+    h, n = top.column("h").to_numpy().view(U), top.column("n").to_numpy()
+    order = np.argsort(h)
+    return h[order], n[order]
+
+
+def prefixes(docs: DataFrame, similarity: float, shingle: int) -> DataFrame:
+    """(key, vertex, size, rest): the prefix shingles of each document's set; rest counts the shingles from this one on."""
+    held = docs.sparkSession.sparkContext.broadcast(frequent(docs, shingle))
+
+    def make():
+        known, counts = held.value
+
+        def ordered(s: np.ndarray) -> np.ndarray:
+            if not len(known) or not len(s):
+                return s
+            at = np.minimum(np.searchsorted(known, s), len(known) - 1)
+            return s[np.lexsort((s, np.where(known[at] == s, counts[at], 0)))]
+
+        def kernel(part: pa.RecordBatch) -> list:
+            sets = [shingles(t, shingle) for t in part.column("text").to_pylist()]
+            size = np.array([len(s) for s in sets], np.int64)
+            many = np.where(size > 0, prefix_size(size, similarity), 0)
+            key = np.concatenate([ordered(s)[:n] for s, n in zip(sets, many, strict=True)]).view(np.int64)
+            rest = np.repeat(size + np.cumsum(many) - many, many) - np.arange(many.sum())
+            return [pa.array(key), pa.array(np.repeat(named(sets), many)), pa.array(np.repeat(size, many).astype(np.int32)), pa.array(rest.astype(np.int32))]
+
+        return kernel
+
+    return map_slices(docs.select("text"), make, schema_of(docs, [], "key bigint, vertex bigint, size int, rest int"))
+
+
+def shared(rows: DataFrame) -> DataFrame:
+    """The rows whose key another vertex has too; of equal rows one."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        # the last row is held back until the next one is known
+        held, met = None, False
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            if held is not None:
+                batch = pa.Table.from_batches([held, batch]).combine_chunks().to_batches()[0]
+            key, vertex = (batch.column(c).to_numpy() for c in ("key", "vertex"))
+            new = np.flatnonzero(np.concatenate([[True], (key[1:] != key[:-1]) | (vertex[1:] != vertex[:-1])]))
+            key = key[new]
+            next_ = np.concatenate([key[1:] == key[:-1], [False]])
+            keep = next_ | np.concatenate([[met], next_[:-1]])
+            out = batch.take(pa.array(new))
+            yield out.slice(0, len(new) - 1).filter(pa.array(keep[:-1]))
+            held, met = out.slice(len(new) - 1), bool(keep[-1])
+        if held is not None and met:
+            yield held
+
+    dealt = rows.repartition("key").sortWithinPartitions("key", "size", "vertex")
+    return dealt.mapInArrow(run, rows.schema)
+
+
+def candidates(rows: DataFrame, similarity: float, whole: bool) -> DataFrame:
+    """(a, b): pairs of vertices with different ``root`` that share a key and may be alike by their sizes and rests.
+
+    All pairs of a key if ``whole``, else only neighbours by size. Rests are short at a key that two sets
+    share after their first common one, so later keys seldom propose a pair again.
+    """
+
+    def pairs(key: np.ndarray, size: np.ndarray, rest: np.ndarray, vertex: np.ndarray, root: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.zeros(0, int)
+        open_ = np.minimum.reduceat(root, first) < np.maximum.reduceat(root, first) if len(key) else np.zeros(0, bool)
+        at, step = np.flatnonzero(np.repeat(open_, np.diff(np.append(first, len(key))))), 1
+        while len(at) and (whole or step == 1):
+            at = at[at < len(key) - step]
+            # by ascending size: once the other set is too large, all further ones are
+            at = at[(key[at] == key[at + step]) & (size[at] >= similarity * size[at + step] - SLACK)]
+            to = at + step
+            hit = (root[at] != root[to]) & (np.minimum(rest[at], rest[to]) * (1 + similarity) >= similarity * (size[at] + size[to]) - SLACK)
+            yield np.minimum(vertex[at[hit]], vertex[to[hit]]), np.maximum(vertex[at[hit]], vertex[to[hit]])
+            step += 1
+
+    def packed(columns: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+        found, n = [], 0
+        for pair in pairs(*columns):
+            found.append(pair)
+            n += len(pair[0])
+            if n > 1 << 16:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*found, strict=True)], ["a", "b"])
+                found, n = [], 0
+        if n:
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*found, strict=True)], ["a", "b"])
+
+    names = ["key", "size", "rest", "vertex", "root"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = [np.zeros(0, np.int64)] * len(names)
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            held = [np.concatenate([x, batch.column(c).to_numpy()]) for x, c in zip(held, names, strict=True)]
+            # the last key may go on in the next batch
+            end = int(np.searchsorted(held[0], held[0][-1])) if whole else len(held[0])
+            yield from packed([x[:end] for x in held])
+            held = [x[end if whole else end - 1 :] for x in held]
+        yield from packed(held)
+
+    dealt = rows.select(*names).repartition("key").sortWithinPartitions("key", "size", "vertex")
+    return dealt.mapInArrow(run, "a bigint, b bigint").distinct()
+
+
+def parities(s: np.ndarray) -> bytes:
+    """Whether each of PARITIES parts of the hashes holds an odd number of the set; two sets differ in at least as many shingles as parts."""
+    return np.packbits(np.bincount((s >> U(64 - PARITIES.bit_length() + 1)).astype(np.int64), minlength=PARITIES) & 1).tobytes()
+
+
+def screened(pairs: DataFrame, vertices: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (a, b) without those whose parities differ in more parts than alike sets differ in shingles."""
+    of = lambda end: vertices.select(F.col("vertex").alias(end), F.col("size").alias(f"size_{end}"), F.col("parity").alias(f"parity_{end}"))
+
+    def screen(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), U).reshape(batch.num_rows, -1) for c in ("parity_a", "parity_b"))
+            sizes = batch.column("size_a").to_numpy() + batch.column("size_b").to_numpy()
+            may = np.bitwise_count(x ^ y).sum(1, dtype=np.int64) * (1 + similarity) <= (1 - similarity) * sizes + SLACK
+            yield batch.filter(pa.array(may)).select(["a", "b"])
+
+    return pairs.join(of("a"), "a").join(of("b"), "b").select("a", "b", "size_a", "size_b", "parity_a", "parity_b").mapInArrow(screen, "a bigint, b bigint")
 
 
 def shingle_sets(docs: DataFrame, vertices: DataFrame, shingle: int) -> DataFrame:
@@ -325,39 +457,32 @@ def confirmed(docs: DataFrame, pairs: DataFrame, similarity: float, shingle: int
 def similar_documents(docs: DataFrame, similarity: float = 0.8, shingle: int = 5, cap: int = CAP) -> DataFrame:
     """(doc_id, component_id): documents linked by word-shingle sets at least ``similarity`` alike (Jaccard).
 
-    A SimHash of 1,024 bits only proposes pairs: of its 64 bands of 16 bits a pair at 0.8 shares one or more
-    with probability 0.99, and more alike ones nearly always. The vertices that share a band are searched by
-    Gray-ordered indexes over 64 bits, nearest first; the edges of each group's forest are then confirmed on
-    the two shingle sets. Nulls, ties and repeated rows as in ``near_duplicates``.
+    Exact: alike sets share one of their first shingles in a common order, so all pairs that share one and may
+    be alike by size, place and parities are confirmed on the whole sets. Neighbours by size at a shingle go first; then
+    all pairs whose ends these links did not join. Nulls, ties and repeated rows as in ``near_duplicates``.
     """
-    far = differing(similarity, 64)
-    near = tuple(sorted({3, round(far * 0.7), round(far + 2 * np.sqrt(far))}))
 
     def make():
         def kernel(part: pa.RecordBatch) -> list:
             sets = [shingles(t, shingle) for t in part.column("text").to_pylist()]
-            return [part.column("doc_id"), pa.array(named(sets)), pa.array([signature(s) for s in sets], pa.binary())]
+            return [part.column("doc_id"), pa.array(named(sets)), pa.array([len(x) for x in sets], pa.int64()), pa.array([parities(x) for x in sets], pa.binary())]
 
         return kernel
 
-    signs = checkpointed(map_slices(docs.select("doc_id", "text"), make, schema_of(docs, ["doc_id"], "vertex bigint, sig binary")))
-    vertices = checkpointed(signs.groupBy("vertex").agg(F.min("doc_id").alias("first"), F.min("sig").alias("sig")))
-
-    def bands(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            sigs = np.frombuffer(b"".join(batch.column("sig").to_pylist()), np.uint8).reshape(batch.num_rows, 8 * WORDS)
-            keys = sigs.view("<u2").astype(U) | (np.arange(4 * WORDS, dtype=U) << U(16))
-            columns = [keys.ravel().view(np.int64), *[np.repeat(x, 4 * WORDS) for x in (sigs.view("<i8")[:, -1], batch.column("vertex").to_numpy())]]
-            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["key", "fp", "vertex"])
-
-    keyed = vertices.select("vertex", "sig").mapInArrow(bands, "key bigint, fp bigint, vertex bigint")
-    sizes = checkpointed(keyed.groupBy("key").agg(F.count("*").alias("n")).filter(F.col("n") > cap))
-    if sizes.isEmpty():
-        edges = group_edges(keyed, near)
-    else:
-        edges = group_edges(keyed.join(sizes, "key", "left_anti").unionByName(in_blocks(keyed.join(sizes, "key"), cap)), near)
-    pairs = edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    good = confirmed(docs, pairs, similarity, shingle)
+    signs = checkpointed(map_slices(docs.select("doc_id", "text"), make, schema_of(docs, ["doc_id"], "vertex bigint, size bigint, parity binary")))
+    vertices = checkpointed(signs.groupBy("vertex").agg(F.min("doc_id").alias("first"), F.min("size").alias("size"), F.min("parity").alias("parity")))
+    rows = checkpointed(shared(prefixes(docs, similarity, shingle)))
+    tried = checkpointed(candidates(rows.withColumn("root", F.col("vertex")), similarity, False))
+    near = checkpointed(confirmed(docs, screened(tried, vertices, similarity), similarity, shingle))
+    parts = components(near).select(F.col("node").alias("vertex"), "root")
+    apart = checkpointed(rows.join(parts, "vertex", "left").withColumn("root", F.coalesce("root", "vertex")))
+    large = checkpointed(apart.groupBy("key").agg(F.count("*").alias("n"), (F.min("root") < F.max("root")).alias("open")).filter(F.col("n") > cap))
+    if not large.isEmpty():
+        kept = ["size", "rest", "vertex", "root"]
+        hot = in_blocks(apart.join(large.filter("open").drop("open"), "key"), cap, kept)
+        apart = apart.join(large, "key", "left_anti").select(*kept, "key").unionByName(hot)
+    others = candidates(apart, similarity, True).join(tried, ["a", "b"], "left_anti")
+    good = near.unionByName(confirmed(docs, screened(others, vertices, similarity), similarity, shingle))
     roots = components(good).select(F.col("node").alias("vertex"), "root")
     labelled = vertices.select("vertex", "first").join(roots, "vertex", "left").withColumn("root", F.coalesce("root", "vertex"))
     least = labelled.groupBy("root").agg(F.min("first").alias("component_id"))

@@ -137,3 +137,25 @@ def test_pairs_under_the_bound_are_not_merged(spark):
     rows = [(2 * i + k, t) for i, pair in enumerate(texts) for k, t in enumerate(pair)]
     got = simhash.similar_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()
     assert [r.doc_id for r in got if r.doc_id != r.component_id] == [] and len(got) == len(rows)
+
+
+def test_no_link_is_lost_behind_unlike_documents(spark):
+    rng = random.Random(21)
+    texts = [t for w in (0.70, 0.74, 0.78, 0.80, 0.81, 0.83, 0.86) for _ in range(12) for t in pairs_at(rng, w, rng.choice((60, 90, 200)))]
+    passage = " ".join(f"p{i}" for i in range(400))  # most texts share long parts and are not alike
+    many = passage.split()
+    base = [f"b{i}" for i in range(200)]
+    for k in range(80):  # versions about 0.7 alike to each other, each with one that is alike
+        own = [f"v{k}" if at in (5 + 2 * k % 30, 45 + 3 * k % 40, 95 + 7 * k % 40, 150 + 5 * k % 40) else w for at, w in enumerate(base)]
+        twin = [f"t{k}" if at in (20, 60, 120, 180) and w[0] == "b" else w for at, w in enumerate(own)]
+        texts += [" ".join(own), " ".join(twin)]
+    texts += [" ".join(many[i : i + 150] + [f"q{i}x{j}" for j in range(k)]) for i in range(0, 40, 2) for k in (0, 20, 35)]
+    texts += [" ".join(many[:n]) for n in (1, 4, 5, 6, 8, 9, 10)] + ["", " "]
+    rng.shuffle(texts)
+    sets = [frozenset(tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))) if w else frozenset() for w in (t.split() for t in texts)]
+    want = plain_components(sets, lambda a, b: a == b or 5 * len(a & b) >= 4 * len(a | b))
+    assert 10 < len(set(want)) < len(texts)
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    for cap in (4096, 5):
+        got = {r.doc_id: r.component_id for r in simhash.similar_documents(docs, cap=cap).collect()}
+        assert [got[i] for i in range(len(texts))] == want
