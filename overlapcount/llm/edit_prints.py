@@ -21,6 +21,7 @@ from pyspark.sql import functions as F
 from ..sources.packages import ship
 from .batches import checkpointed, map_slices, schema_of
 from .components import components
+from .simhash import CAP, in_blocks
 
 SAMPLES, BAND, SEED = 128, 8, 7
 #: The walk's bits repeat after so many steps.
@@ -188,14 +189,15 @@ def edit_report(docs: DataFrame, parts: int | None = None) -> DataFrame:
     return with_next(docs, parts).select("own", "range", "doc_id", "text").mapInArrow(run, schema)
 
 
-def near_duplicates(docs: DataFrame, threshold: float = 0.8, band: int = BAND) -> DataFrame:
+def near_duplicates(docs: DataFrame, threshold: float = 0.8, band: int = BAND, cap: int = CAP) -> DataFrame:
     """(doc_id, class_id): documents linked by fingerprints at least ``threshold`` alike; class_id is the smallest id of the class.
 
-    Equal fingerprints are one vertex. A band of ``band`` samples that vertices share proposes each with the
-    band's first vertex; the whole fingerprints verify the pair. Rows without an id are left out.
+    Equal fingerprints are one vertex. All pairs of vertices that share a band of ``band`` samples are judged on
+    the whole fingerprints; a band of over ``cap`` is dealt into blocks, every two of which meet. A row without
+    an id takes part, but names its class only if no row there has an id.
     """
-    prints = checkpointed(fingerprints(docs.filter(F.col("doc_id").isNotNull())))
-    vertices = checkpointed(prints.groupBy("fingerprint").agg(F.min("doc_id").alias("vertex")))
+    prints = checkpointed(fingerprints(docs).withColumn("vertex", F.xxhash64("fingerprint")))
+    vertices = checkpointed(prints.groupBy("vertex").agg(F.min("doc_id").alias("first"), F.first("fingerprint").alias("fingerprint")))
     count = SAMPLES // band
     level = F.substring("fingerprint", 1, 2).cast("int")
     bands = F.transform(
@@ -203,14 +205,47 @@ def near_duplicates(docs: DataFrame, threshold: float = 0.8, band: int = BAND) -
         lambda i: F.struct(F.concat((level - F.floor(i / count).cast("int")).cast("string"), F.lit(":"), (i % count).cast("string"), F.lit(":"), F.substring(F.col("fingerprint"), (3 + i * band).cast("int"), F.lit(band))).alias("key")),
     )
     keyed = vertices.select("vertex", "fingerprint", F.explode(bands).alias("b")).select("vertex", "fingerprint", F.xxhash64("b.key").alias("key"))
-    heads = keyed.groupBy("key").agg(F.min(F.struct("vertex", "fingerprint")).alias("head"), F.count("*").alias("n")).filter("n > 1")
-    pairs = keyed.join(heads, "key").filter(F.col("vertex") > F.col("head.vertex")).select(F.col("vertex").alias("a"), F.col("head.vertex").alias("b"), F.col("fingerprint").alias("x"), F.col("head.fingerprint").alias("y")).dropDuplicates(["a", "b"])
+    sizes = checkpointed(keyed.groupBy("key").agg(F.count("*").alias("n")).filter("n > 1"))
+    kept = ["fingerprint", "vertex"]
+    hot = in_blocks(keyed.join(sizes.filter(F.col("n") > cap), "key"), cap, kept)
+    dealt = keyed.join(sizes.filter(F.col("n") <= cap), "key").select(*kept, "key").unionByName(hot)
+
+    def links(key: np.ndarray, vertex: np.ndarray, codes: np.ndarray, level: np.ndarray) -> Iterator[pa.RecordBatch]:
+        """The pairs of equal keys that are alike: rows, then all rows so many places on."""
+        m = (codes.shape[1]) // 2
+        at, step = np.arange(len(key)), 1
+        while len(at):
+            at = at[at < len(key) - step]
+            at = at[key[at] == key[at + step]]
+            for i in range(0, len(at), 8192):
+                x, y = at[i : i + 8192], at[i : i + 8192] + step
+                up, down = level[x] > level[y], level[x] < level[y]
+                u, v = np.where(up[:, None], codes[x, m:], codes[x, :m]), np.where(down[:, None], codes[y, m:], codes[y, :m])
+                live = (u != ord(PAD)) | (v != ord(PAD))
+                share = ((u == v) & live).sum(1) / np.maximum(1, live.sum(1))
+                good = (abs(level[x] - level[y]) <= 1) & (share >= threshold) & (vertex[x] != vertex[y])
+                if good.any():
+                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(vertex[x], vertex[y])[good]), pa.array(np.maximum(vertex[x], vertex[y])[good])], ["a", "b"])
+            step += 1
 
-    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = None
         for batch in batches:
-            good = pa.array([likeness(x, y) >= threshold for x, y in zip(batch.column("x").to_pylist(), batch.column("y").to_pylist(), strict=True)], pa.bool_())
-            yield batch.filter(good).select(["a", "b"])
-
-    roots = components(pairs.mapInArrow(verify, "a bigint, b bigint"))
-    named = vertices.join(roots.withColumnRenamed("node", "vertex"), "vertex", "left").select("fingerprint", F.coalesce("root", "vertex").alias("class_id"))
-    return prints.join(named, "fingerprint").select("doc_id", "class_id")
+            if not batch.num_rows:
+                continue
+            texts = np.frombuffer("".join(batch.column("fingerprint").to_pylist()).encode(), np.uint8).reshape(batch.num_rows, -1)
+            level = (texts[:, 0].astype(np.int64) - 48) * 10 + texts[:, 1] - 48
+            rows = [batch.column("key").to_numpy(), batch.column("vertex").to_numpy(), texts[:, 2:], level]
+            held = rows if held is None else [np.concatenate(x) for x in zip(held, rows, strict=True)]
+            # the last key may go on in the next batch
+            whole = int(np.searchsorted(held[0], held[0][-1]))
+            yield from links(*[x[:whole] for x in held])
+            held = [x[whole:] for x in held]
+        if held is not None:
+            yield from links(*held)
+
+    pairs = dealt.repartition("key").sortWithinPartitions("key").select("key", "vertex", "fingerprint").mapInArrow(run, "a bigint, b bigint").distinct()
+    roots = components(pairs).select(F.col("node").alias("vertex"), "root")
+    labelled = vertices.select("vertex", "first").join(roots, "vertex", "left").withColumn("root", F.coalesce("root", "vertex"))
+    least = labelled.groupBy("root").agg(F.min("first").alias("class_id"))
+    return prints.select("doc_id", "vertex").join(labelled.join(least, "root").select("vertex", "class_id"), "vertex").select("doc_id", "class_id")

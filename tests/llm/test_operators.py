@@ -278,6 +278,27 @@ def test_edit_classes_and_odd_rows(spark, odd):
     assert len(prints) == 1
 
 
+def test_edit_links_behind_an_unlike_first_member(spark):
+    rng = random.Random(4)
+    chars = lambda n: "".join(rng.choice("abcdefghij") for _ in range(n))
+    base, texts = chars(1500), []
+    for k in range(0, 1500, 50):  # smaller ids share a part of the text each, and are not alike
+        texts.append(chars(k) + base[k : k + 400] + chars(max(0, 1100 - k)))
+    texts += [base, base[:700] + "z" + base[701:], base[:200] + "yy" + base[202:]]
+    rows = [(i, t) for i, t in enumerate(texts)] + [(None, base[:900] + "x" + base[901:])]
+    prints = [edit_prints.Walk().fingerprint(t) for _, t in rows]
+    root = list(range(len(rows)))
+    for i in range(len(rows)):
+        for j in range(i):
+            if edit_prints.likeness(prints[i], prints[j]) >= 0.8 and root[i] != root[j]:
+                root = [min(root[i], root[j]) if r in (root[i], root[j]) else r for r in root]
+    assert len(set(root)) == len(texts) - 2
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    for cap in (4096, 4):
+        got = sorted((r.doc_id is None, r.doc_id or 0, r.class_id) for r in edit_prints.near_duplicates(docs, cap=cap).collect())
+        assert got == sorted((i is None, i or 0, r) for (i, _), r in zip(rows, root, strict=True))
+
+
 # --- mixing ----------------------------------------------------------------------------------------------
 
 
