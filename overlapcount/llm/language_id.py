@@ -13,17 +13,19 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .batches import map_slices, schema_of
+from .batches import checkpointed, map_slices, schema_of
 from .folds import draw
 
-#: Bounds of the model: labelled symbols of a language and of all, documents drawn, languages (the most frequent).
-SYMBOLS, ALL_SYMBOLS, DRAWN, LANGUAGES = 1 << 15, 1 << 20, 48, 128
+#: Bounds of the labelled text: symbols of a language, of all languages together, least of a language; documents drawn.
+SYMBOLS, ALL_SYMBOLS, LEAST, DRAWN = 1 << 15, 1 << 20, 256, 48
 SEGMENT, ALPHABET = 2048, 64
+#: If letters outnumber symbols: the most frequent have one each, all others one of TRAIL first and then as many of TRAIL more as it takes.
+SINGLE, TRAIL = 30, 16
 UNDETERMINED = "und"
 
 
 class Symbols:
-    """Code points as 6-bit symbols: 0 a run of non-letters, 63 any letter that the labelled text lacks."""
+    """Code points as 6-bit symbols, one or more each: 0 a run of non-letters, 63 any letter that the labelled text lacks."""
 
     def __init__(self, texts: list[str]):
         counts: dict[str, int] = {}
@@ -31,19 +33,37 @@ class Symbols:
             for c in t.lower():
                 if c.isalpha():
                     counts[c] = counts.get(c, 0) + 1
-        self.known = sorted(sorted(counts), key=lambda c: -counts[c])[: ALPHABET - 2]
-        self.table = np.zeros(0x110000, np.uint8)
+        self.known = sorted(sorted(counts), key=lambda c: -counts[c])
+        singles = len(self.known) if len(self.known) <= ALPHABET - 2 else SINGLE
+        self.width = 1
+        while TRAIL**self.width < len(self.known) - singles:
+            self.width += 1
+        #: Symbols below ALPHABET; from there on, letters of more symbols.
+        self.table = np.zeros(0x110000, np.int32)
         self.table[[i for i in range(0x110000) if chr(i).isalpha()]] = ALPHABET - 1
         for i, c in enumerate(self.known):
-            self.table[ord(c)] = i + 1
+            code = i + 1 if i < singles else ALPHABET + i - singles
+            self.table[ord(c)] = code
             if len(c.upper()) == 1:
-                self.table[ord(c.upper())] = i + 1
+                self.table[ord(c.upper())] = code
 
     def encode(self, text: str) -> np.ndarray:
         codes = self.table[np.frombuffer(text.encode("utf-32-le", "surrogatepass"), "<u4")]
         if not len(codes):
-            return codes
-        return codes[(codes > 0) | np.concatenate([[True], codes[:-1] > 0])]
+            return codes.astype(np.uint8)
+        codes = codes[(codes > 0) | np.concatenate([[True], codes[:-1] > 0])]
+        rare = codes >= ALPHABET
+        if not rare.any():
+            return codes.astype(np.uint8)
+        end = np.cumsum(np.where(rare, self.width, 1))
+        out = np.zeros(end[-1], np.uint8)
+        out[end[~rare] - 1] = codes[~rare]
+        rest = codes[rare] - ALPHABET
+        for back in range(1, self.width + 1):
+            first = back == self.width
+            out[end[rare] - back] = 1 + SINGLE + (0 if first else TRAIL) + rest % TRAIL
+            rest //= TRAIL
+        return out
 
 
 def suffix_automaton(symbols: list[int]) -> list[dict[int, int]]:
@@ -136,15 +156,18 @@ class CrossParser:
         return [self.languages[b] if ok else UNDETERMINED for b, ok in zip(best, letters, strict=True)], np.where(letters, 1 / power.sum(1), 0.0)
 
 
+def bound_of(languages: int, symbols: int) -> int:
+    """Labelled symbols of each of so many languages."""
+    return min(symbols, max(LEAST, ALL_SYMBOLS // max(1, languages)))
+
+
 def labelled_texts(docs: DataFrame, train: Column, symbols: int = SYMBOLS) -> dict[str, str]:
-    """For each language, text of up to DRAWN documents drawn by a hash of their ids, each cut after ``symbols`` code points."""
+    """For each language there is, text of about DRAWN documents drawn by a hash of their ids, each cut after ``symbols`` code points."""
     known = docs.filter(train & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    counts = known.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(LANGUAGES).collect()
-    share = F.lit(0.0)
-    for r in counts:
-        share = F.when(F.col("lang") == r.lang, F.lit(min(1.0, DRAWN / r["count"]))).otherwise(share)
-    rows = known.filter(draw(share)).select("lang", F.xxhash64("doc_id").alias("h"), F.substring("text", 1, symbols).alias("text")).collect()
-    bound = min(symbols, ALL_SYMBOLS // max(1, len(counts)))
+    counts = checkpointed(known.groupBy("lang").agg(F.least(F.lit(1.0), DRAWN / F.count("*")).alias("share")))
+    bound = bound_of(counts.count(), symbols)
+    drawn = known.join(F.broadcast(counts), "lang").filter(draw(F.col("share")))
+    rows = drawn.select("lang", F.xxhash64("doc_id").alias("h"), F.substring("text", 1, min(symbols, 2 * bound)).alias("text")).collect()
     texts: dict[str, str] = {}
     for r in sorted(rows, key=lambda r: (r.h, r.text)):
         if len(texts.get(r.lang, "")) < bound:
@@ -163,7 +186,7 @@ def identify(docs: DataFrame, texts: dict[str, str], symbols: int = SYMBOLS) ->
     two names are replaced.
     """
     held = docs.sparkSession.sparkContext.broadcast(texts)
-    bound = min(symbols, ALL_SYMBOLS // max(1, len(texts)))
+    bound = bound_of(len(texts), symbols)
     names = [c for c in docs.columns if c not in ("lang_pred", "score")]
 
     def make():

@@ -170,6 +170,19 @@ def test_language_held_out_accuracy_and_odd_rows(spark, sf, odd):
     assert {r.lang_pred for r in language_id.identify(odd, language_id.labelled_texts(odd.limit(0), F.lit(True))).collect()} == {"und"}
 
 
+def test_every_language_and_every_letter_counts(spark):
+    rng = random.Random(6)
+    sets = {f"l{k:03d}": [chr(0x4E00 + 12 * k + i) for i in range(12)] for k in range(150)}
+    say = lambda k, n: "".join(rng.choice(sets[k]) for _ in range(n))
+    rows = [(i, say(k, 200), k) for i, k in enumerate(sets)]
+    texts = language_id.labelled_texts(spark.createDataFrame(rows, "doc_id long, text string, lang string"), F.lit(True))
+    assert sorted(texts) == sorted(sets)
+    docs = spark.createDataFrame([(k, say(k, 60)) for k in sets], "lang string, text string")
+    assert all(r.lang == r.lang_pred for r in language_id.identify(docs, texts).collect())
+    symbols = language_id.CrossParser(texts).symbols
+    assert len({symbols.encode(c).tobytes() for letters in sets.values() for c in letters}) == 1800
+
+
 # --- quality and toxicity --------------------------------------------------------------------------------
 
 
