@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 from overlapcount.llm import decontaminate, line_dedup, mixing, simhash, toxicity
 from overlapcount.sources.folders import fresh_folder
 from overlapcount.llm.folds import fold
-from overlapcount.llm.queries import LANGUAGES, table
+from overlapcount.llm.queries import EPOCHS, LANGUAGES, table
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -37,7 +37,7 @@ def drop_benchmarks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The documents taken at the target weights, with ``copies`` and ``n_tokens``."""
-    return mixing.mix(docs, LANGUAGES)
+    return mixing.mix(docs, LANGUAGES, max_epochs=EPOCHS)
 
 
 STAGES = [

@@ -61,10 +61,12 @@ def op9_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 #: Target weights of the mix by language; sources within one weigh what they hold.
 LANGUAGES = {("text", "en"): 0.5, ("text", "de"): 0.2, ("text", "fr"): 0.2, ("text", "es"): 0.1}
+#: A language may be taken so many times to reach its weight.
+EPOCHS = 2.0
 
 
 def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mixing.mix(table(spark, sf_dir, "documents"), LANGUAGES).select("doc_id", "lang", "source", "copies", "n_tokens")
+    return mixing.mix(table(spark, sf_dir, "documents"), LANGUAGES, max_epochs=EPOCHS).select("doc_id", "lang", "source", "copies", "n_tokens")
 
 
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,7 +1,7 @@
 import pytest
 
 import corpus_pipeline
-from overlapcount.llm.queries import queries
+from overlapcount.llm.queries import LANGUAGES, queries
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -31,3 +31,14 @@ def test_stages_take_odd_and_empty_tables(spark, tmp_path, rows):
 def test_every_operator_is_registered():
     names = list(queries())
     assert [sum(n.startswith(f"op{i}_") for n in names) for i in range(1, 11)] == [1] * 10 and "pipeline" in names
+
+
+def test_registered_mix_reaches_its_weights(spark):
+    out = queries()["op10_mixing"](spark, "/root/testdata/sf0.01").collect()
+    tokens = {}
+    for r in out:
+        tokens[r.lang] = tokens.get(r.lang, 0) + r.copies * r.n_tokens
+    got = {lang: tokens.get(lang, 0) / sum(tokens.values()) for _, lang in LANGUAGES}
+    print(got)
+    assert max(r.copies for r in out) == 2
+    assert all(abs(got[lang] - w) < 0.01 for (_, lang), w in LANGUAGES.items())
