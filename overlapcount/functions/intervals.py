@@ -14,7 +14,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-START, END = "_ks", "_ke"
+#: Beginning of the names of the columns that plans put beside a user's own; no column of an input may begin so.
+RESERVED = "_oc_"
+START, END = f"{RESERVED}s", f"{RESERVED}e"
 CODES = {")": 0, "[": 1, "]": 2, "(": 3}
 EPOCH = "TIMESTAMP_NTZ'1970-01-01 00:00:00'"
 INTEGERS = (T.ByteType, T.ShortType, T.IntegerType, T.LongType)
@@ -82,7 +84,7 @@ def _key(frame: DataFrame, spec: IntervalSpec, name: str, code: int) -> tuple[Co
 
 
 def normalise(frame: DataFrame, spec: IntervalSpec, on_invalid: str = "error", open_ended: str = "infinity", probe: bool = True) -> DataFrame:
-    """The rows with the keys of their start and end as ``_ks`` and ``_ke``.
+    """The rows with the keys of their start and end as START and END.
 
     A null bound is unbounded (``open_ended="infinity"``) or invalid (``"reject"``). Invalid rows (inverted,
     NaN, rejected null) raise an error, are dropped, are swapped (inverted ones; others raise), or keep null
@@ -91,6 +93,8 @@ def normalise(frame: DataFrame, spec: IntervalSpec, on_invalid: str = "error", o
     if on_invalid not in INVALID or open_ended not in OPEN_ENDED:
         raise ValueError(f"on_invalid is one of {INVALID}, open_ended one of {OPEN_ENDED}")
     spec.domain(frame)
+    if taken := [c for c in frame.columns if c.lower().startswith(RESERVED)]:
+        raise ValueError(f"columns {taken} begin with {RESERVED}, which is reserved")
     start, end = F.col(f"`{spec.start}`"), F.col(f"`{spec.end}`")
     if on_invalid == "swap":
         turned = F.coalesce(start > end, F.lit(False))

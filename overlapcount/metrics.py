@@ -27,7 +27,7 @@ def profile(frame: DataFrame, spec: IntervalSpec, exact: bool = True) -> DataFra
     return sizes.crossJoin(spread)  # one row each
 
 
-def counters(probes: DataFrame, counted: DataFrame, spec: IntervalSpec, buckets: int = 8) -> DataFrame:
+def counters(probes: DataFrame, counted: DataFrame, spec: IntervalSpec, buckets: int | None = None) -> DataFrame:
     """One row in closed form: ``points`` N, ``init`` (open at probe starts), ``updates`` (open-set additions), ``peak_open``.
 
     init + updates is the number of pairs.

@@ -2,7 +2,7 @@
 
 The scalars of a sequential sweep are prefix sums over the ordered keys, so every plan here is a
 different way to look two prefix sums up; none keeps a set of open intervals, and none sees a pair.
-All take normalised frames (``_ks``, ``_ke``) and return the probes with the column ``out``.
+All take normalised frames (START, END) and return the probes with the column ``out``.
 """
 
 from __future__ import annotations
@@ -13,8 +13,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..functions.intervals import END, START
-from ..plans.endpoints import collapse, explode_points
+from ..functions.intervals import END, RESERVED, START
+from ..plans.endpoints import bucket_of, collapse, explode_points
 from ..plans.planner import BROADCAST_LIMIT, KEY_PAIR, TIMELINE_ROW
 from ..plans.prefix import running
 
@@ -35,13 +35,16 @@ def timeline(counted: DataFrame, probes: DataFrame | None, splits: list, by: tup
 
 def look_up(probes: DataFrame, line: DataFrame, by: tuple[str, ...], out: str, small: bool) -> DataFrame:
     hint = F.broadcast if small else lambda f: f
-    opened = line.select(*[F.col(c).alias(f"_b_{c}") for c in by], F.col("k").alias("_k1"), F.col("ds").alias("_opened"))
-    closed = line.select(*[F.col(c).alias(f"_c_{c}") for c in by], F.col("k").alias("_k0"), F.col("de").alias("_closed"))
-    on = lambda tag, key, k: [F.col(c).eqNullSafe(F.col(f"_{tag}_{c}")) for c in by] + [F.col(key) == F.col(k)]
-    every = lambda conds: _all(conds)
-    rows = probes.join(hint(opened), every(on("b", END, "_k1")), "left").join(hint(closed), every(on("c", START, "_k0")), "left")
-    keep = [F.col(f"`{c}`") for c in probes.columns if c not in (START, END, out)]
-    return rows.select(*keep, value(F.col("_opened") - F.col("_closed"), out))
+    opened = line.select(*[F.col(c).alias(f"{c}_1") for c in by], F.col("k").alias(f"{RESERVED}k1"), F.col("ds").alias(f"{RESERVED}opened"))
+    closed = line.select(*[F.col(c).alias(f"{c}_0") for c in by], F.col("k").alias(f"{RESERVED}k0"), F.col("de").alias(f"{RESERVED}closed"))
+    on = lambda i, key: _all([F.col(c).eqNullSafe(F.col(f"{c}_{i}")) for c in by] + [F.col(key) == F.col(f"{RESERVED}k{i}")])
+    rows = probes.join(hint(opened), on(1, END), "left").join(hint(closed), on(0, START), "left")
+    return rows.select(*kept(probes, out), value(F.col(f"{RESERVED}opened") - F.col(f"{RESERVED}closed"), out))
+
+
+def kept(probes: DataFrame, out: str) -> list[Column]:
+    """The probes' own columns; one of the name of the count gives way."""
+    return [F.col(f"`{c}`") for c in probes.columns if not c.startswith(RESERVED) and c != out]
 
 
 def _all(conds: list[Column]) -> Column:
@@ -56,9 +59,9 @@ def lookup(probes: DataFrame, counted: DataFrame, splits: list, by: tuple[str, .
     return look_up(probes, timeline(counted, probes, splits, by, weight), by, out, small=False)
 
 
-def broadcast(probes: DataFrame, counted: DataFrame, splits: list, by: tuple[str, ...] = (), weight: Column | None = None, out: str = "n_overlaps", limit: int = BROADCAST_LIMIT) -> DataFrame:
-    """Like ``lookup`` with the timeline broadcast; its rows are counted first, over the limit it raises TooLarge."""
-    n = collapse(counted, probes, by, weight).count()
+def broadcast(probes: DataFrame, counted: DataFrame, splits: list, by: tuple[str, ...] = (), weight: Column | None = None, out: str = "n_overlaps", limit: int = BROADCAST_LIMIT, sure: bool = False) -> DataFrame:
+    """Like ``lookup`` with the timeline broadcast. Unless its size is ``sure``, its rows are counted first; over the limit it raises TooLarge."""
+    n = 0 if sure else collapse(counted, probes, by, weight).count()
     if n * TIMELINE_ROW > limit:
         raise TooLarge(f"a timeline of {n} rows is over the limit of {limit} bytes")
     return look_up(probes, timeline(counted, probes, splits, by, weight), by, out, small=True)
@@ -72,7 +75,7 @@ def search(probes: DataFrame, counted: DataFrame, out: str = "n_overlaps", limit
     keys = counted.select(START, END).toArrow()
     context = counted.sparkSession.sparkContext
     starts, ends = (context.broadcast(np.sort(keys.column(c).to_numpy())) for c in (START, END))
-    keep = [c for c in probes.columns if c not in (START, END, out)]
+    keep = [c for c in probes.columns if not c.startswith(RESERVED) and c != out]
     schema = T.StructType([*[probes.schema[c] for c in keep], T.StructField(out, T.LongType())])
 
     def run(batches):
@@ -90,8 +93,11 @@ def sweep(probes: DataFrame, counted: DataFrame, splits: list, by: tuple[str, ..
     """One scan over the points of both sides.
 
     Each distinct probe (start, end) takes minus what has closed at its start and plus what has opened at
-    its end; the two sum up to its count, which joins back to the probes on (start, end).
+    its end; the two sum up to its count, which joins back to the probes on (start, end). Keys that hold a
+    large share of all points (``splits.hot``, a bounded list) go through the scan once; probes there
+    read the sums from that one row, so that no bucket is as large as the share.
     """
+    hot = [] if by else list(getattr(splits, "hot", ()))
     own = probes.select(*by, START, END).filter(F.col(START) < F.col(END)).distinct()
     marks = explode_points(own, "R", by, carry=(START, END))
     points = collapse(counted, None, by, weight)
@@ -100,18 +106,27 @@ def sweep(probes: DataFrame, counted: DataFrame, splits: list, by: tuple[str, ..
     both = points.select(*by, "k", "ds", "de", F.lit(None).cast("boolean").alias("is_start"), none(START), none(END)).unionByName(
         marks.select(*by, "k", F.lit(0).cast(zero).alias("ds"), F.lit(0).cast(zero).alias("de"), "is_start", START, END)
     )
-    line = running(both, "k", ["ds", "de"], splits, by).filter(F.col("is_start").isNotNull())
+    if hot:
+        at_hot = F.col("k").isin(hot)
+        tops = counted.sparkSession.range(1).select(F.explode(F.array(*[F.lit(h) for h in hot])).alias("k"))
+        tops = tops.select("k", F.lit(0).cast(zero).alias("ds"), F.lit(0).cast(zero).alias("de"), F.lit(None).cast("boolean").alias("is_start"), none(START), none(END), F.lit(True).alias("top"))
+        both = both.filter(~at_hot | F.col("is_start").isNull()).withColumn("top", F.lit(False)).unionByName(tops)
+    line = running(both, "k", ["ds", "de"], splits, by)
     part = F.when(F.col("is_start"), -F.col("de")).otherwise(F.col("ds"))
-    counts = line.groupBy(*by, START, END).agg(F.sum(part).alias("_n"))
+    rows = line.filter(F.col("is_start").isNotNull()).select(*by, START, END, part.alias("part"))
+    if hot:
+        # one row a hot key
+        sums = F.broadcast(line.filter("top").select("k", "ds", "de"))
+        rows = rows.unionByName(marks.filter(at_hot).join(sums, "k").select(START, END, part.alias("part")))
+    counts = rows.groupBy(*by, START, END).agg(F.sum("part").alias("_n"))
     return join_counts(probes, counts, by, out)
 
 
 def join_counts(probes: DataFrame, counts: DataFrame, by: tuple[str, ...], out: str, n: str = "_n") -> DataFrame:
     """Counts by distinct probe (start, end) back to all probes, zero where there is none."""
-    named = counts.select(*[F.col(c).alias(f"_j_{c}") for c in by], F.col(START).alias("_j0"), F.col(END).alias("_j1"), F.col(n).alias("_jn"))
-    on = _all([F.col(c).eqNullSafe(F.col(f"_j_{c}")) for c in by] + [F.col(START) == F.col("_j0"), F.col(END) == F.col("_j1")])
-    keep = [F.col(f"`{c}`") for c in probes.columns if c not in (START, END, out)]
-    return probes.join(named, on, "left").select(*keep, value(F.col("_jn"), out))
+    named = counts.select(*[F.col(c).alias(f"{c}_j") for c in by], F.col(START).alias(f"{START}_j"), F.col(END).alias(f"{END}_j"), F.col(n).alias(f"{RESERVED}n"))
+    on = _all([F.col(c).eqNullSafe(F.col(f"{c}_j")) for c in by] + [F.col(c) == F.col(f"{c}_j") for c in (START, END)])
+    return probes.join(named, on, "left").select(*kept(probes, out), value(F.col(f"{RESERVED}n"), out))
 
 
 def single(probes: DataFrame, counted: DataFrame, by: tuple[str, ...] = (), weight: Column | None = None, out: str = "n_overlaps") -> DataFrame:
@@ -125,13 +140,11 @@ def index_of(counted: DataFrame, splits: list, weight: Column | None = None) ->
 
 
 def asof(probes: DataFrame, index: DataFrame, splits: list, out: str = "n_overlaps") -> DataFrame:
-    """Counting with a stored index: only the probes' points are sorted, the index is in order already.
+    """Counting with a stored timeline of the counted side, for any probes: the sums are read, not worked out anew.
 
-    Each probe point takes the last index row at or before it: the sums of its bucket's earlier rows or, at a bucket's
+    Index and probe points are dealt into buckets and sorted there; ``presorted.count`` needs neither. Each probe point takes the last index row at or before it: the sums of its bucket's earlier rows or, at a bucket's
     start, what the buckets before it hold.
     """
-    from ..plans.endpoints import bucket_of
-
     own = probes.select(START, END).filter(F.col(START) < F.col(END)).distinct()
     marks = explode_points(own, "R", carry=(START, END))
     kinds = {c: index.schema[c].dataType for c in ("ds", "de")}

@@ -187,6 +187,56 @@ def open_set(kind: np.ndarray, who: np.ndarray, n: int, already: np.ndarray, car
     return counts
 
 
+def open_set_blocks(s_start: np.ndarray, s_end: np.ndarray, low: np.ndarray, high: np.ndarray, starts: np.ndarray, ends: np.ndarray, carried: int = 0, lazy: bool = False, buffer_cap: int | None = None, counters: Counters | None = None, block: int = 1 << 20) -> np.ndarray:
+    """What ``open_set`` counts, without a step a point: the additions are made in blocks of about ``block``.
+
+    ``s_start`` and ``s_end`` are the tile's sorted counted points; of a probe ``starts`` and ``ends`` say which of its points
+    lie here. Each start of the counted side (with ``lazy``: each run of starts that no other point parts, in pieces of ``buffer_cap``)
+    adds to every probe open then, one addition a pair, as in the sweep; only the order of the additions differs.
+    """
+    c = counters if counters is not None else Counters()
+    counts = np.zeros(len(low), np.int64)
+    open_at = lambda x: carried + np.searchsorted(s_start, x, "right") - np.searchsorted(s_end, x, "left")
+    counts[starts] = open_at(low[starts])
+    c.points += len(s_start) + len(s_end) + int(starts.sum()) + int(ends.sum())
+    c.init += int(counts.sum())
+    if len(s_start):
+        c.peak_s = max(c.peak_s, int((carried + np.arange(1, len(s_start) + 1) - np.searchsorted(s_end, s_start, "left")).max()))
+    if len(low):
+        begun, gone = np.sort(low[starts]), np.sort(high[ends])
+        held = int((~starts).sum())
+        c.peak_r = max(c.peak_r, held, int((held + np.arange(1, len(begun) + 1) - np.searchsorted(gone, begun, "left")).max(initial=0)))
+    heads, weight = np.arange(len(s_start)), np.ones(len(s_start), np.int64)
+    if lazy and len(s_start):
+        # a run ends before the next end of the counted side and before any point of a probe
+        stops = np.sort(np.concatenate([s_end, low[starts], high[ends]]))
+        place = np.searchsorted(stops, s_start, "left")
+        new = np.concatenate([[True], place[1:] != place[:-1]])
+        if buffer_cap:
+            first = np.maximum.accumulate(np.where(new, heads, 0))
+            new |= (heads - first) % buffer_cap == 0
+        heads = np.flatnonzero(new)
+        weight = np.diff(np.append(heads, len(s_start)))
+        c.flushes += len(heads)
+    at = s_start[heads] if len(s_start) else s_start
+    # heads after a probe's start and before its end
+    first = np.where(starts, np.searchsorted(at, low, "right"), 0)
+    last = np.where(ends, np.searchsorted(at, high, "left"), len(at))
+    width = np.maximum(0, last - first)
+    c.updates += int(width.sum())
+    upto = np.cumsum(width)
+    i = 0
+    while i < len(width):
+        j = max(i + 1, int(np.searchsorted(upto, (upto[i - 1] if i else 0) + block, "right")))
+        for a in range(0, int(width[i]) if j == i + 1 else 1, block):
+            own = np.minimum(width[i:j] - a, block) if j == i + 1 else width[i:j]
+            who = np.repeat(np.arange(j - i), own)
+            which = np.arange(own.sum()) - np.repeat(np.cumsum(own) - own, own) + np.repeat(first[i:j] + a, own)
+            counts[i:j] += np.bincount(who, weight[which], minlength=j - i).astype(np.int64)
+        i = j
+    return counts
+
+
 def flow(kind: np.ndarray, who: np.ndarray, counters: Counters | None = None) -> dict[int, int]:
     """Counts by two running numbers, open and ever opened, and one stored number an open probe."""
     c = counters if counters is not None else Counters()

@@ -7,6 +7,8 @@ grows with half of the pairs; net-flow counting has no such term.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
@@ -14,6 +16,7 @@ from pyspark.sql import functions as F
 
 from ..functions.intervals import END, START
 from ..plans.endpoints import bucket_of
+from ..plans.prefix import beside
 from . import kernels, tiles
 from .flow import join_counts, timeline
 
@@ -29,7 +32,7 @@ def carried(counted: DataFrame, splits: list) -> DataFrame:
 
 
 def tile_counts(probes: DataFrame, counted: DataFrame, splits: list, lazy: bool = False, buffer_cap: int | None = None, distinct: bool = True) -> DataFrame:
-    """(_ks, _ke, n, and the counters of its tile on the tile's first row) for each probe and tile it meets; packed keys only."""
+    """(START, END, n, home) for each probe and tile it meets, and a row a tile with the counters of its sweep; packed keys only."""
     own = probes.select(START, END).filter(F.col(START) < F.col(END))
     own = tiles.replicate(own.distinct() if distinct else own, splits)
     points = tiles.place_points(counted, splits)
@@ -39,39 +42,35 @@ def tile_counts(probes: DataFrame, counted: DataFrame, splits: list, lazy: bool
     rows = rows.unionByName(points.select("tile", F.col("k").alias("a"), none.alias("b"), F.col("is_start").alias("home"), F.lit(1).alias("what"), none.alias("carried")))
     rows = rows.unionByName(edges.select("tile", none.alias("a"), none.alias("b"), F.lit(None).cast("boolean").alias("home"), F.lit(2).alias("what"), "carried"))
 
-    def one(key: tuple, t: pa.Table) -> pa.Table:
+    def one(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        t = pa.Table.from_batches(list(batches))
         what = t["what"].to_numpy()
         a, b = t["a"].fill_null(0).to_numpy(), t["b"].fill_null(0).to_numpy()
         home = t["home"].fill_null(False).to_numpy()
         r, s = np.flatnonzero(what == 0), np.flatnonzero(what == 1)
         base = int(t["carried"].fill_null(0).to_numpy()[what == 2].sum())
         low, high, starts = a[r], b[r], home[r]
-        tile = key[0].as_py()
-        ends = np.array([_bucket(x, splits) == tile for x in high.tolist()], bool)
-        n = np.arange(len(r))
-        keys = np.concatenate([a[s], low[starts], high[ends]])
-        kinds = np.concatenate([np.where(home[s], kernels.S_START, kernels.S_END), np.full(starts.sum(), kernels.R_START), np.full(ends.sum(), kernels.R_END)])
-        who = np.concatenate([np.full(len(s), -1), n[starts], n[ends]])
-        order = kernels.canonical(keys, kinds)
+        ends = np.searchsorted(bounds, high, "right") == key[0].as_py()
         c = kernels.Counters()
-        counts = kernels.open_set(kinds[order], who[order], len(r), n[~starts], base, lazy, buffer_cap, c)
+        counts = kernels.open_set_blocks(np.sort(a[s[home[s]]]), np.sort(a[s[~home[s]]]), low, high, starts, ends, base, lazy, buffer_cap, c)
+        columns = [low, high, counts, starts.astype(np.int64)]
+        for i in range(0, len(r), 1 << 16):
+            yield pa.RecordBatch.from_arrays([*[pa.array(x[i : i + (1 << 16)]) for x in columns], *[pa.nulls(len(r[i : i + (1 << 16)]), pa.int64())] * len(COUNTERS)], schema=schema)
         # one row more carries the counters, so that a task run again counts once
-        figures = [[None] * len(r) + [v] for v in c.row()]
-        return pa.table([[*low.tolist(), None], [*high.tolist(), None], [*counts.tolist(), 0], *figures], schema=pa.schema([(x, pa.int64()) for x in (START, END, "n", *COUNTERS)]))
-
-    return rows.groupBy("tile").applyInArrow(one, ", ".join(f"{c} bigint" for c in (START, END, "n", *COUNTERS)))
-
+        yield pa.RecordBatch.from_arrays([pa.array([None, None, 0, 0][j : j + 1], pa.int64()) for j in range(4)] + [pa.array([v], pa.int64()) for v in c.row()], schema=schema)
 
-def _bucket(key: int, splits: list) -> int:
-    import bisect
+    bounds = np.array(list(splits), np.int64)
+    names = [START, END, "n", "home", *COUNTERS]
+    schema = pa.schema([(x, pa.int64()) for x in names])
+    return rows.groupBy("tile").applyInArrow(one, ", ".join(f"{c} bigint" for c in names))
 
-    return bisect.bisect_right(splits, key)
 
-
-def sweep(probes: DataFrame, counted: DataFrame, splits: list, lazy: bool = False, buffer_cap: int | None = None, out: str = "n_overlaps") -> DataFrame:
+def sweep(probes: DataFrame, counted: DataFrame, splits: list, lazy: bool = False, buffer_cap: int | None = None, out: str = "n_overlaps", distinct: bool = True) -> DataFrame:
     """Counts by tile sweeps; the parts of a probe are summed by its (start, end)."""
-    parts = tile_counts(probes, counted, splits, lazy, buffer_cap).filter(F.col(START).isNotNull())
-    return join_counts(probes, parts.groupBy(START, END).agg(F.sum("n").alias("_n")), (), out)
+    parts = tile_counts(probes, counted, splits, lazy, buffer_cap, distinct).filter(F.col(START).isNotNull())
+    # equal probes that went through each on its own have the same parts
+    n = F.sum("n") if distinct else (F.sum("n") / F.sum("home")).cast("bigint")
+    return join_counts(probes, parts.groupBy(START, END).agg(n.alias("_n")), (), out)
 
 
 def counters(probes: DataFrame, counted: DataFrame, splits: list, lazy: bool = False, buffer_cap: int | None = None) -> DataFrame:
@@ -84,7 +83,7 @@ def relational(probes: DataFrame, counted: DataFrame, splits: list, lazy: bool =
     """Open at the start of each probe, by the timeline, plus the starts that follow before its end, by a tiled range join."""
     own = probes.select(*by, START, END).filter(F.col(START) < F.col(END)).distinct()
     line = timeline(counted, own, splits, by)
-    at_start = own.join(_open_at(own, line, by), [*by, START], "left")
+    at_start = beside(own, line.select(*by, F.col("k").alias(START), (F.col("ds") - F.col("de")).alias("_open")), by, (START,))
     heads = counted.select(*by, F.col(START).alias("_s")).groupBy(*by, "_s").agg(F.count("*").alias("_w")) if not lazy else start_runs(own, counted, splits, by)
     cut = heads.withColumn("tile", bucket_of(F.col("_s"), splits)).withColumnsRenamed({c: f"_h_{c}" for c in by})
     spread = tiles.replicate(at_start, splits)
@@ -100,12 +99,6 @@ def relational(probes: DataFrame, counted: DataFrame, splits: list, lazy: bool =
     return join_counts(probes, counts, by, out)
 
 
-def _open_at(own: DataFrame, line: DataFrame, by: tuple[str, ...]) -> DataFrame:
-    starts = own.select(*by, START).distinct()
-    named = line.select(*by, F.col("k").alias(START), (F.col("ds") - F.col("de")).alias("_open"))
-    return starts.join(named, [*by, START], "left")
-
-
 def start_runs(probes: DataFrame, counted: DataFrame, splits: list, by: tuple[str, ...] = ()) -> DataFrame:
     """(_s, _w): starts of the counted side that no probe point parts within a tile, as one row at the first of them."""
     starts = counted.select(*by, F.col(START).alias("k"), F.lit(0).alias("stop")).withColumn("w", F.lit(1))

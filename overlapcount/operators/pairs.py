@@ -14,6 +14,8 @@ from .flow import join_counts
 
 #: Bytes of a pair of longs, for the memory that the pairs would take.
 PAIR_BYTES = 16
+#: Comparisons that a nested loop may make.
+MAX_COMPARED = 20_000_000_000
 
 
 class GuardError(ValueError):
@@ -25,6 +27,13 @@ def guard(predicted: int, max_pairs: int | None) -> None:
         raise GuardError(f"{predicted} pairs ({predicted * PAIR_BYTES} bytes) are over the limit of {max_pairs}")
 
 
+def guard_compared(probes: int, counted: int, limit: int | None = None) -> None:
+    """A nested loop compares every two rows of the sides; it is for small ones."""
+    limit = limit or MAX_COMPARED
+    if probes * counted > limit:
+        raise GuardError(f"{probes} x {counted} comparisons are over the limit of {limit}; tiled, sweep and forward make the same pairs")
+
+
 def _sides(probes: DataFrame, counted: DataFrame, r: list[str], s: list[str]) -> tuple[DataFrame, DataFrame]:
     return (
         probes.filter(F.col(START) < F.col(END)).select(*r, F.col(START).alias("_r0"), F.col(END).alias("_r1")),
@@ -89,14 +98,15 @@ def sweep(probes: DataFrame, counted: DataFrame, r: list[str], s: list[str], spl
     return a.groupBy("tile").cogroup(b.groupBy("tile")).applyInArrow(one, schema)
 
 
-def naive(probes: DataFrame, counted: DataFrame, splits: list, join: str = "tiled", agg: str = "hash", active_set: str = "hash", lazy: bool = False, buffer_cap: int = 1024, spill: str | None = None, out: str = "n_overlaps") -> DataFrame:
-    """Counts by making all pairs of distinct probes and grouping them by probe.
+def naive(probes: DataFrame, counted: DataFrame, splits: list, join: str = "tiled", agg: str = "hash", active_set: str = "hash", lazy: bool = False, buffer_cap: int = 1024, spill: str | None = None, out: str = "n_overlaps", distinct: bool = True) -> DataFrame:
+    """Counts by making all pairs of distinct probes (of all, if not ``distinct``) and grouping them by probe.
 
     ``agg="hash"`` sums in hash tables; ``"sort"`` orders the pairs by probe and takes the last number of
     each run. With ``spill`` the pairs are written to that folder and read again.
     """
-    own = probes.filter(F.col(START) < F.col(END)).select(START, END).distinct()
-    own = own.withColumns({"_p0": F.col(START), "_p1": F.col(END)})
+    own = probes.filter(F.col(START) < F.col(END)).select(START, END)
+    times = None if distinct else own.groupBy(F.col(START).alias("_t0"), F.col(END).alias("_t1")).agg(F.count("*").alias("_times"))
+    own = (own.distinct() if distinct else own).withColumns({"_p0": F.col(START), "_p1": F.col(END)})
     r = ["_p0", "_p1"]
     if join == "theta":
         pairs = theta(own, counted, r, [])
@@ -116,4 +126,6 @@ def naive(probes: DataFrame, counted: DataFrame, splits: list, join: str = "tile
         counts = pairs.select(*r, F.row_number().over(run).alias("_i"), F.count("*").over(Window.partitionBy(*r)).alias("_n")).filter("_i = 1").drop("_i")
     else:
         raise ValueError("agg is hash or sort")
+    if times is not None:  # equal probes have made the same pairs so many times
+        counts = counts.join(times, (F.col("_p0") == F.col("_t0")) & (F.col("_p1") == F.col("_t1"))).select(*r, (F.col("_n") / F.col("_times")).cast("bigint").alias("_n"))
     return join_counts(probes, counts.withColumnsRenamed({"_p0": START, "_p1": END}), (), out)

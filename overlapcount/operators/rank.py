@@ -2,9 +2,8 @@
 
 from __future__ import annotations
 
-import heapq
-
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -23,26 +22,29 @@ def top_k(counts: DataFrame, k: int, n: str = "n_overlaps", tie: list[str] | Non
     return counts.join(F.broadcast(least), F.col(n) >= F.col("_least")).drop("_least")
 
 
-def top_k_heap(counts: DataFrame, k: int, n: str = "n_overlaps", tie: str | None = None) -> DataFrame:
-    """The k largest counts by a bounded heap in each task, while counts come by, and one over the tasks' heaps."""
+def top_k_heap(counts: DataFrame, k: int, n: str = "n_overlaps", tie: str | list[str] | None = None) -> DataFrame:
+    """The k largest counts by a bounded list in each task, while counts come by, and one over the tasks' lists.
+
+    Ties go by the columns ``tie``, nulls first, as in ``top_k``. A task holds k rows and one batch, ordered in Arrow.
+    """
+    ties = [tie] if isinstance(tie, str) else list(tie or [])
+
+    def first(rows: pa.Table) -> pa.Table:
+        keys = {"n": rows.column(n)}
+        for i, c in enumerate(ties):
+            keys |= {f"null{i}": pc.is_null(rows.column(c)), f"tie{i}": rows.column(c)}
+        order = [(c, "descending" if c == "n" or c.startswith("null") else "ascending") for c in keys]
+        return rows.take(pc.sort_indices(pa.table(keys), sort_keys=order, null_placement="at_end")[:k])
 
     def best(batches):
-        heap: list = []
-        schema = None
+        held = None
         for b in batches:
-            schema = b.schema
-            ids = b.column(tie).to_pylist() if tie else range(b.num_rows)
-            for i, (v, t) in enumerate(zip(b.column(n).to_pylist(), ids, strict=True)):
-                if v is not None:
-                    entry = ((v, -t if isinstance(t, int) else 0), id(b), i, b.slice(i, 1))
-                    if len(heap) < k:
-                        heapq.heappush(heap, entry)
-                    elif entry[0] > heap[0][0]:
-                        heapq.heapreplace(heap, entry)
-        if heap:
-            yield from pa.Table.from_batches([e[3] for e in heap], schema).combine_chunks().to_batches()
-
-    return top_k(counts.mapInArrow(best, counts.schema), k, n, [tie] if tie else [])
+            rows = pa.Table.from_batches([b])
+            held = first(rows if held is None else pa.concat_tables([held, rows]))
+        if held is not None:
+            yield from held.combine_chunks().to_batches()
+
+    return top_k(counts.mapInArrow(best, counts.schema), k, n, ties)
 
 
 def top_k_per_group(counts: DataFrame, k: int, group: list[str], tie: list[str], n: str = "n_overlaps") -> DataFrame:

@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.intervals import END, START, IntervalSpec, normalise
-from ..plans.endpoints import split_points
+from ..plans.endpoints import keyed, split_points
+from ..plans.prefix import following, running
 from .flow import timeline as flow_timeline
 
 
@@ -25,37 +26,38 @@ def over_intervals(intervals: DataFrame, rows: DataFrame, spec: IntervalSpec, ro
     return both.withColumn(out, F.when(F.col("_n") > 0, F.col(out) / F.col("_n"))).drop("_n")
 
 
-def timeline(frame: DataFrame, spec: IntervalSpec, buckets: int = 8) -> DataFrame:
+def timeline(frame: DataFrame, spec: IntervalSpec, buckets: int | None = None) -> DataFrame:
     """(k, opened, closed, open) after each distinct point; of closed intervals with packed keys, k // 4 is the ordinal."""
     counted = normalise(frame, spec, probe=False)
     line = flow_timeline(counted, None, split_points([counted], buckets))
     return line.select("k", F.col("ds").alias("opened"), F.col("de").alias("closed"), (F.col("ds") - F.col("de")).alias("open"))
 
 
-def peak_open(frame: DataFrame, spec: IntervalSpec, buckets: int = 8) -> DataFrame:
+def peak_open(frame: DataFrame, spec: IntervalSpec, buckets: int | None = None) -> DataFrame:
     return timeline(frame, spec, buckets).agg(F.coalesce(F.max("open"), F.lit(0)).alias("peak_open"))
 
 
-def islands(frame: DataFrame, spec: IntervalSpec, by: tuple[str, ...] = (), buckets: int = 8) -> DataFrame:
-    """(k0, k1, n): maximal unions of overlapping intervals, as keys, and how many intervals each holds.
+def islands(frame: DataFrame, spec: IntervalSpec, by: tuple[str, ...] = (), buckets: int | None = None) -> DataFrame:
+    """(island, k0, k1) beside ``by``: maximal unions of overlapping intervals, as keys, numbered in their order.
 
     An island starts where something opens and nothing was open before, and ends where nothing is open any more:
     both are seen on the timeline, so no interval meets another.
     """
-    counted = normalise(frame, spec, probe=False)
+    counted, names = keyed(normalise(frame, spec, probe=False), by)
     splits = split_points([counted], buckets)
-    line = flow_timeline(counted, None, splits, by)
+    line = flow_timeline(counted, None, splits, names)
     here = line.withColumn("closes", (F.col("ds") == F.col("de")).cast("bigint"))
-    from ..plans.prefix import running
-
-    marked = running(here.select(*by, "k", "ds", "de", "closes", F.col("closes").alias("island")), "k", ["island"], splits, by)
+    marked = running(here.select(*names, "k", "closes", F.col("closes").alias("island")), "k", ["island"], splits, names)
     # a closing point belongs to the island that it ends
     own = marked.withColumn("island", F.col("island") - F.col("closes"))
-    return own.groupBy(*by, "island").agg(F.min("k").alias("k0"), F.max("k").alias("k1"), F.max("ds").alias("_d")).select(*by, "island", "k0", "k1", "_d")
+    found = own.groupBy(*names, "island").agg(F.min("k").alias("k0"), F.max("k").alias("k1"))
+    return found.select(*[F.col(n).alias(c) for n, c in zip(names, by, strict=True)], "island", "k0", "k1")
 
 
-def gaps(frame: DataFrame, spec: IntervalSpec, by: tuple[str, ...] = (), buckets: int = 8) -> DataFrame:
-    """(k0, k1): end of an island and start of the next. The window has one row an island."""
-    found = islands(frame, spec, by, buckets)
-    after = F.lead("k0").over(Window.partitionBy(*(by or [F.lit(0)])).orderBy("island"))
-    return found.select(*by, F.col("k1").alias("k0"), after.alias("k1")).filter(F.col("k1").isNotNull())
+def gaps(frame: DataFrame, spec: IntervalSpec, by: tuple[str, ...] = (), buckets: int | None = None) -> DataFrame:
+    """(k0, k1) beside ``by``: where nothing is open any more, and where something opens next, within and across buckets."""
+    counted, names = keyed(normalise(frame, spec, probe=False), by)
+    splits = split_points([counted], buckets)
+    line = flow_timeline(counted, None, splits, names).select(*names, "k", (F.col("ds") == F.col("de")).alias("closes"))
+    after = following(line, "k", splits, names).filter(F.col("closes") & F.col("next").isNotNull())
+    return after.select(*[F.col(n).alias(c) for n, c in zip(names, by, strict=True)], F.col("k").alias("k0"), F.col("next").alias("k1"))

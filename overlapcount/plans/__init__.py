@@ -1,5 +1,5 @@
-from .endpoints import bucket_of, collapse, explode_points, order_points, split_points
+from .endpoints import bucket_of, collapse, explode_points, keyed, order_points, split_points
 from .planner import Stats, choose, measure
-from .prefix import running
+from .prefix import following, running
 
-__all__ = ["Stats", "bucket_of", "choose", "collapse", "explode_points", "measure", "order_points", "running", "split_points"]
+__all__ = ["Stats", "bucket_of", "choose", "collapse", "explode_points", "following", "keyed", "measure", "order_points", "running", "split_points"]

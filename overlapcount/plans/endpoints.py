@@ -5,10 +5,18 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.intervals import END, START
+from ..functions.intervals import END, RESERVED, START
 
-#: Keys looked at to place the bucket bounds.
-SAMPLED = 20_000
+#: Keys looked at to place the bucket bounds where keys are structs; quantiles of starts and of ends where they are longs.
+SAMPLED, GRID = 20_000, 1024
+#: Points that a bucket should hold; a key with so many of the quantiles is hot.
+BUCKET_POINTS, HOT_STEPS = 1 << 21, 8
+
+
+def keyed(frame: DataFrame, by: tuple[str, ...]) -> tuple[DataFrame, tuple[str, ...]]:
+    """The frame with its equality columns again under reserved names, which meet no other column; and these names."""
+    names = tuple(f"{RESERVED}b{i}" for i in range(len(by)))
+    return frame.withColumns({n: F.col(f"`{c}`") for n, c in zip(names, by, strict=True)}) if by else frame, names
 
 
 def explode_points(frame: DataFrame, side: str, by: tuple[str, ...] = (), weight: Column | None = None, carry: tuple[str, ...] = ()) -> DataFrame:
@@ -31,29 +39,53 @@ def collapse(counted: DataFrame, probes: DataFrame | None = None, by: tuple[str,
 
 
 class Splits(list):
-    """Bucket bounds in ascending order, and the type of the keys that they cut."""
+    """Bucket bounds in ascending order, the type of the keys that they cut, and keys that hold a large share of the points."""
 
     kind: str | None = None
+    hot: tuple = ()
+
+
+def bucket_count(frame: DataFrame, points: int) -> int:
+    """Buckets for so many points: as many as shuffles have partitions, or more if a bucket would hold too much."""
+    return max(int(frame.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-points // BUCKET_POINTS))
+
+
+def percentiles(key: str) -> Column:
+    """GRID - 1 approximate quantiles of a long column as an aggregate, exact to a tenth of their distance."""
+    grid = ", ".join(f"{i / GRID}D" for i in range(1, GRID))
+    return F.expr(f"approx_percentile(`{key}`, array({grid}), {10 * GRID})")
 
 
-def split_points(frames: list[DataFrame], buckets: int) -> Splits:
-    """Up to ``buckets - 1`` ascending keys that cut the points of the frames evenly.
+def cut(drawn: list, buckets: int, kind: str) -> Splits:
+    """Bounds that cut the points evenly, from values drawn evenly over them."""
+    got = sorted(drawn)
+    out = Splits(sorted({got[len(got) * i // buckets] for i in range(1, buckets)}) if got and buckets > 1 else [])
+    out.kind = kind
+    if len(got) >= GRID:
+        out.hot = tuple(sorted({got[i] for i in range(len(got) - HOT_STEPS + 1) if got[i] == got[i + HOT_STEPS - 1]}))
+    return out
+
+
+def split_points(frames: list[DataFrame], buckets: int | None = None) -> Splits:
+    """Up to ``buckets - 1`` ascending keys that cut the points of the frames evenly; without a number, as many as the points call for.
 
-    They come from a bounded sample and become constants of the plan: results don't depend on them, and
-    every part of a plan cuts the same way.
+    They come from quantile sketches (from a bounded sample where keys are structs) and become constants of
+    the plan: results don't depend on them, and every part of a plan cuts the same way.
     """
-    if buckets < 2:
+    if buckets is not None and buckets < 2:
         return Splits()
-    keys = None
+    whole = None
     for f in frames:
-        own = f.select(F.explode(F.array(START, END)).alias("k")).filter(F.col("k").isNotNull())
-        keys = own if keys is None else keys.unionByName(own)
+        own = f.select(START, END)
+        whole = own if whole is None else whole.unionByName(own)
+    kind = whole.schema[START].dataType.simpleString()
+    if kind == "bigint":
+        got = whole.agg(F.count("*").alias("n"), percentiles(START).alias("a"), percentiles(END).alias("b")).first()
+        return cut([*(got.a or []), *(got.b or [])], buckets or bucket_count(whole, 2 * got.n), kind)
+    keys = whole.select(F.explode(F.array(START, END)).alias("k")).filter(F.col("k").isNotNull())
     n = keys.count()
     drawn = keys if n <= SAMPLED else keys.sample(min(1.0, SAMPLED / n), seed=11)
-    got = sorted(r.k for r in drawn.limit(2 * SAMPLED).collect())
-    out = Splits(sorted({got[len(got) * i // buckets] for i in range(1, buckets)}) if got else [])
-    out.kind = keys.schema["k"].dataType.simpleString()
-    return out
+    return cut([r.k for r in drawn.limit(2 * SAMPLED).collect()], buckets or bucket_count(whole, n), kind)
 
 
 def constant(key, kind: str | None = None) -> Column:
@@ -62,15 +94,29 @@ def constant(key, kind: str | None = None) -> Column:
 
 
 def bucket_of(key: Column, splits: list) -> Column:
-    """How many of the ascending constants are at or under the key; two steps of about the square root of their number."""
+    """How many of the ascending constants are at or under the key.
+
+    A few bounds are a sum of comparisons; many longs a binary search in a constant array; many structs two steps of about
+    the square root of their number.
+    """
     if not splits:
         return F.lit(0)
-    width, kind = max(1, int(len(splits) ** 0.5)), getattr(splits, "kind", None)
+    kind = getattr(splits, "kind", None)
+    if len(splits) <= 32:
+        whole = F.lit(0)
+        for s in splits:
+            whole = whole + (key >= constant(s, kind)).cast("int")
+        return F.coalesce(whole, F.lit(0))
+    if all(isinstance(s, int) for s in splits):
+        steps = len(splits).bit_length()
+        held = F.expr(f"transform(split('{','.join(map(str, splits))}', ','), x -> cast(x as bigint))")
+        # past the last bound the array gives null, which no key reaches
+        step = lambda low, width: low + F.when(F.try_element_at(held, low + width) <= key, width).otherwise(0)
+        return F.aggregate(F.array(*[F.lit(1 << b) for b in reversed(range(steps))]), F.lit(0), step)
+    width = max(1, int(len(splits) ** 0.5))
     groups = [splits[i : i + width] for i in range(0, len(splits), width)]
     under = lambda consts: F.size(F.filter(consts, lambda s: s <= key))
     coarse = under(F.array(*[constant(g[0], kind) for g in groups]))
-    if width == 1:
-        return coarse
     fine = F.element_at(F.array(*[F.array(*[constant(s, kind) for s in g]) for g in groups]), F.greatest(coarse, F.lit(1)))
     return F.when(coarse == 0, F.lit(0)).otherwise((coarse - 1) * width + under(fine))
 

@@ -144,7 +144,7 @@ def sampled(frame: DataFrame, ratio: float, key: str) -> DataFrame:
     return frame.filter(((F.col(key) % 2**31) * 2654435761) % 2**32 < int(ratio * 2**32))
 
 
-def write_presorted(frame: DataFrame, spec: IntervalSpec, path: str, buckets: int = 8) -> list:
+def write_presorted(frame: DataFrame, spec: IntervalSpec, path: str, buckets: int | None = None) -> list:
     """The point list of a collection as Parquet in range buckets, each sorted; returns the bounds of the buckets."""
     counted = normalise(frame, spec, probe=False)
     splits = split_points([counted], buckets)
@@ -152,9 +152,9 @@ def write_presorted(frame: DataFrame, spec: IntervalSpec, path: str, buckets: in
     return splits
 
 
-def write_index(frame: DataFrame, spec: IntervalSpec, path: str, buckets: int = 8) -> list:
+def write_index(frame: DataFrame, spec: IntervalSpec, path: str, buckets: int | None = None) -> list:
     """The collection's timeline as Parquet, in order, for ``flow.asof``; returns the bounds of its buckets."""
     counted = normalise(frame, spec, probe=False)
     splits = split_points([counted], buckets)
-    index_of(counted, splits).repartitionByRange(buckets, "k").sortWithinPartitions("k").write.mode("overwrite").parquet(path)
+    index_of(counted, splits).repartitionByRange(len(splits) + 1, "k").sortWithinPartitions("k").write.mode("overwrite").parquet(path)
     return splits

@@ -12,7 +12,6 @@ from .api import count_overlaps, join_overlaps, pair_total, prepare
 from .functions.intervals import EPOCH, IntervalSpec, clip, contains, meets
 from .functions.udfs import peak_open
 from .operators import flow, rank, temporal
-from .plans.endpoints import split_points
 from .plans.prefix import running
 from .sources.folders import fresh_folder
 from .sources.tables import VIEWS, interval_view, load, sampled, write_index
@@ -569,9 +568,7 @@ def planner_choice(spark: SparkSession, d: str) -> DataFrame:
     trips = interval_view(spark, d, "trips").select("event_id", "s", "e")
     r, s = prepare(trips, trips, spec("trips"))
     stats = measure(r, s)
-    splits = split_points([r, s], 8)
-    picked = choose(stats, limit=0)
-    return getattr(flow, picked)(r, s, splits).select("event_id", N)
+    return getattr(flow, choose(stats, limit=0))(r, s, stats.splits).select("event_id", N)
 
 
 # --- streams ----------------------------------------------------------------------------------------------

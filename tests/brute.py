@@ -15,3 +15,13 @@ def match(r, s, rb="[]", sb="[]"):
 
 def counts(rs, ss, rb="[]", sb="[]"):
     return [sum(match(r, s, rb, sb) for s in ss) for r in rs]
+
+
+def unions(rows):
+    out = []
+    for a, b in sorted(rows):
+        if out and a <= out[-1][1]:
+            out[-1] = (out[-1][0], max(out[-1][1], b))
+        else:
+            out.append((a, b))
+    return out

@@ -1,3 +1,4 @@
+import bisect
 import datetime as dt
 import itertools
 import random
@@ -7,7 +8,8 @@ from pyspark.sql import functions as F
 
 from overlapcount import IntervalSpec, count_overlaps, join_overlaps, pair_total
 from overlapcount.functions import normalise, parse
-from overlapcount.operators import GuardError
+from overlapcount.operators import GuardError, flow, pairs, temporal
+from overlapcount.plans.endpoints import Splits, bucket_of, split_points
 from overlapcount.workloads import WORKED
 
 from . import brute
@@ -138,6 +140,80 @@ def test_equality_columns_and_weights(spark):
     assert got(count_overlaps(rf, sf, SPEC, by=("k",), strategy="openset", relational=True, lazy=True, buckets=3)) == same
 
 
+INTERNAL = ["k", "w", "side", "p", "bucket", "ds", "de", "is_start", "tile", "run", "stop", "first", "home", "closes", "island", "_n", "_s", "_w", "n", "top", "part", "probe"]
+
+
+def test_equality_columns_of_any_name(spark):
+    rng = random.Random(12)
+    rows = draw(rng, 24)
+    base = spark.createDataFrame([(i, a, b, i % 2, "x") for i, (a, b) in enumerate(rows)], "id long, s long, e long, g long, t string")
+    same = [sum(brute.match(x, y) and i % 2 == j % 2 for j, y in enumerate(rows)) for i, x in enumerate(rows)]
+    ways = [{"physical": p, "strategy": "flow"} for p in ("lookup", "sweep", "broadcast")] + [{"strategy": "openset", "relational": True, "lazy": True}]
+    for i, name in enumerate(INTERNAL):
+        f = base.withColumnRenamed("g", name)
+        df = count_overlaps(f, f, SPEC, by=(name,), buckets=3, **ways[i % len(ways)])
+        assert name in df.columns and got(df) == same, name
+    for name in ("k", "island", "closes", "bucket"):
+        f = base.withColumnRenamed("g", name)
+        own = [r for i, r in enumerate(rows) if i % 2]
+        unions = [r for r in temporal.islands(f, SPEC, (name,), buckets=3).collect() if r[name] == 1] if name != "island" else None
+        if unions is not None:
+            assert sorted((r.k0 // 4, r.k1 // 4) for r in unions) == brute.unions(own)
+            between = sorted((r.k0 // 4, r.k1 // 4) for r in temporal.gaps(f, SPEC, (name,), buckets=3).collect() if r[name] == 1)
+            ends = brute.unions(own)
+            assert between == [(a[1], b[0]) for a, b in itertools.pairwise(ends)]
+    with pytest.raises(ValueError, match="reserved"):
+        count_overlaps(base.withColumn("_oc_x", F.lit(1)), base, SPEC)
+
+
+def test_keys_that_do_not_pack_and_guards(spark):
+    rows = [(0.5, 2.0), (1.0, 1.5), (3.0, 4.0)]
+    f = frame(spark, rows, "double")
+    assert got(count_overlaps(f, f, SPEC, strategy="openset")) == brute.counts(rows, rows)
+    assert got(count_overlaps(f, f, SPEC, strategy="pairs")) == brute.counts(rows, rows)
+    for bad in ({"join": "sweep"}, {"join": "forward"}):
+        with pytest.raises(ValueError, match="packed"):
+            count_overlaps(f, f, SPEC, strategy="pairs", **bad)
+    with pytest.raises(ValueError, match="packed"):
+        join_overlaps(f, f, SPEC, method="sweep")
+    with pytest.raises(GuardError):
+        join_overlaps(f, f, SPEC, max_pairs=4)
+    with pytest.raises(GuardError):
+        pairs.guard_compared(3, 3, 8)
+    assert join_overlaps(f, f, SPEC, max_pairs=5).count() == 5
+
+
+def test_equal_probes_each_on_its_own(spark):
+    rng = random.Random(9)
+    r, s = draw(rng, 30) * 3, draw(rng, 60, longest=9)
+    for way in ({"strategy": "openset"}, {"strategy": "openset", "lazy": True, "buffer_cap": 4}, {"strategy": "pairs"}, {"strategy": "pairs", "join": "sweep"}):
+        assert got(count_overlaps(frame(spark, r), frame(spark, s), SPEC, distinct=False, buckets=4, **way)) == brute.counts(r, s)
+
+
+def test_hot_keys_split_off_the_scan(spark):
+    rng = random.Random(2)
+    s = [(rng.randint(0, 4000), 5000) for _ in range(3000)] + draw(rng, 500, top=4000, longest=60)
+    r = [(rng.randint(0, 4000), 5000) for _ in range(2000)] + draw(rng, 300, top=4000, longest=60)
+    rf, sf = frame(spark, r), frame(spark, s)
+    a, b = normalise(rf, SPEC), normalise(sf, SPEC, probe=False)
+    splits = split_points([a, b], 16)
+    assert 5000 * 4 + 2 in splits.hot and len(splits.hot) < 5
+    starts = sorted(x for x, _ in s)
+    ends = sorted(y for _, y in s)
+    want = [bisect.bisect_right(starts, y) - bisect.bisect_left(ends, x) for x, y in r]
+    assert got(flow.sweep(a, b, splits)) == want
+    # the hot key takes part in the scan with one row, not with its 2000 probes
+    plain = Splits(splits)
+    plain.kind = splits.kind
+    assert got(flow.sweep(a, b, plain)) == want
+
+
+def test_many_bounds_by_binary_search(spark):
+    cuts = Splits(sorted(random.Random(1).sample(range(-5000, 5000), 777)))
+    df = spark.range(-5100, 5100).select("id", bucket_of(F.col("id"), cuts).alias("b"))
+    assert all(r.b == bisect.bisect_right(cuts, r.id) for r in df.collect())
+
+
 @pytest.mark.parametrize("method", ["theta", "tiled", "sweep", "forward"])
 def test_joins_give_each_pair_once(spark, method):
     rng = random.Random(6)
@@ -175,4 +251,4 @@ def test_parse_and_keys(spark):
     rows = df.select(*[c.alias(n) for c, n in zip(parse(F.col("t"), "long"), ("s", "e", "b"), strict=True)]).collect()
     assert [tuple(x) for x in rows] == [(3, 7, "[)"), (None, 4, "(]")]
     keys = normalise(frame(spark, [(1, 2)]), SPEC).first()
-    assert (keys["_ks"], keys["_ke"]) == (5, 10)
+    assert (keys["_oc_s"], keys["_oc_e"]) == (5, 10)
