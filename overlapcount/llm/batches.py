@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from ..sources.folders import shared_folder
+from ..sources.folders import written
 from ..sources.packages import ship
 
 #: Text bytes that a kernel sees at once; a longer text comes alone.
@@ -65,8 +65,5 @@ def schema_of(frame: DataFrame, columns: list[str], rest: str) -> T.StructType:
 
 
 def checkpointed(frame: DataFrame) -> DataFrame:
-    """The frame with its lineage cut, in the shared folder."""
-    context = frame.sparkSession.sparkContext
-    if not context.getCheckpointDir():
-        context.setCheckpointDir(shared_folder(frame.sparkSession))
-    return frame.checkpoint()
+    """The frame with its lineage cut: a table in the shared folder."""
+    return written(frame)

@@ -15,9 +15,10 @@ from collections.abc import Iterator, Sequence
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.folders import discard
 from .batches import checkpointed, map_slices, schema_of
 from .components import components
 
@@ -30,6 +31,8 @@ U = np.uint64
 DRAWN, FREQUENT = 1 << 15, 1 << 16
 #: Parts of the hashes whose parities screen pairs before their sets are fetched.
 PARITIES = 1024
+#: Turns of one partner a row at most, before all pairs still apart; so many open pairs a row call for a further turn in any case.
+TURNS, CROWDED = 12, 64
 #: Bounds on sizes are eased by this, against rounding; the likeness itself is not.
 SLACK = 1e-9
 
@@ -42,8 +45,12 @@ def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
     spelled = map(b" ".join, zip(*[words[i:] for i in range(shingle)], strict=False)) if len(words) >= shingle else [b" ".join(words)]
     n = max(1, len(words) - shingle + 1)
     digest, seed = xxhash.xxh64_intdigest, SEED
-    hashes = np.fromiter((digest(s, seed) for s in spelled), "<u8", n)
-    return int(np.packbits(bit_counts(hashes) * 2 > n, bitorder="little").view("<u8")[0])
+    return majority(np.fromiter((digest(s, seed) for s in spelled), "<u8", n))
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The bits set in over half of the hashes; zero if there are none."""
+    return int(np.packbits(bit_counts(hashes) * 2 > len(hashes), bitorder="little").view("<u8")[0]) if len(hashes) else 0
 
 
 def bit_counts(hashes: np.ndarray) -> np.ndarray:
@@ -341,22 +348,26 @@ def shared(rows: DataFrame) -> DataFrame:
     return dealt.mapInArrow(run, rows.schema)
 
 
-def candidates(rows: DataFrame, similarity: float, whole: bool) -> DataFrame:
+def candidates(rows: DataFrame, similarity: float, turn: int | None = None) -> DataFrame:
     """(a, b): pairs of vertices with different ``root`` that share a key and may be alike by their sizes and rests.
 
-    All pairs of a key if ``whole``, else only neighbours by size. Rests are short at a key that two sets
-    share after their first common one, so later keys seldom propose a pair again.
+    All pairs of a key, or in a ``turn`` each row with the next one of another root, in an order of the
+    vertices that each turn draws anew. Rests are short at a key that two sets share after their first
+    common one, so later keys seldom propose a pair again.
     """
+    whole = turn is None
 
-    def pairs(key: np.ndarray, size: np.ndarray, rest: np.ndarray, vertex: np.ndarray, root: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    def pairs(key: np.ndarray, order: np.ndarray, size: np.ndarray, rest: np.ndarray, vertex: np.ndarray, root: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.zeros(0, int)
         open_ = np.minimum.reduceat(root, first) < np.maximum.reduceat(root, first) if len(key) else np.zeros(0, bool)
         at, step = np.flatnonzero(np.repeat(open_, np.diff(np.append(first, len(key))))), 1
+        ends = np.append(np.flatnonzero((key[1:] != key[:-1]) | (root[1:] != root[:-1])) + 1, len(key))
         while len(at) and (whole or step == 1):
-            at = at[at < len(key) - step]
-            # by ascending size: once the other set is too large, all further ones are
-            at = at[(key[at] == key[at + step]) & (size[at] >= similarity * size[at + step] - SLACK)]
-            to = at + step
+            to = at + step if whole else ends[np.searchsorted(ends, at, "right")]
+            at, to = at[to < len(key)], to[to < len(key)]
+            # all pairs go by ascending size: once the other set is too large, all further ones are
+            near = (key[at] == key[to]) & (np.minimum(size[at], size[to]) >= similarity * np.maximum(size[at], size[to]) - SLACK)
+            at, to = at[near], to[near]
             hit = (root[at] != root[to]) & (np.minimum(rest[at], rest[to]) * (1 + similarity) >= similarity * (size[at] + size[to]) - SLACK)
             yield np.minimum(vertex[at[hit]], vertex[to[hit]]), np.maximum(vertex[at[hit]], vertex[to[hit]])
             step += 1
@@ -372,7 +383,7 @@ def candidates(rows: DataFrame, similarity: float, whole: bool) -> DataFrame:
         if n:
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*found, strict=True)], ["a", "b"])
 
-    names = ["key", "size", "rest", "vertex", "root"]
+    names = ["key", "order", "size", "rest", "vertex", "root"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = [np.zeros(0, np.int64)] * len(names)
@@ -386,10 +397,17 @@ def candidates(rows: DataFrame, similarity: float, whole: bool) -> DataFrame:
             held = [x[end if whole else end - 1 :] for x in held]
         yield from packed(held)
 
-    dealt = rows.select(*names).repartition("key").sortWithinPartitions("key", "size", "vertex")
+    order = F.col("size").cast("bigint") if whole else F.xxhash64("vertex", F.lit(turn))
+    dealt = rows.withColumn("order", order).select(*names).repartition("key").sortWithinPartitions("key", "order", "vertex")
     return dealt.mapInArrow(run, "a bigint, b bigint").distinct()
 
 
+def open_pairs(rows: DataFrame) -> int:
+    """How many pairs of rows share a key and have different roots."""
+    sizes = rows.groupBy("key", "root").agg(F.count("*").alias("n")).groupBy("key").agg(F.sum("n").alias("n"), F.sum(F.col("n").cast("decimal(38,0)") * F.col("n")).alias("own"))
+    return int(sizes.agg(F.sum(F.col("n").cast("decimal(38,0)") * F.col("n") - F.col("own")) / 2).first()[0] or 0)
+
+
 def parities(s: np.ndarray) -> bytes:
     """Whether each of PARITIES parts of the hashes holds an odd number of the set; two sets differ in at least as many shingles as parts."""
     return np.packbits(np.bincount((s >> U(64 - PARITIES.bit_length() + 1)).astype(np.int64), minlength=PARITIES) & 1).tobytes()
@@ -412,9 +430,10 @@ def screened(pairs: DataFrame, vertices: DataFrame, similarity: float) -> DataFr
 def shingle_sets(docs: DataFrame, vertices: DataFrame, shingle: int) -> DataFrame:
     """(vertex, shingles) for the given vertices at least, one row each; the set as packed 64-bit hashes.
 
-    A bit map of the wanted vertices, of fixed size, keeps nearly all other sets from being shuffled.
+    ``vertices`` names a text of each by its hash (``print``). A bit map of these, of fixed size, keeps nearly all
+    other texts from being cut into shingles.
     """
-    place = vertices.select(F.shiftrightunsigned("vertex", 44).alias("word"), F.expr("shiftleft(1L, cast(shiftrightunsigned(vertex, 38) & 63 as int))").alias("bit"))
+    place = vertices.select(F.shiftrightunsigned("print", 44).alias("word"), F.expr("shiftleft(1L, cast(shiftrightunsigned(print, 38) & 63 as int))").alias("bit"))
     found = place.groupBy("word").agg(F.bit_or("bit").alias("bits")).toArrow()
     bits = np.zeros(1 << 20, U)
     bits[found.column("word").to_numpy()] = found.column("bits").to_numpy().view(U)
@@ -424,22 +443,52 @@ def shingle_sets(docs: DataFrame, vertices: DataFrame, shingle: int) -> DataFram
         wanted = held.value
 
         def kernel(part: pa.RecordBatch) -> list:
-            sets = [shingles(t, shingle) for t in part.column("text").to_pylist()]
-            vertex = named(sets)
-            v = vertex.view(U)
-            keep = np.flatnonzero(wanted[v >> U(44)] >> (v >> U(38) & U(63)) & U(1))
-            return [pa.array(vertex[keep]), pa.array([sets[i].tobytes() for i in keep], pa.binary())]
+            p = part.column("print").to_numpy().view(U)
+            keep = np.flatnonzero(wanted[p >> U(44)] >> (p >> U(38) & U(63)) & U(1))
+            sets = [shingles(t, shingle) for t in part.column("text").take(pa.array(keep)).to_pylist()]
+            return [pa.array(named(sets)), pa.array([s.tobytes() for s in sets], pa.binary())]
 
         return kernel
 
-    return map_slices(docs.select("text"), make, schema_of(docs, [], "vertex bigint, shingles binary")).dropDuplicates(["vertex"])
+    return map_slices(docs.select("text", text_print().alias("print")), make, schema_of(docs, [], "vertex bigint, shingles binary")).dropDuplicates(["vertex"])
+
+
+def text_print() -> Column:
+    return F.xxhash64(F.coalesce("text", F.lit("")))
 
 
-def confirmed(docs: DataFrame, pairs: DataFrame, similarity: float, shingle: int) -> DataFrame:
-    """The pairs (a, b) of vertices whose whole shingle sets are at least ``similarity`` alike (Jaccard)."""
-    pairs = checkpointed(pairs)
-    sets = checkpointed(shingle_sets(docs, pairs.select(F.explode(F.array("a", "b")).alias("vertex")), shingle))
-    of = lambda end: sets.select(F.col("vertex").alias(end), F.col("shingles").alias(f"set_{end}"))
+class ShingleSets:
+    """The whole shingle sets of the vertices asked for so far, each read from the documents once and held in the shared folder."""
+
+    def __init__(self, docs: DataFrame, vertices: DataFrame, shingle: int):
+        self.docs, self.vertices, self.shingle, self.parts = docs, vertices.select("vertex", "print"), shingle, []
+
+    def of(self, pairs: DataFrame) -> DataFrame:
+        """(vertex, shingles) of the ends of some pairs."""
+        wanted = pairs.select(F.explode(F.array("a", "b")).alias("vertex")).distinct()
+        missing = wanted
+        for part in self.parts:
+            missing = missing.join(part, "vertex", "left_anti")
+        missing = checkpointed(missing.join(self.vertices, "vertex"))
+        if not missing.isEmpty():
+            more = shingle_sets(self.docs, missing, self.shingle).join(missing.select("vertex"), "vertex", "left_semi")
+            self.parts.append(checkpointed(more))
+        discard(missing)
+        held = self.parts[0]
+        for part in self.parts[1:]:
+            held = held.unionByName(part)
+        return held.join(wanted, "vertex", "left_semi") if len(self.parts) > 1 else held
+
+    def discard(self) -> None:
+        discard(*self.parts)
+
+
+def confirmed(pairs: DataFrame, sets: ShingleSets, similarity: float) -> DataFrame:
+    """The pairs (a, b) of vertices whose whole shingle sets are at least ``similarity`` alike (Jaccard); ``pairs`` is read twice."""
+    if pairs.isEmpty():
+        return pairs
+    held = sets.of(pairs)
+    of = lambda end: held.select(F.col("vertex").alias(end), F.col("shingles").alias(f"set_{end}"))
 
     def alike(x: bytes, y: bytes) -> bool:
         x, y = np.frombuffer(x, U), np.frombuffer(y, U)
@@ -451,40 +500,83 @@ def confirmed(docs: DataFrame, pairs: DataFrame, similarity: float, shingle: int
             good = [alike(x.as_py(), y.as_py()) for x, y in zip(batch.column("set_a"), batch.column("set_b"), strict=True)]
             yield batch.filter(pa.array(good, pa.bool_())).select(["a", "b"])
 
-    return pairs.join(of("a"), "a").join(of("b"), "b").select("a", "b", "set_a", "set_b").mapInArrow(verify, "a bigint, b bigint")
+    return checkpointed(pairs.join(of("a"), "a").join(of("b"), "b").select("a", "b", "set_a", "set_b").mapInArrow(verify, "a bigint, b bigint"))
+
+
+def gray_pairs(vertices: DataFrame, limit: int = DIFFER, cap: int = CAP) -> DataFrame:
+    """(a, b): vertices linked by their fingerprints through the Gray-ordered index, by chains; equal fingerprints go through one vertex."""
+    heads = checkpointed(vertices.groupBy("fp").agg(F.min("vertex").alias("head")))
+    of = lambda end: heads.select(F.col("fp").alias(end), F.col("head").alias(f"head_{end}"))
+    across = near_edges(heads, limit, cap).join(of("a"), "a").join(of("b"), "b").select(F.col("head_a").alias("a"), F.col("head_b").alias("b"))
+    same = vertices.join(heads, "fp").filter("vertex <> head").select(F.col("vertex").alias("a"), F.col("head").alias("b"))
+    return across.unionByName(same).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
 def similar_documents(docs: DataFrame, similarity: float = 0.8, shingle: int = 5, cap: int = CAP) -> DataFrame:
     """(doc_id, component_id): documents linked by word-shingle sets at least ``similarity`` alike (Jaccard).
 
-    Exact: alike sets share one of their first shingles in a common order, so all pairs that share one and may
-    be alike by size, place and parities are confirmed on the whole sets. Neighbours by size at a shingle go first; then
-    all pairs whose ends these links did not join. Nulls, ties and repeated rows as in ``near_duplicates``.
+    The Gray-ordered index over 64-bit SimHash fingerprints proposes pairs first. No bound on differing bits
+    both finds all sets this alike and leaves the others, so the rest comes from an exact search: alike sets share one of their first
+    shingles in a common order, and all pairs that share one and may be alike by size, place and parities
+    are confirmed on the whole sets, as is every pair of the index. One partner of another part for each row goes
+    first, in turns, while many pairs are left and most partners are alike; then all pairs whose ends are
+    still apart. Nulls, ties and repeated rows as in ``near_duplicates``.
     """
 
     def make():
         def kernel(part: pa.RecordBatch) -> list:
             sets = [shingles(t, shingle) for t in part.column("text").to_pylist()]
-            return [part.column("doc_id"), pa.array(named(sets)), pa.array([len(x) for x in sets], pa.int64()), pa.array([parities(x) for x in sets], pa.binary())]
+            codes = np.array([majority(x) for x in sets], U).view(np.int64)
+            return [part.column("doc_id"), part.column("print"), pa.array(named(sets)), pa.array(codes), pa.array([len(x) for x in sets], pa.int64()), pa.array([parities(x) for x in sets], pa.binary())]
 
         return kernel
 
-    signs = checkpointed(map_slices(docs.select("doc_id", "text"), make, schema_of(docs, ["doc_id"], "vertex bigint, size bigint, parity binary")))
-    vertices = checkpointed(signs.groupBy("vertex").agg(F.min("doc_id").alias("first"), F.min("size").alias("size"), F.min("parity").alias("parity")))
-    rows = checkpointed(shared(prefixes(docs, similarity, shingle)))
-    tried = checkpointed(candidates(rows.withColumn("root", F.col("vertex")), similarity, False))
-    near = checkpointed(confirmed(docs, screened(tried, vertices, similarity), similarity, shingle))
-    parts = components(near).select(F.col("node").alias("vertex"), "root")
-    apart = checkpointed(rows.join(parts, "vertex", "left").withColumn("root", F.coalesce("root", "vertex")))
-    large = checkpointed(apart.groupBy("key").agg(F.count("*").alias("n"), (F.min("root") < F.max("root")).alias("open")).filter(F.col("n") > cap))
+    texts = docs.select("doc_id", text_print().alias("print"), "text")
+    signs = checkpointed(map_slices(texts, make, schema_of(docs, ["doc_id"], "print bigint, vertex bigint, fp bigint, size bigint, parity binary")))
+    facts = (("doc_id", "first"), ("print", "print"), ("fp", "fp"), ("size", "size"), ("parity", "parity"))
+    vertices = checkpointed(signs.groupBy("vertex").agg(*[F.min(c).alias(n) for c, n in facts]))
+    rows, sets = checkpointed(shared(prefixes(docs, similarity, shingle))), ShingleSets(docs, vertices, shingle)
+    n = rows.count()
+
+    def turn_of(proposed: DataFrame) -> tuple[DataFrame, float]:
+        """The links among some pairs, and their share of those that the screen let through."""
+        screened_ = checkpointed(screened(proposed, vertices, similarity))
+        found = confirmed(screened_, sets, similarity)
+        share = found.count() / max(1, screened_.count())
+        if found is not screened_:
+            discard(screened_)
+        return found, share
+
+    def apart() -> DataFrame:
+        parts = components(near).select(F.col("node").alias("vertex"), "root")
+        return checkpointed(rows.join(parts, "vertex", "left").withColumn("root", F.coalesce("root", "vertex")))
+
+    tried = checkpointed(gray_pairs(vertices, cap=cap).unionByName(candidates(rows.withColumn("root", F.col("vertex")), similarity, 0)).distinct())
+    near, share = turn_of(tried)
+    left = apart()
+    for turn in range(1, TURNS):
+        pairs = open_pairs(left)
+        if share == 0 or pairs <= n or (share < 0.75 and pairs <= CROWDED * n):
+            break
+        fresh = checkpointed(candidates(left, similarity, turn).join(tried, ["a", "b"], "left_anti"))
+        found, share = turn_of(fresh)
+        if share:
+            tried, near = tried.unionByName(fresh), near.unionByName(found)
+            discard(left)
+            left = apart()
+    large = checkpointed(left.groupBy("key").agg(F.count("*").alias("n"), (F.min("root") < F.max("root")).alias("open")).filter(F.col("n") > cap))
+    rest = left
     if not large.isEmpty():
         kept = ["size", "rest", "vertex", "root"]
-        hot = in_blocks(apart.join(large.filter("open").drop("open"), "key"), cap, kept)
-        apart = apart.join(large, "key", "left_anti").select(*kept, "key").unionByName(hot)
-    others = candidates(apart, similarity, True).join(tried, ["a", "b"], "left_anti")
-    good = near.unionByName(confirmed(docs, screened(others, vertices, similarity), similarity, shingle))
-    roots = components(good).select(F.col("node").alias("vertex"), "root")
-    labelled = vertices.select("vertex", "first").join(roots, "vertex", "left").withColumn("root", F.coalesce("root", "vertex"))
+        hot = in_blocks(left.join(large.filter("open").drop("open"), "key"), cap, kept)
+        rest = left.join(large, "key", "left_anti").select(*kept, "key").unionByName(hot)
+    others = checkpointed(candidates(rest, similarity).join(tried, ["a", "b"], "left_anti"))
+    found, _ = turn_of(others)
+    roots = components(near.unionByName(found)).select(F.col("node").alias("vertex"), "root")
+    discard(rows, left, large, others)
+    sets.discard()
+    labelled = checkpointed(vertices.select("vertex", "first").join(roots, "vertex", "left").withColumn("root", F.coalesce("root", "vertex")))
+    discard(vertices)
     least = labelled.groupBy("root").agg(F.min("first").alias("component_id"))
     return signs.select("doc_id", "vertex").join(labelled.join(least, "root").select("vertex", "component_id"), "vertex").select("doc_id", "component_id")
 
