@@ -3,14 +3,15 @@
 A line's key is the line stripped of ASCII white space with A-Z lower-cased. One aggregation over key
 hashes finds the keys of enough documents. Their 128-bit hashes are cut into shards; each shard gets a
 minimal perfect hash function that maps a key to its place in three arrays: fingerprint, count, and the
-document that keeps the line. Documents then probe the arrays; no line is joined. The arrays are
-broadcast while they are under ``max_bytes``. Beyond that a document's own key hashes are joined to the
-same keys, one row a key, and come back to it as a list.
+document that keeps the line. Documents then probe the arrays; no line is joined. Keys that too few
+documents hold have no place in the arrays, as no probe of theirs could drop a line. The arrays are broadcast while they are under
+``max_bytes``; beyond that they stay where they are, and the documents' key hashes travel to them.
 """
 
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -24,6 +25,8 @@ from .batches import checkpointed, map_slices, schema_of
 MIN_CHARS, MIN_DOCS = 40, 5
 #: Largest broadcast index; keys of a shard on average.
 MAX_BYTES, SHARD_KEYS = 64 << 20, 1 << 15
+#: Probes of one shard that a task makes.
+PROBES = 1 << 20
 STRIP = " \t\n\x0b\x0c\r"
 U = np.uint64
 GAMMA, LEVELS = 2, 48
@@ -155,25 +158,63 @@ class LineIndex:
             mph = PerfectHash.load([bytes(b) for b in r["bits"]], r["sizes"], bytes(r["rest"]))
             self.parts[r["shard"]] = (mph, np.frombuffer(r["prints"], U), np.frombuffer(r["counts"], np.int64), np.frombuffer(r["keepers"], np.int64))
 
-    def keepers(self, keys: list[bytes], shard: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(known, keeper) for each key hash."""
-        known, keeper = np.zeros(len(keys), bool), np.zeros(len(keys), np.int64)
+    def look_up(self, keys: list[bytes], shard: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(known, keeper, documents) for each key hash."""
+        known, keeper, n = np.zeros(len(keys), bool), np.zeros(len(keys), np.int64), np.zeros(len(keys), np.int64)
         whole = np.frombuffer(b"".join(keys), ">u8").reshape(-1, 2).astype(U)
         for s in np.unique(shard):
             if self.parts[s] is None:
                 continue
-            mph, prints, _, keepers = self.parts[s]
+            mph, prints, counts, keepers = self.parts[s]
             own = np.flatnonzero(shard == s)
             at = mph.find(whole[own, 0])
             hit = (at >= 0) & (prints[np.maximum(at, 0)] == whole[own, 1])
-            known[own[hit]], keeper[own[hit]] = True, keepers[at[hit]]
-        return known, keeper
+            known[own[hit]], keeper[own[hit]], n[own[hit]] = True, keepers[at[hit]], counts[at[hit]]
+        return known, keeper, n
 
 
 def shard_of(keys: list[bytes], shards: int) -> np.ndarray:
     return np.array([xxhash.xxh64_intdigest(k, 42) for k in keys], U).view(np.int64) % shards
 
 
+def dealt_probes(keyed: DataFrame, ids: list[str], index: DataFrame, shards: int, min_chars: int, min_docs: int) -> DataFrame:
+    """(ids, key): the key hashes that each document loses, found by probing the shards' arrays where these lie.
+
+    Key hashes travel to their shard, a large shard's to several tasks, each with the shard's arrays ahead of
+    them; a task holds one shard and one batch at a time, however often a line occurs. No line is joined to another.
+    """
+    names = ["bits", "sizes", "rest", "prints", "counts", "keepers"]
+    keys = line_keys(keyed, ids, min_chars).withColumn("shard", F.pmod(F.xxhash64("key"), F.lit(shards)))
+    # probes that a task should make for one shard
+    many = checkpointed(keys.groupBy("shard").agg(F.ceil(F.count("*") / PROBES).cast("int").alias("tasks")))
+    salted = keys.join(F.broadcast(many), "shard").withColumn("salt", F.pmod(F.xxhash64(*ids), F.col("tasks")).cast("int"))
+    arrays = index.join(F.broadcast(many), "shard").withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("tasks") - 1)))
+    none = lambda frame, c: F.lit(None).cast(frame.schema[c].dataType).alias(c)
+    rows = salted.select("shard", "salt", "key", *ids, *[none(index, c) for c in names]).unionByName(
+        arrays.select("shard", "salt", none(keys, "key"), *[none(keys, c) for c in ids], *names)
+    )
+
+    def probe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = None
+        for batch in batches:
+            key, shard = batch.column("key"), batch.column("shard").to_numpy()
+            cuts = [*np.flatnonzero(key.is_null().to_numpy(zero_copy_only=False)).tolist(), batch.num_rows]
+            begin = 0
+            for at in cuts:
+                if at > begin and held is not None:
+                    own = batch.slice(begin, at - begin)
+                    known, keeper, n = held.look_up(own.column("key").to_pylist(), shard[begin:at] * 0)
+                    gone = known & (n >= min_docs) & (keeper > own.column("_doc").to_numpy())
+                    if gone.any():
+                        yield own.filter(pa.array(gone)).select([*ids, "key"])
+                if at < batch.num_rows:
+                    held = LineIndex([{c: batch.column(c)[at].as_py() for c in names} | {"shard": 0}], 1)
+                begin = at + 1
+
+    dealt = rows.repartition("shard", "salt").sortWithinPartitions("shard", "salt", F.col("key").isNotNull())
+    return dealt.mapInArrow(probe, T.StructType([*[keys.schema[c] for c in ids], keys.schema["key"]]))
+
+
 def drop_lines(docs: DataFrame, min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS, max_bytes: int = MAX_BYTES, texts: bool = True) -> DataFrame:
     """The rows of ``docs`` with ``kept`` (the text left, if ``texts``), ``n_lines``, ``n_dropped`` and ``kept_sha256``.
 
@@ -188,13 +229,15 @@ def drop_lines(docs: DataFrame, min_chars: int = MIN_CHARS, min_docs: int = MIN_
     # 16 bytes of hash, 8 each of fingerprint, count and keeper, and the bit tables with their ranks
     broadcast = 64 * count <= max_bytes
     shards = max(1, -(-count // SHARD_KEYS))
+    index = index_shards(keys, shards)
     if broadcast:
-        held = spark.sparkContext.broadcast([r.asDict() for r in index_shards(keys, shards).collect()])
+        held = spark.sparkContext.broadcast([r.asDict() for r in index.collect()])
         rows = docs.select(*names)
     else:
         ids = ["_doc", "_print"]
         keyed = docs.select(*names, doc_order().alias("_doc"), F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("_print"))
-        gone = line_keys(keyed, ids, min_chars).join(keys, "key").filter(F.col("_doc") < F.col("keeper"))
+        gone = dealt_probes(keyed, ids, checkpointed(index), shards, min_chars, min_docs)
+        # a document's own lines at most; equal rows of one id lose the same
         lists = gone.groupBy(*ids).agg(F.collect_set("key").alias("_drop"))
         rows = keyed.join(lists, ids, "left").select(*names, "_drop")
     rest = ("kept string, " if texts else "") + "n_lines bigint, n_dropped bigint, kept_sha256 string"
@@ -214,8 +257,8 @@ def drop_lines(docs: DataFrame, min_chars: int = MIN_CHARS, min_docs: int = MIN_
                     keys += found
                     rows += [i] * len(found)
                 if keys:
-                    known, keeper = index.keepers(keys, shard_of(keys, shards) if shards > 1 else np.zeros(len(keys), np.int64))
-                    for j in np.flatnonzero(known):
+                    known, keeper, n = index.look_up(keys, shard_of(keys, shards) if shards > 1 else np.zeros(len(keys), np.int64))
+                    for j in np.flatnonzero(known & (n >= min_docs)):
                         if keeper[j] > own[rows[j]]:
                             drops[rows[j]].add(keys[j])
             else:
