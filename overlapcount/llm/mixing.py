@@ -19,6 +19,8 @@ from .batches import checkpointed
 PATH = ["domain", "lang", "source"]
 #: A leaf's tokens are summed by slots, so many hex digits of the hash order; the slot where the budget ends is cut anew, so many times in all.
 DIGITS, LEVELS = 2, 3
+#: Leaves up to which a row a leaf is broadcast; more are joined as any table.
+LEAVES = 1 << 16
 UNKNOWN = "unknown"
 Node = tuple[str, ...]
 
@@ -82,7 +84,7 @@ def leaf_columns(docs: DataFrame, domain: Column | None = None) -> list[Column]:
     return [F.coalesce(own[c] if c in own else F.col(c).cast("string") if c in docs.columns else F.lit(UNKNOWN), F.lit(UNKNOWN)).alias(f"_{c}") for c in PATH]
 
 
-def narrowed(rows: DataFrame, leaf: list[str]) -> DataFrame:
+def narrowed(rows: DataFrame, leaf: list[str], small: Callable[[DataFrame], DataFrame]) -> DataFrame:
     """The rows of each leaf's slot in which its budget ends, with ``_before`` raised by the tokens of the slots ahead of it.
 
     Leaves without a budget drop out. The window sees one row a slot.
@@ -91,7 +93,7 @@ def narrowed(rows: DataFrame, leaf: list[str]) -> DataFrame:
     ahead = F.sum("n").over(Window.partitionBy(*leaf).orderBy("_slot").rowsBetween(Window.unboundedPreceding, -1))
     open_ = slots.withColumn("_ahead", F.col("_start") + F.coalesce(ahead, F.lit(0))).filter("_ahead < _rest")
     cut = open_.groupBy(*leaf).agg(F.max("_slot").alias("_slot"), F.max("_ahead").alias("_before"))
-    return rows.drop("_before").join(F.broadcast(cut), [*leaf, "_slot"])
+    return rows.drop("_before").join(small(cut), [*leaf, "_slot"])
 
 
 def mix(
@@ -103,14 +105,16 @@ def mix(
     ``weights`` maps nodes, as (domain,), (domain, lang) or (domain, lang, source), to weights among siblings;
     nodes it lacks weigh as many tokens as they have. The budget is ``share`` of all tokens. A leaf takes whole documents from the
     start of each epoch's order while the sum before them is under its budget; so documents without tokens
-    at the start of an order come along and the budget is passed by less than one document. Null lang
-    or source form the leaf ``unknown``; repeated rows are taken each on its own; columns named copies and
-    n_tokens are replaced.
+    at the start of an order come along. Rows equal in id and text have one place in the order and are taken
+    together, so the budget is passed by less than one document or one such group. The order is that of a hash of
+    the id, or of the text where there is no id, so rows without one spread like others. Null lang or source form the leaf ``unknown``; columns
+    named copies and n_tokens are replaced. The driver holds the tree, some hundred bytes a leaf.
     """
     names = [c for c in docs.columns if c not in ("copies", "n_tokens")]
     leaf = [f"_{c}" for c in PATH]
     count = token_count(F.col("text")) if tokens is None else tokens
-    facts = [*leaf_columns(docs, domain), count.alias("n_tokens"), F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("_id"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("_text")]
+    text = F.xxhash64(F.coalesce("text", F.lit("")))
+    facts = [*leaf_columns(docs, domain), count.alias("n_tokens"), F.coalesce(F.col("doc_id").cast("string"), F.concat(F.lit("text "), text.cast("string"))).alias("_id"), text.alias("_text")]
     rows = docs.select(*names, *facts)
     stats = checkpointed(rows.select(*leaf, "n_tokens", "_id", "_text"))
     sizes = {tuple(r[:3]): int(r.n) for r in stats.groupBy(*leaf).agg(F.sum("n_tokens").alias("n")).collect()}
@@ -122,14 +126,17 @@ def mix(
     goal = docs.sparkSession.createDataFrame(plan, ", ".join(f"{c} string" for c in leaf) + ", _whole int, _rest double")
     # whole epochs need no order; in the last one, digits of the hash narrow the place where the budget ends, which alone is put in order
     key = lambda: F.sha2(F.concat_ws("|", F.lit(str(seed)), F.col("_whole").cast("string"), F.col("_id")), 256)
-    left = stats.join(F.broadcast(goal), leaf).withColumn("_key", key()).withColumn("_before", F.lit(0).cast("bigint"))
+    small = F.broadcast if len(sizes) <= LEAVES else lambda f: f
+    # rows equal in id and text are one from here on
+    equal = stats.groupBy(*leaf, "_id", "_text").agg(F.sum("n_tokens").alias("n_tokens"))
+    left = equal.join(small(goal), leaf).withColumn("_key", key()).withColumn("_before", F.lit(0).cast("bigint"))
     for level in range(LEVELS):
-        left = checkpointed(narrowed(left.withColumn("_slot", F.substring("_key", 1 + DIGITS * level, DIGITS)), leaf))
+        left = checkpointed(narrowed(left.withColumn("_slot", F.substring("_key", 1 + DIGITS * level, DIGITS)), leaf, small))
     inner = F.coalesce(F.sum("n_tokens").over(Window.partitionBy(*leaf).orderBy("_key", "_text", "n_tokens").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     edge = left.withColumn("_sum", F.col("_before") + inner).filter(F.col("_sum") < F.col("_rest"))
     # where the budget ends within a leaf: the last key that is taken, and how many rows of it
     ends = edge.groupBy(*leaf).agg(F.max(F.struct("_key", "_text")).alias("_end"))
-    goal = F.broadcast(checkpointed(goal.join(ends, leaf, "left")))
+    goal = small(checkpointed(goal.join(ends, leaf, "left")))
     out = rows.join(goal, leaf).withColumn("_key", key())
     partly = F.coalesce(F.struct("_key", "_text") <= F.col("_end"), F.lit(False))
     return out.withColumn("copies", F.col("_whole") + partly.cast("int")).filter("copies > 0").select(*names, "copies", "n_tokens")
