@@ -58,14 +58,8 @@ def digits_of(hit: Column) -> Column:
     return F.regexp_replace(hit, "[^0-9]", "")
 
 
-def find_pii(docs: DataFrame) -> DataFrame:
-    """doc_id, and ``found``: array of (kind, start, end, hit, score) by kind, then start; one row a row.
-
-    Base kinds (email, ip, card, phone) stay whatever their score. ``iban`` must pass mod 97 and
-    ``identity`` needs a context word to reach ADMIT. Null and empty texts give an empty array; repeated
-    rows stay as they are; other columns of ``docs`` are not looked at.
-    """
-    text = F.coalesce(F.col("text"), F.lit(""))
+def found_in(text: Column) -> Column:
+    """Array of (kind, start, end, hit, score) of a text that is not null, by kind, then start."""
     part = r"0*(?:25[0-5]|2[0-4][0-9]|1[0-9]{2}|[0-9]{1,2})"
     checks = {
         "email": (EMAIL, lambda s: F.lit(True)),
@@ -75,23 +69,31 @@ def find_pii(docs: DataFrame) -> DataFrame:
         "iban": (IBAN, lambda s: mod97(F.replace(s["hit"], F.lit(" "), F.lit("")))),
         "identity": (IDENTITY, lambda s: F.lit(True)),
     }
-    spans = docs.select(
-        F.col("doc_id"), text.alias("text"),
-        *[F.filter(find_spans(text, k, p), ok).alias(k) for k, (p, ok) in checks.items()],
-    )
 
     def scored(kind: str) -> Column:
+        pattern, ok = checks[kind]
+
         def score(s: Column) -> Column:
             low = F.greatest(s["start"] - REACH, F.lit(0))
-            before, after = F.substring(F.col("text"), low + 1, s["start"] - low), F.substring(F.col("text"), s["end"] + 1, F.lit(REACH))
+            before, after = F.substring(text, low + 1, s["start"] - low), F.substring(text, s["end"] + 1, F.lit(REACH))
             near = before.rlike(CONTEXT[kind]) | after.rlike(CONTEXT[kind])
             value = F.least(F.lit(1.0), F.lit(SCORES[kind]) + F.when(near, CONTEXT_GAIN).otherwise(0.0))
             return F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end"), s["hit"].alias("hit"), value.alias("score"))
 
-        out = F.transform(F.col(kind), score)
+        out = F.transform(F.filter(find_spans(text, kind, pattern), ok), score)
         return out if kind in KINDS[:4] else F.filter(out, lambda s: s["score"] >= ADMIT)
 
-    return spans.select("doc_id", F.concat(*[scored(k) for k in KINDS]).alias("found"))
+    return F.concat(*[scored(k) for k in KINDS])
+
+
+def find_pii(docs: DataFrame) -> DataFrame:
+    """doc_id, and ``found``: array of (kind, start, end, hit, score) by kind, then start; one row a row.
+
+    Base kinds (email, ip, card, phone) stay whatever their score. ``iban`` must pass mod 97 and
+    ``identity`` needs a context word to reach ADMIT. Null and empty texts give an empty array; repeated
+    rows stay as they are; other columns of ``docs`` are not looked at.
+    """
+    return docs.select("doc_id", found_in(F.coalesce(F.col("text"), F.lit(""))).alias("found"))
 
 
 def pii_report(docs: DataFrame) -> DataFrame:
@@ -109,20 +111,20 @@ def pii_report(docs: DataFrame) -> DataFrame:
 
 
 def redact(docs: DataFrame) -> DataFrame:
-    """The documents with each found span replaced by its kind in angle brackets; later of two overlapping spans goes."""
-    found = find_pii(docs.select(F.monotonically_increasing_id().alias("doc_id"), "text"))
-    rows = docs.withColumn("_row", F.monotonically_increasing_id())
-    order = by_start(F.col("found"), KINDS)
+    """The documents with each found span replaced by its kind in angle brackets; later of two overlapping spans goes.
+
+    A row's spans are found and replaced in one expression over its own text. Null texts stay null; all other columns stay.
+    """
+    text = F.coalesce(F.col("text"), F.lit(""))
     start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
 
     def step(acc: Column, s: Column) -> Column:
-        gap = F.substring(F.col("text"), acc["at"] + 1, s["start"] - acc["at"])
+        gap = F.substring(text, acc["at"] + 1, s["start"] - acc["at"])
         take = s["start"] >= acc["at"]
         return F.struct(
             F.when(take, s["end"]).otherwise(acc["at"]).alias("at"),
             F.when(take, F.concat(acc["out"], gap, F.lit("<"), s["kind"], F.lit(">"))).otherwise(acc["out"]).alias("out"),
         )
 
-    whole = F.aggregate(order, start, step, lambda a: F.concat(a["out"], F.substring(F.col("text"), a["at"] + 1, F.length("text"))))
-    joined_rows = rows.join(found.select(F.col("doc_id").alias("_row"), "found"), "_row")
-    return joined_rows.withColumn("text", whole).drop("_row", "found")
+    whole = F.aggregate(by_start(found_in(text), KINDS), start, step, lambda a: F.concat(a["out"], F.substring(text, a["at"] + 1, F.length(text))))
+    return docs.withColumn("text", F.when(F.col("text").isNotNull(), whole))
