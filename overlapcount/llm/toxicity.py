@@ -211,8 +211,8 @@ class SparseLinear:
 def fit(docs: DataFrame, labels: DataFrame, train: Column, label: str = "toxic", per_class: int = PER_CLASS) -> tuple[SparseLinear, LabelModel]:
     """Both models from about ``per_class`` labelled rows of each class among those that ``train`` (over labels) admits.
 
-    Labels single out the mined words and nothing else; the classifier learns from the posterior. The
-    sample's classes are weighed back to their true share by the intercept.
+    Labels single out the mined words, and their counts by class move the intercept: the sample's classes are
+    weighed back to their true share. The label model sees votes only, and the classifier learns from its posterior.
     """
     sample, counts = labelled_sample(labels, label, train, per_class)
     rows = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id")

@@ -360,3 +360,22 @@ def test_mix_against_plain_python(spark, share, epochs):
 def test_mix_of_odd_rows(odd):
     got = mixing.mix(odd, share=1.0).collect()
     assert 0 < len(got) <= len(ODD) and mixing.mix(odd.limit(0)).count() == 0
+
+
+def test_mix_spreads_rows_without_an_id(spark):
+    rows = [(None, f"w{i} " * 3, "en", "a", 1) for i in range(200)] + [(None, "same words here", "en", "a", 1)] * 40
+    got = mixing.mix(spark.createDataFrame(rows, DOCS), share=0.5).collect()
+    taken = sum(r.n_tokens for r in got)
+    # half of 720 tokens, and at most the one group of equal rows beyond
+    assert 360 <= taken <= 360 + 120 and sum(r.text == "same words here" for r in got) in (0, 40)
+
+
+def test_lines_of_many_shards_are_probed_where_they_lie(spark, monkeypatch):
+    monkeypatch.setattr(line_dedup, "SHARD_KEYS", 5)
+    monkeypatch.setattr(line_dedup, "PROBES", 30)
+    rng = random.Random(4)
+    lines = [f"line {i} " + "x" * 40 for i in range(60)]
+    rows = [(i, "\n".join([lines[0], *rng.sample(lines, 5), f"own {i}"])) for i in range(120)] + [(None, lines[0])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    plans = [sorted(tuple(r) for r in line_dedup.drop_lines(docs, max_bytes=b, texts=False).select("doc_id", "n_dropped", "kept_sha256").fillna(-1).collect()) for b in (line_dedup.MAX_BYTES, 0)]
+    assert plans[0] == plans[1] and sum(r[1] for r in plans[0]) > 500

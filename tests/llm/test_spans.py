@@ -77,3 +77,10 @@ def test_redaction(spark):
     docs = spark.createDataFrame([(1, "mail a@b.c now, call +1 555 123 4567", "k")], "doc_id long, text string, found string")
     row = pii.redact(docs.withColumn("found", F.lit(1)).drop("found")).first()
     assert row.text == "mail <email> now, call <phone>"
+
+
+def test_redaction_keeps_each_text_with_its_own_spans(spark):
+    rows = [(i % 7, None if i % 11 == 0 else f"{'x' * i} a{i}@b.c end{i}", i) for i in range(60)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, found int").repartition(6)
+    for r in pii.redact(docs).collect():
+        assert r.text == (None if r.found % 11 == 0 else f"{'x' * r.found} <email> end{r.found}")
