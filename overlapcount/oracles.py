@@ -61,14 +61,19 @@ def oracle_sql() -> dict[str, str]:
     out: dict[str, str] = {}
     for percent in (25, 50, 75, 100):
         for v, key in (("trips", "event_id"), ("readings", "event_id"), ("versions", "o_orderkey")):
-            out[f"ratio_{v}_{percent}"] = theta(v, sample(percent / 100, key))
-        out[f"ratio_loans_{percent}"] = ranked("loans", sample(percent / 100, "mixed"))
+            out[f"ratio_{v}_{percent}"] = out[f"ratio_{v}_{percent}_openset"] = theta(v, sample(percent / 100, key))
+            if v != "versions":
+                out[f"ratio_{v}_{percent}_naive"] = out[f"ratio_{v}_{percent}"]
+        out[f"ratio_loans_{percent}"] = out[f"ratio_loans_{percent}_openset"] = ranked("loans", sample(percent / 100, "mixed"))
+    for v in ("trips", "readings", "loans", "versions"):
+        out[f"guard_{v}"] = f"SELECT '{v}' AS view, pairs, pairs * 16 AS bytes, pairs > 10000000 AS refused FROM (SELECT CAST(sum(n_overlaps) AS BIGINT) AS pairs FROM ({ranked(v)}))"
+        out[f"presorted_{v}"] = ranked(v) if v == "loans" else theta(v)
     for name in ("flow_single", "flow_lookup", "flow_sweep", "flow_broadcast", "flow_search", "flow_lazy", "auto", "openset", "openset_lazy", "openset_lazy_capped", "openset_relational", "openset_relational_lazy", "pairs_tiled", "pairs_sweep", "pairs_gapless", "pairs_lazy", "pairs_forward"):
         out[f"method_{name}"] = theta("trips")
     for name in ("pairs_theta", "pairs_sortagg", "pairs_spill"):
         out[f"method_{name}"] = theta("readings")
     same_user = theta("trips", extra="AND r.user_id IS NOT DISTINCT FROM s.user_id")
-    out |= {"method_flow_udtf": same_user, "same_user_overlaps": same_user, "same_user_openset": same_user}
+    out |= {"stream_keyed": same_user, "method_flow_udtf": same_user, "same_user_overlaps": same_user, "same_user_openset": same_user}
     both = f"SELECT r.event_id AS event_id_r, s.event_id AS event_id_s FROM ({VIEWS['readings']}) r JOIN ({VIEWS['readings']}) s ON {CLOSED}"
     out |= {f"pairs_{m}_readings": both for m in ("theta", "tiled", "sweep", "forward", "lazy_gapless")}
     kinds = theta("trips", "WHERE event_type = 'purchase'", "WHERE event_type = 'error'")
@@ -77,7 +82,7 @@ def oracle_sql() -> dict[str, str]:
     pairs = f"SELECT '{{}}' AS side, CAST(sum(n_overlaps) AS BIGINT) AS pairs FROM ({kinds})"
     out["symmetric_counts"] = f"{pairs.format('purchase')} UNION ALL {pairs.format('error')}"
     out["asof_open_count"] = theta("trips", ids="event_id", r_from="SELECT event_id, ts AS s, ts AS e FROM events WHERE event_type = 'error'")
-    for name in ("presorted_trips", "sql_flow_trips", "planner_choice", "stream_trips"):
+    for name in ("index_trips", "sql_flow_trips", "planner_choice", "stream_trips"):
         out[name] = theta("trips")
     # bounds
     out["spans_closed"] = theta("spans")
@@ -186,5 +191,12 @@ FROM v r ASOF LEFT JOIN st a ON r.s >= a.k ASOF LEFT JOIN st z ON r.e >= z.k ASO
     out["running_characters"] = "SELECT doc_id, CAST(sum(coalesce(n_chars, 0)) OVER (ORDER BY doc_id) AS BIGINT) AS chars FROM documents"
     out["worked_example"] = "SELECT * FROM (VALUES (CAST(1 AS BIGINT), CAST(2 AS BIGINT)), (2, 1), (3, 3)) t(id, n_overlaps)"
     out["stream_tumbling_starts"] = "SELECT epoch_us(date_trunc('hour', ts)) AS window_start, event_type, count(*) AS n FROM events GROUP BY ALL"
+    out["stream_sliding_starts"] = "SELECT epoch_us(date_trunc('hour', ts) - to_hours(back)) AS window_start, count(*) AS n FROM events, (VALUES (0), (1)) b(back) GROUP BY ALL"
+    out["stream_dedup"] = "SELECT event_type, count(*) AS n, count(*) AS ids FROM events GROUP BY event_type"
+    out["stream_top_windows"] = over(near, "*", "ORDER BY n_overlaps DESC, event_id LIMIT 10")
+    bursts = """SELECT user_id, epoch_us(min(ts)) AS s, epoch_us(max(ts)) + 21600000000 AS e, count(*) AS n FROM (
+  SELECT *, sum(CAST(fresh AS INTEGER)) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS burst FROM (
+    SELECT *, ts > coalesce(lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 6 HOUR, TIMESTAMP '1900-01-01') AS fresh FROM events)) GROUP BY user_id, burst"""
+    out["stream_sessions"] = f"SELECT r.user_id, r.s AS s_us, r.e AS e_us, r.n, count(*) AS n_overlaps FROM ({bursts}) r JOIN ({bursts}) t ON t.s < r.e AND r.s < t.e GROUP BY ALL"
     out["busiest_trips"] = over(trips, "*", "ORDER BY n_overlaps DESC, event_id LIMIT 10")
     return out

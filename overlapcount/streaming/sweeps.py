@@ -19,10 +19,11 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.intervals import EPOCH
 from ..plans.prefix import running
-from ..sources.folders import fresh_folder
+from ..sources.folders import fresh_folder, remove
 from ..sources.packages import ship
 
 POINTS = "k bigint, side string, is_start boolean, id bigint"
+INTERVALS = "side string, id bigint, k0 bigint, k1 bigint"
 
 
 def event_stream(spark: SparkSession, folder: str, glob: str = "events.parquet", files_per_batch: int = 1) -> DataFrame:
@@ -35,7 +36,7 @@ def event_stream(spark: SparkSession, folder: str, glob: str = "events.parquet",
 class GlobalSweep:
     """The state of one un-keyed stream in a folder: waiting points, open probes, and the two carried numbers."""
 
-    def __init__(self, spark: SparkSession, folder: str, delay: int, buckets: int = 8):
+    def __init__(self, spark: SparkSession, folder: str, delay: int, buckets: int | None = None):
         self.spark, self.folder, self.delay, self.buckets = spark, folder, delay, buckets
 
     def path(self, batch: int, name: str) -> str:
@@ -52,6 +53,7 @@ class GlobalSweep:
         """One micro-batch of (side, id, k0, k1), keys packed; ids of probes are distinct. Late intervals, with
         a start before the last watermark, go to ``late`` as a whole."""
         waiting, probes, (mark, opened, closed) = self.load(batch - 1)
+        intervals = intervals.persist()
         # the carried numbers and the mark below are constants of this batch's plan
         late = intervals.filter(F.col("k0") < mark)
         late.write.mode("overwrite").parquet(f"{self.folder}/late/batch={batch}")
@@ -63,7 +65,8 @@ class GlobalSweep:
         all_ = waiting.unionByName(new)
         all_.filter(F.col("k") >= ahead).write.mode("overwrite").parquet(self.path(batch, "waiting"))
         ready = all_.filter(F.col("k") < ahead)
-        cuts = ready.approxQuantile("k", [i / self.buckets for i in range(1, self.buckets)], 0.01) if self.buckets > 1 else []
+        buckets = self.buckets or int(self.spark.conf.get("spark.sql.shuffle.partitions"))
+        cuts = ready.approxQuantile("k", [i / buckets for i in range(1, buckets)], 0.1 / buckets) if buckets > 1 else []
         is_s = F.col("side") == "S"
         marked = ready.withColumns({"ds": (is_s & F.col("is_start")).cast("bigint"), "de": (is_s & ~F.col("is_start")).cast("bigint")})
         line = running(marked, "k", ["ds", "de"], sorted({int(c) for c in cuts}))
@@ -74,6 +77,9 @@ class GlobalSweep:
         more = ready.filter(is_s).agg(F.coalesce(F.sum(F.col("is_start").cast("bigint")), F.lit(0)), F.coalesce(F.sum((~F.col("is_start")).cast("bigint")), F.lit(0))).first()
         carry = self.spark.createDataFrame([(ahead, opened + more[0], closed + more[1])], "watermark bigint, opened bigint, closed bigint")
         carry.coalesce(1).write.mode("overwrite").parquet(self.path(batch, "carry"))
+        intervals.unpersist()
+        if batch > 1:  # the batch before may be needed again, older ones are not
+            remove(self.spark, f"{self.folder}/state/{batch - 2}")
 
     def result(self) -> DataFrame:
         return self.spark.read.schema("id bigint, n_overlaps bigint, batch int").parquet(f"{self.folder}/out").select("id", "n_overlaps")
@@ -82,7 +88,7 @@ class GlobalSweep:
         return self.spark.read.schema("side string, id bigint, k0 bigint, k1 bigint, batch int").parquet(f"{self.folder}/late").drop("batch")
 
 
-def count_overlaps_stream(intervals: DataFrame, delay: int, folder: str | None = None, buckets: int = 8) -> DataFrame:
+def count_overlaps_stream(intervals: DataFrame, delay: int, folder: str | None = None, buckets: int | None = None) -> DataFrame:
     """Counts of all probes of a finite stream of (side, id, k0, k1), run until what is there now is read.
 
     ``delay`` is how late a start may come, in ordinals. Checkpoint and state live in ``folder`` (in the shared folder if not given).
@@ -104,29 +110,32 @@ def count_overlaps_stream(intervals: DataFrame, delay: int, folder: str | None =
     return state.result()
 
 
-def keyed_sweep(points: DataFrame, key: str) -> DataFrame:
-    """(key, id, n_overlaps) of streamed points (key, t, k, code, side, id), one state a key.
+def keyed_sweep(intervals: DataFrame, key: str) -> DataFrame:
+    """(key, id, n_overlaps) of streamed intervals (key, t, k0, k1, side, id), one state a key.
 
-    ``t`` carries a watermark. A key's points wait until the watermark passes them, then go through the two
-    running numbers in order; a point that comes after that is dropped.
+    ``t``, the start, carries the watermark; k0 and k1 are packed keys of microseconds. An interval that starts before the
+    watermark is late and stays out as a whole, its end too, so the two running numbers of a key never disagree. Points wait until the
+    watermark passes them, then go through the numbers in order.
     """
-    ship(points.sparkSession)
-    kind = dict(points.dtypes)[key]
-    state = "t array<bigint>, k array<bigint>, start array<boolean>, side array<string>, id array<bigint>, open bigint, opened bigint, held array<bigint>, stored array<bigint>, mark bigint"
+    ship(intervals.sparkSession)
+    kind = dict(intervals.dtypes)[key]
+    state = "k array<bigint>, start array<boolean>, side array<string>, id array<bigint>, open bigint, opened bigint, held array<bigint>, stored array<bigint>, mark bigint"
+    micros = 4000  # packed keys a millisecond
 
     def step(own: tuple, frames: Iterator[pd.DataFrame], held: GroupState) -> Iterator[pd.DataFrame]:
-        old = held.get if held.exists else ([], [], [], [], [], 0, 0, [], [], -(2**62))
-        rows = list(zip(*old[:5], strict=True))
-        open_, opened, stored, mark = old[5], old[6], dict(zip(old[7], old[8], strict=True)), old[9]
+        old = held.get if held.exists else ([], [], [], [], 0, 0, [], [], -(2**62))
+        rows = list(zip(*old[:4], strict=True))
+        open_, opened, stored, mark = old[4], old[5], dict(zip(old[6], old[7], strict=True)), old[8]
         for f in frames:
-            ms = (f["t"].astype("int64") // (10**6 if str(f["t"].dtype).startswith("datetime64[ns") else 10**3)).tolist()
-            rows += [r for r in zip(ms, f["k"].tolist(), f["is_start"].tolist(), f["side"].tolist(), f["id"].tolist(), strict=True) if r[0] >= mark]
+            for k0, k1, side, id_ in zip(f["k0"].tolist(), f["k1"].tolist(), f["side"].tolist(), f["id"].tolist(), strict=True):
+                if k0 // micros >= mark:
+                    rows += [(k0, True, side, id_), (k1, False, side, id_)]
         mark = max(mark, held.getCurrentWatermarkMs())
-        rows.sort(key=lambda r: r[1])
+        rows.sort(key=lambda r: r[0])
         out, rest = [], []
         for r in rows:
-            ms, _, start, side, id_ = r
-            if ms >= mark:
+            k, start, side, id_ = r
+            if k // micros >= mark:
                 rest.append(r)
             elif side == "S":
                 open_, opened = open_ + (1 if start else -1), opened + int(start)
@@ -134,12 +143,53 @@ def keyed_sweep(points: DataFrame, key: str) -> DataFrame:
                 stored[id_] = open_ - opened
             elif id_ in stored:
                 out.append((own[0], id_, stored.pop(id_) + opened))
-        held.update((*([r[i] for r in rest] for i in range(5)), open_, opened, list(stored), list(stored.values()), mark))
+        held.update((*([r[i] for r in rest] for i in range(4)), open_, opened, list(stored), list(stored.values()), mark))
         if rest:
-            held.setTimeoutTimestamp(max(min(r[0] for r in rest), mark) + 1)
+            held.setTimeoutTimestamp(max(rest[0][0] // micros, mark) + 1)
         yield pd.DataFrame(out, columns=[key, "id", "n_overlaps"])
 
-    return points.groupBy(key).applyInPandasWithState(step, f"{key} {kind}, id bigint, n_overlaps bigint", state, "append", GroupStateTimeout.EventTimeTimeout)
+    return intervals.groupBy(key).applyInPandasWithState(step, f"{key} {kind}, id bigint, n_overlaps bigint", state, "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def sessions(events: DataFrame, key: str, gap: str = "1 hour", delay: str = "1 hour") -> DataFrame:
+    """(key, s, e, n): bursts of a key's events that are never ``gap`` apart, from the first event to ``gap`` after the last, in microseconds."""
+    found = events.withWatermark("t", delay).groupBy(F.session_window("t", gap).alias("w"), key).agg(F.count("*").alias("n"))
+    return found.select(key, F.unix_micros("w.start").alias("s"), F.unix_micros("w.end").alias("e"), "n")
+
+
+def sliding_starts(events: DataFrame, width: str = "2 hours", slide: str = "1 hour", delay: str = "1 hour") -> DataFrame:
+    """(window_start, n): events in each of the overlapping windows."""
+    windows = events.withWatermark("t", delay).groupBy(F.window("t", width, slide).alias("w")).agg(F.count("*").alias("n"))
+    return windows.select(F.unix_micros("w.start").alias("window_start"), "n")
+
+
+def deduplicated(events: DataFrame, keys: list[str], delay: str = "1 hour") -> DataFrame:
+    """The first event of each key; the state forgets a key once the watermark has passed it by ``delay``."""
+    return events.withWatermark("t", delay).dropDuplicatesWithinWatermark(keys)
+
+
+def running_top_k(counts: DataFrame, k: int, n: str, tie: list[str], folder: str | None = None) -> DataFrame:
+    """The k largest counts of a finite stream. A batch's own k largest meet the k held so far; nothing else is kept.
+
+    What is held is written under the batch's id, so a batch that runs again gives the same rows.
+    """
+    spark = counts.sparkSession
+    folder, last = folder or fresh_folder(spark, "top"), [-1]
+    held = lambda batch: spark.read.schema(counts.schema).parquet(f"{folder}/top/{batch}")
+
+    def put(frame: DataFrame, batch: int) -> None:
+        best = frame.orderBy(F.desc(n), *tie).limit(k)
+        best = best if batch == 0 else best.unionByName(held(batch - 1)).orderBy(F.desc(n), *tie).limit(k)
+        best.write.mode("overwrite").parquet(f"{folder}/top/{batch}")
+        if batch > 1:
+            remove(spark, f"{folder}/top/{batch - 2}")
+        last[0] = batch
+
+    run = counts.writeStream.foreachBatch(put).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start()
+    run.awaitTermination()
+    if last[0] < 0:  # a restart without new files
+        last[0] = max((p["batchId"] for p in run.recentProgress), default=0)
+    return held(last[0]).orderBy(F.desc(n), *tie).limit(k)
 
 
 def naive_matches(probes: DataFrame, counted: DataFrame, minutes: int, delay: str = "1 hour") -> DataFrame:
@@ -160,7 +210,7 @@ def tumbling_starts(events: DataFrame, width: str = "1 hour", delay: str = "1 ho
 
 
 def drained(stream: DataFrame, keys: list[str] | None = None, mode: str = "append", name: str = "sink") -> DataFrame:
-    """What a finite stream gives, through Parquet; in update mode the last row of each key."""
+    """What a finite stream gives, through Parquet; in update mode the last row of each key, in complete mode the last batch."""
     spark = stream.sparkSession
     folder = fresh_folder(spark, name)
 
@@ -169,6 +219,8 @@ def drained(stream: DataFrame, keys: list[str] | None = None, mode: str = "appen
 
     stream.writeStream.outputMode(mode).foreachBatch(put).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start().awaitTermination()
     rows = spark.read.schema(T.StructType([*stream.schema, T.StructField("batch", T.IntegerType())])).parquet(f"{folder}/out")
+    if mode == "complete":
+        return rows.join(F.broadcast(rows.agg(F.max("batch").alias("batch"))), "batch").drop("batch")
     if keys is None:
         return rows.drop("batch")
     rest = [c for c in stream.columns if c not in keys]

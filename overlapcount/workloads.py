@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -11,7 +12,8 @@ from . import metrics
 from .api import count_overlaps, join_overlaps, pair_total, prepare
 from .functions.intervals import EPOCH, IntervalSpec, clip, contains, meets
 from .functions.udfs import peak_open
-from .operators import flow, rank, temporal
+from .operators import flow, presorted, rank, temporal
+from .operators.pairs import PAIR_BYTES
 from .plans.prefix import running
 from .sources.folders import fresh_folder
 from .sources.tables import VIEWS, interval_view, load, sampled, write_index
@@ -21,6 +23,8 @@ from .streaming import sweeps
 Query = Callable[[SparkSession, str], DataFrame]
 N = "n_overlaps"
 PAIR_GUARD = 100_000_000
+#: Pairs beyond which the pair-making methods are refused in the guard workload.
+REFUSED = 10_000_000
 REGISTRY: dict[str, Query] = {}
 
 
@@ -47,6 +51,24 @@ RATIOS = {25: 0.25, 50: 0.5, 75: 0.75, 100: 1.0}
 for _name in ("trips", "readings", "loans", "versions"):
     for _percent, _ratio in RATIOS.items():
         REGISTRY[f"ratio_{_name}_{_percent}"] = lambda spark, d, n=_name, r=_ratio: counted(spark, d, n, r)
+        #: The same by the methods whose cost grows with the pairs, each probe on its own.
+        REGISTRY[f"ratio_{_name}_{_percent}_openset"] = lambda spark, d, n=_name, r=_ratio: counted(spark, d, n, r, strategy="openset", lazy=True, distinct=False)
+        if _name in ("trips", "readings"):
+            REGISTRY[f"ratio_{_name}_{_percent}_naive"] = lambda spark, d, n=_name, r=_ratio: counted(spark, d, n, r, strategy="pairs", join="forward", distinct=False, max_pairs=PAIR_GUARD)
+
+
+def _refusal(view: str) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        """Whether the guard refuses to make the pairs of a collection with itself, and how many they would be."""
+        rows = interval_view(spark, d, view).select("s", "e")
+        pairs_ = F.col("pairs").cast("bigint")
+        return pair_total(rows, rows, spec(view)).select(F.lit(view).alias("view"), pairs_.alias("pairs"), (pairs_ * PAIR_BYTES).alias("bytes"), (pairs_ > REFUSED).alias("refused"))
+
+    return run
+
+
+for _name in ("trips", "readings", "loans", "versions"):
+    REGISTRY[f"guard_{_name}"] = _refusal(_name)
 #: Every method and variant on the same collection.
 METHODS: dict[str, tuple[str, dict]] = {
     **{f"flow_{p}": ("trips", {"strategy": "flow", "physical": p}) for p in ("single", "lookup", "sweep", "broadcast", "search")},
@@ -151,9 +173,26 @@ def asof_open_count(spark: SparkSession, d: str) -> DataFrame:
     return flow.asof(probes, index, splits).select("event_id", N)
 
 
+def _presorted(view: str) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        """Both sides stored in order first; the count itself shuffles and sorts neither."""
+        rows, ids = interval_view(spark, d, view), VIEWS[view][1]
+        rows = rows.select(*ids, "s", "e")
+        name = f"overlapcount_{view}_{uuid.uuid4().hex}"
+        whole = presorted.write_ordered(rows, spec(view), f"{name}_s")
+        probes = presorted.write_ordered(rows, spec(view), f"{name}_r", whole.splits, probes=True)
+        return presorted.count(rows, spec(view), probes, whole).select(*ids, N)
+
+    return run
+
+
+for _name in ("trips", "readings", "loans", "versions"):
+    REGISTRY[f"presorted_{_name}"] = _presorted(_name)
+
+
 @query
-def presorted_trips(spark: SparkSession, d: str) -> DataFrame:
-    """Counting against a stored, ordered index of the counted side."""
+def index_trips(spark: SparkSession, d: str) -> DataFrame:
+    """Counting against a stored timeline of the counted side."""
     trips = interval_view(spark, d, "trips").select("event_id", "s", "e")
     path = fresh_folder(spark, "index")
     splits = write_index(trips, spec("trips"), path)
@@ -597,6 +636,50 @@ def stream_tumbling_starts(spark: SparkSession, d: str) -> DataFrame:
     return sweeps.drained(sweeps.tumbling_starts(sweeps.event_stream(spark, d)), ["window_start", "event_type"], "update", "windows")
 
 
+@query
+def stream_keyed(spark: SparkSession, d: str) -> DataFrame:
+    """Trips of the same user, one state a user; a last far interval lets the watermark pass all others."""
+    kind = "event_id bigint, user_id bigint, t timestamp, value double"
+    folder = fresh_folder(spark, "sentinel")
+    spark.range(1).select(F.lit(-1).cast("bigint").alias("event_id"), F.lit(-1).cast("bigint").alias("user_id"), F.timestamp_seconds(F.lit(4_000_000_000)).alias("t"), F.lit(0.0).alias("value")).write.parquet(folder)
+    events = sweeps.event_stream(spark, d).select("event_id", "user_id", "t", "value").unionByName(spark.readStream.schema(kind).parquet(folder))
+    start = F.floor(F.unix_micros("t") / 60_000_000) * 60_000_000
+    end = start + (21 + F.floor(2.5 * F.col("value"))) * 60_000_000
+    keys = [(start * 4 + 1).cast("bigint").alias("k0"), (end * 4 + 2).cast("bigint").alias("k1")]
+    timed = events.select("user_id", F.col("event_id").alias("id"), F.timestamp_micros(start.cast("bigint")).alias("t"), *keys, F.explode(F.array(F.lit("R"), F.lit("S"))).alias("side"))
+    found = sweeps.drained(sweeps.keyed_sweep(timed.withWatermark("t", "1 hour"), "user_id"), name="keyed")
+    return found.filter("user_id >= 0").select(F.col("id").alias("event_id"), N)
+
+
+@query
+def stream_sessions(spark: SparkSession, d: str) -> DataFrame:
+    """Bursts of each user's events, from a stream, and how many bursts of all users each overlaps."""
+    found = sweeps.drained(sweeps.sessions(sweeps.event_stream(spark, d), "user_id", "6 hours"), mode="complete", name="sessions")
+    return count_overlaps(found, found.select("s", "e"), IntervalSpec("s", "e", None, "[)"), strategy="flow").select("user_id", F.col("s").alias("s_us"), F.col("e").alias("e_us"), "n", N)
+
+
+@query
+def stream_sliding_starts(spark: SparkSession, d: str) -> DataFrame:
+    return sweeps.drained(sweeps.sliding_starts(sweeps.event_stream(spark, d)), ["window_start"], "update", "sliding")
+
+
+@query
+def stream_dedup(spark: SparkSession, d: str) -> DataFrame:
+    """Events that arrive twice, once each."""
+    twice = sweeps.event_stream(spark, d).withColumn("copy", F.explode(F.array(F.lit(1), F.lit(2))))
+    once = sweeps.drained(sweeps.deduplicated(twice, ["event_id"]).select("event_id", "event_type"), name="dedup")
+    return once.groupBy("event_type").agg(F.count("*").alias("n"), F.count_distinct("event_id").alias("ids"))
+
+
+@query
+def stream_top_windows(spark: SparkSession, d: str) -> DataFrame:
+    """The ten purchases with most views within half an hour, kept while counts stream in."""
+    folder = fresh_folder(spark, "counts")
+    window_matches(spark, d).write.parquet(folder)
+    counts = spark.readStream.schema(f"event_id bigint, {N} bigint").option("maxFilesPerTrigger", 2).parquet(folder)
+    return sweeps.running_top_k(counts, 10, N, ["event_id"])
+
+
 def busiest_trips(spark: SparkSession, d: str) -> DataFrame:
     """The flagship: ten trips that overlap most others."""
     return rank.top_k(counted(spark, d, "trips"), 10, N, ["event_id"])

@@ -2,6 +2,7 @@ import importlib
 import random
 import shutil
 import sys
+import time
 
 import numpy as np
 import pytest
@@ -9,11 +10,12 @@ from pyspark.sql import functions as F
 
 from overlapcount import IntervalSpec, metrics, workloads
 from overlapcount.api import prepare
-from overlapcount.operators import flow, kernels, rank, temporal
+from overlapcount.operators import flow, kernels, presorted, rank, temporal
 from overlapcount.plans import bucket_of, choose, running
 from overlapcount.plans.planner import Stats
 from overlapcount.sources import interval_view, write_index
-from overlapcount.streaming import GlobalSweep, keyed_sweep
+from overlapcount.plans.endpoints import Splits
+from overlapcount.streaming import GlobalSweep, keyed_sweep, running_top_k
 from overlapcount.streaming.sweeps import drained
 
 from . import brute
@@ -180,27 +182,80 @@ def test_global_stream_with_late_rows_and_a_repeated_batch(spark, tmp_path):
     assert [x.id for x in state.late().collect()] == [999]
 
 
+KEYED = "key long, sec long, k0 long, k1 long, side string, id long"
+
+
+def keyed_rows(key, side, ivs):
+    # one second a step; keys are of microseconds
+    return [(key, 1_000_000 + a, 4_000_000 * (1_000_000 + a) + 1, 4_000_000 * (1_000_000 + b) + 2, side, i) for i, (a, b) in enumerate(ivs)]
+
+
+def keyed_result(spark, folder, files):
+    for i, rows in enumerate(files):
+        spark.createDataFrame(rows, KEYED).coalesce(1).write.mode("append").parquet(folder)
+        time.sleep(1.1)  # files are read in the order of their times
+    stream = spark.readStream.schema(KEYED).option("maxFilesPerTrigger", 1).parquet(folder)
+    timed = stream.withColumn("t", F.timestamp_seconds("sec")).withWatermark("t", "1 minute")
+    return {(x.key, x.id): x.n_overlaps for x in drained(keyed_sweep(timed, "key"), name="keyed").collect()}
+
+
+END = [(3, 9_000_000, 4 * 9_000_000_000_000 + 1, 4 * 9_000_000_000_001 + 2, "S", 0)]
+
+
 def test_keyed_stream(spark, tmp_path):
     rng = random.Random(51)
     rows, want = [], {}
     for key in (1, 2):
         r, s = draw(rng, 15, top=30), draw(rng, 20, top=30)
-        for side, ivs in (("R", r), ("S", s)):
-            for i, (a, b) in enumerate(ivs):
-                turn = (1, 0) if side == "R" else (0, 1)
-                # order at equal points: counted start, probe start, probe end, counted end
-                rows += [(key, 1_000_000 + a, 8 * a + turn[0], True, side, i), (key, 1_000_000 + b, 8 * b + 2 + turn[1], False, side, i)]
+        rows += keyed_rows(key, "R", r) + keyed_rows(key, "S", s)
         want |= {(key, i): n for i, n in enumerate(brute.counts(r, s))}
-    rows += [(3, 9_000_000, 0, True, "S", 0)]
-    schema = "key long, sec long, k long, is_start boolean, side string, id long"
     rng.shuffle(rows)
-    source = str(tmp_path / "in")
-    spark.createDataFrame(rows, schema).coalesce(1).write.parquet(source)
-    spark.createDataFrame([(3, 9_900_000, 0, True, "S", 1)], schema).coalesce(1).write.mode("append").parquet(source)
-    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(source)
-    timed = stream.withColumn("t", F.timestamp_seconds("sec")).withWatermark("t", "1 hour")
-    got_ = {(x.key, x.id): x.n_overlaps for x in drained(keyed_sweep(timed, "key"), name="keyed").collect()}
-    assert {k: v for k, v in got_.items() if k[0] != 3} == want
+    assert keyed_result(spark, str(tmp_path / "in"), [rows, END]) == want
+
+
+def test_keyed_stream_drops_a_late_interval_whole(spark, tmp_path):
+    first = keyed_rows(1, "S", [(0, 500), (2000, 2001)])
+    # by then the key has gone on to the watermark at 1940 s: the late one stays out, although it ends far behind that
+    late = keyed_rows(1, "S", [(10, 3000)])
+    after = keyed_rows(1, "R", [(2100, 2200), (2900, 3100)]) + keyed_rows(1, "S", [(2150, 2160), (3050, 3060)])
+    got_ = keyed_result(spark, str(tmp_path / "in"), [first, keyed_rows(1, "S", [(2010, 2011)]), late, after, END])
+    assert got_ == {(1, 0): 1, (1, 1): 1}
+
+
+def test_running_top_k(spark, tmp_path):
+    rng = random.Random(6)
+    rows = [(i, rng.randint(0, 9)) for i in range(90)]
+    for i in range(3):
+        spark.createDataFrame(rows[30 * i : 30 * i + 30], "id long, n long").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema("id long, n long").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    best = running_top_k(stream, 7, "n", ["id"], str(tmp_path / "top")).collect()
+    assert [(r.id, r.n) for r in best] == sorted(rows, key=lambda x: (-x[1], x[0]))[:7]
+
+
+def test_ordered_tables_are_neither_shuffled_nor_sorted(spark, monkeypatch):
+    monkeypatch.setattr(presorted, "PIECE", 16)
+    rng = random.Random(77)
+    r, s = draw(rng, 150, top=300, longest=90), draw(rng, 400, top=300, longest=60) + [(5, 5)] * 40
+    rf, sf_ = frame(spark, r), frame(spark, s)
+    whole = presorted.write_ordered(sf_, SPEC, "ordered_s")
+    probes = presorted.write_ordered(rf, SPEC, "ordered_r", whole.splits, probes=True)
+    assert got(presorted.count(rf, SPEC, probes, whole)) == brute.counts(r, s)
+    plan = presorted.parts(spark, probes, whole)._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan and "Sort " not in plan and "Bucketed: true" in plan
+    # the count shuffles its own small rows only
+    assert presorted.count(rf, SPEC, probes, whole)._jdf.queryExecution().executedPlan().toString().count("Bucketed: true") == 2
+    with pytest.raises(ValueError, match="bounds"):
+        other = presorted.write_ordered(rf, SPEC, "ordered_x", Splits([1, 2]), probes=True)
+        presorted.parts(spark, other, whole)
+
+
+def test_top_k_heap_by_any_ties(spark):
+    rows = [(n, s, d) for n, s, d in zip([5] * 20 + [None, 4], list("tsrqponmlkjihgfedcba") + ["z", None], [i % 3 + 0.5 for i in range(22)], strict=True)]
+    df = spark.createDataFrame(rows, "n_overlaps long, s string, d double").repartition(4)
+    for tie in (["s"], ["d", "s"]):
+        for k in (3, 25):
+            assert rank.top_k_heap(df, k, tie=tie).collect() == rank.top_k(df, k, tie=tie).collect()
+    assert [r.s for r in rank.top_k_heap(df, 3, tie="s").collect()] == ["a", "b", "c"]
 
 
 def test_library_stands_without_the_corpus_part(tmp_path):
@@ -224,6 +279,7 @@ def test_workers_get_the_package_from_a_driver_elsewhere(tmp_path, sf):
     root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
     code = f"""
 import sys
+import time
 sys.path.insert(0, {root!r})
 import __spark_entry__ as e
 from pyspark.sql import SparkSession
