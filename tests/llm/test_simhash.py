@@ -159,3 +159,24 @@ def test_no_link_is_lost_behind_unlike_documents(spark):
     for cap in (4096, 5):
         got = {r.doc_id: r.component_id for r in simhash.similar_documents(docs, cap=cap).collect()}
         assert [got[i] for i in range(len(texts))] == want
+
+
+def test_components_in_one_task_and_in_rounds_agree(spark):
+    rng = random.Random(3)
+    edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(220)] + [(i, i + 1) for i in range(1000, 1060)] + [(5, 5), (7, None)]
+    df = spark.createDataFrame(edges, "a long, b long")
+    parent = {x: x for e in edges if None not in e and e[0] != e[1] for x in e}
+
+    def root(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for x, y in edges:
+        if y is not None and x != y:
+            x, y = root(x), root(y)
+            parent[max(x, y)] = min(x, y)
+    want = sorted((x, root(x)) for x in parent)
+    for local in (0, 1 << 20):
+        assert sorted((r.node, r.root) for r in components(df, local=local).collect()) == want
+    assert components(df.filter("a < 0")).count() == 0
