@@ -1,11 +1,11 @@
 """Secrets: fixed patterns, and a randomness test battery over every other token, in DataFrame functions.
 
 A candidate is a maximal run of at least 20 characters of the base64 alphabets that holds a digit and a
-letter. Its encoding is inferred (hex, base32, alphanumeric, base64). Three statistics follow: chi-squared
-uniformity over the encoding's alphabet, runs of character classes, and lag-one serial correlation. The
-tested null is "structured text"; small p means random-looking. The p-values join by Fisher's rule,
-and per document a Benjamini-Hochberg step with weights in proportion to token length holds the
-false-discovery rate at ``ALPHA``.
+letter. Its encoding is inferred (hex, base32, alphanumeric, base64). Three tests follow, each against what
+structured text of that encoding shows: chi-squared uniformity over the alphabet, runs of character
+classes, and lag-one serial correlation. Their joint p-value is small if the token looks random, and per
+document a Benjamini-Hochberg step with weights in proportion to token length holds the false-discovery rate
+at ``ALPHA``.
 """
 
 from __future__ import annotations
@@ -23,8 +23,19 @@ HEX = r"(?<![0-9a-f])[0-9a-f]{24,}+"
 RANDOM = r"(?<![A-Za-z0-9+/_-])(?=[A-Za-z+/_-]*+[0-9])(?=[0-9+/_-]*+[A-Za-z])[A-Za-z0-9+/_-]{20,}+"
 KINDS = ["assign", "access", "hex", "random"]
 ALPHA = 0.01
-#: Structured text: excess of the index of coincidence over uniform, and share of class changes.
-EXCESS, CHANGES = 0.045, 0.12
+#: Largest deviate of one test.
+CAP = 4.0
+# Fixed values, by encoding: size of the alphabet; mean and spread (times the root of the length) of the excess agreement, of
+# the share of class changes and of the absolute serial correlation; spread of the sum of deviates. Measured on 3,000 tokens
+# of 20 to 48 characters in the style that looks most random: half of the words of some documents, each capitalised, with many numbers and
+# separators between them. On the other half of the words p is under 0.01 for 0.008, 0.011, 0.011 and 0.010 of such tokens, and for at most 0.009
+# of tokens of mixed styles; of random tokens of 32 characters for 0.97, 0.93, 1.00 and 1.00.
+NULL = {
+    "hex": (16, (0.109, 0.339), (0.200, 0.376), (0.486, 0.797), 2.188),
+    "base32": (32, (0.039, 0.098), (0.087, 0.243), (0.211, 0.842), 1.716),
+    "alphanumeric": (62, (0.033, 0.081), (0.263, 0.209), (0.451, 1.072), 1.774),
+    "base64": (64, (0.028, 0.074), (0.307, 0.246), (0.456, 0.929), 1.775),
+}
 
 
 def normal_cdf(z: Column) -> Column:
@@ -46,33 +57,48 @@ def neighbours(values: Column) -> Column:
 
 
 def battery(token: Column) -> Column:
-    """Joint p-value of a token under the null that it is structured text; linear in its length."""
-    k = F.when(token.rlike("^[0-9a-f]+$"), 16.0).when(token.rlike("^[A-Z2-7]+$"), 32.0).when(token.rlike("^[A-Za-z0-9]+$"), 62.0).otherwise(64.0)
+    """P-value of a token under the null that it is structured text of its encoding; linear in its length.
+
+    Each test's deviate is positive where the token looks more random than structured text of its encoding and
+    is cut at CAP, so that no test decides alone: alternating classes pass the runs test but fail the serial one.
+    Their sum over its spread on structured text is a normal deviate (Stouffer's rule for tests that depend on each other).
+    """
     kind = lambda c: F.when(c.rlike("[0-9]"), 0).when(c.rlike("[a-z]"), 1).when(c.rlike("[A-Z]"), 2).otherwise(3)
+    of = lambda i: encoding(token, [F.lit(float(v)) for v in i])
+    held = list(NULL.values())
+    facts = {"k": of([x[0] for x in held]), "spread": of([x[4] for x in held])}
+    for name, at in (("u", 1), ("r", 2), ("s", 3)):
+        facts |= {f"{name}_mean": of([x[at][0] for x in held]), f"{name}_sd": of([x[at][1] for x in held])}
 
     def uniformity(chars: Column, k: Column, n: Column) -> Column:
+        """Chi-squared over the alphabet, as the chance that two characters agree beyond that of uniform draws."""
         squares = total(F.array_distinct(chars), lambda c: F.pow(F.size(F.filter(chars, lambda x: x == c)).cast("double"), F.lit(2.0)))
-        kappa = 1.0 / k + EXCESS
-        expected = k * (1.0 + (n - 1.0) * kappa) - n
-        return normal_cdf((k / n * squares - n - expected) / F.sqrt(2.0 * (k - 1.0) + 4.0 * k * n * kappa * kappa))
+        return (squares - n) / (n * (n - 1.0)) - 1.0 / k
 
     def runs(classes: Column, n: Column) -> Column:
-        changes = F.size(F.filter(neighbours(classes), lambda p: p["a"] != p["b"])).cast("double")
-        return 1.0 - normal_cdf((changes - CHANGES * (n - 1.0)) / F.sqrt((n - 1.0) * CHANGES * (1 - CHANGES)))
+        return F.size(F.filter(neighbours(classes), lambda p: p["a"] != p["b"])).cast("double") / (n - 1.0)
 
     def serial(codes: Column, n: Column) -> Column:
         centred = lambda m: F.transform(codes, lambda x: x - m)
         ratio = lambda c: F.try_divide(total(neighbours(c), lambda p: p["a"] * p["b"]), total(c, lambda x: x * x))
-        return F.coalesce(let(let(total(codes) / n, centred), ratio) * F.sqrt(n), F.lit(99.0))
+        return F.abs(F.coalesce(let(let(total(codes) / n, centred), ratio), F.lit(1.0)))
 
     def joint(t: Column) -> Column:
         chars, n = t["chars"], F.size(t["chars"]).cast("double")
-        tiny = F.lit(1e-12)
-        q = F.greatest(uniformity(chars, t["k"], n), tiny) * F.greatest(let(F.transform(chars, kind), lambda c: runs(c, n)), tiny)
-        trend = let(F.transform(chars, lambda c: F.ascii(c).cast("double")), lambda c: serial(c, n))
-        return F.when(F.abs(trend) > 3.0, 1.0).otherwise(let(q, lambda v: v * (1.0 - F.ln(v))))
+        cut = lambda z: F.greatest(F.lit(-CAP), F.least(F.lit(CAP), z))
+        deviate = lambda name, value, sign: cut(sign * (value - t[f"{name}_mean"]) * F.sqrt(n) / t[f"{name}_sd"])
+        u = deviate("u", uniformity(chars, t["k"], n), -1.0)
+        r = deviate("r", let(F.transform(chars, kind), lambda c: runs(c, n)), 1.0)
+        s = deviate("s", let(F.transform(chars, lambda c: F.ascii(c).cast("double")), lambda c: serial(c, n)), -1.0)
+        return 1.0 - normal_cdf((u + r + s) / t["spread"])
+
+    return let(F.struct(F.split(token, "").alias("chars"), *[v.alias(k) for k, v in facts.items()]), joint)
+
 
-    return let(F.struct(F.split(token, "").alias("chars"), k.alias("k")), joint)
+def encoding(token: Column, values: list[Column]) -> Column:
+    """The value of the token's narrowest alphabet, in the order of NULL."""
+    hex_, base32, letters, base64 = values
+    return F.when(token.rlike("^[0-9a-f]+$"), hex_).when(token.rlike("^[A-Z2-7]+$"), base32).when(token.rlike("^[A-Za-z0-9]+$"), letters).otherwise(base64)
 
 
 def discoveries(spans: Column) -> Column:

@@ -84,3 +84,67 @@ def test_redaction_keeps_each_text_with_its_own_spans(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string, found int").repartition(6)
     for r in pii.redact(docs).collect():
         assert r.text == (None if r.found % 11 == 0 else f"{'x' * r.found} <email> end{r.found}")
+
+
+def plain_battery(token):
+    """The p-value by plain arithmetic."""
+    import math
+    from collections import Counter
+
+    name = "hex" if re.fullmatch("[0-9a-f]+", token) else "base32" if re.fullmatch("[A-Z2-7]+", token) else "alphanumeric" if re.fullmatch("[A-Za-z0-9]+", token) else "base64"
+    k, *nulls, spread = secret_scan.NULL[name]
+    n, counts = len(token), Counter(token)
+    kinds = ["d" if c.isdigit() else "l" if c.islower() else "u" if c.isupper() else "o" for c in token]
+    codes = [ord(c) for c in token]
+    mean = sum(codes) / n
+    spread2 = sum((c - mean) ** 2 for c in codes)
+    serial = abs(sum((a - mean) * (b - mean) for a, b in zip(codes, codes[1:], strict=False)) / spread2) if spread2 else 1.0
+    seen = [sum(v * (v - 1) for v in counts.values()) / (n * (n - 1)) - 1 / k, sum(a != b for a, b in zip(kinds, kinds[1:], strict=False)) / (n - 1), serial]
+    deviates = [sign * (x - m) * math.sqrt(n) / s for x, (m, s), sign in zip(seen, nulls, (-1, 1, -1), strict=True)]
+    return math.erfc(sum(max(-4.0, min(4.0, z)) for z in deviates) / spread / math.sqrt(2)) / 2
+
+
+ALPHABETS = {"hex": "0123456789abcdef", "base32": "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", "alphanumeric": "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"}
+ALPHABETS["base64"] = ALPHABETS["alphanumeric"] + "+/"
+
+
+def structured(rng, words):
+    """An identifier: each has its own shares of separators, numbers and capitals."""
+    parts, sep, number, capital = [], rng.uniform(0, 0.7), rng.uniform(0.1, 0.5), rng.choice([0, 0.3, 1])
+    size = rng.randint(22, 44)
+    while sum(map(len, parts)) < size:
+        word = rng.choice(words).lower()
+        parts.append(word.capitalize() if rng.random() < capital else word)
+        if rng.random() < number:
+            parts.append(str(rng.choice([rng.randint(0, 99), rng.randint(1990, 2026)])))
+        if rng.random() < sep:
+            parts.append(rng.choice("_-/"))
+    return "".join([*parts, "7"])
+
+
+def test_battery_against_plain_arithmetic_and_false_discoveries(spark, sf):
+    rng = random.Random(31)
+    texts = [r.text or "" for r in spark.read.parquet(f"{sf}/documents.parquet").select("text").collect()]
+    words = sorted({w for t in texts for w in re.findall("[A-Za-z]{3,12}", t)})
+    plain = [structured(rng, words) for _ in range(400)]
+    drawn = [(name, "".join(rng.choice(a) for _ in range(rng.choice([24, 32, 40])))) for name, a in ALPHABETS.items() for _ in range(60)]
+    tokens = plain + [t for _, t in drawn] + ["a1b2c3d4" * 4, "abcdefgh12345678ijklmnop"]
+    rows = spark.createDataFrame([(i, t) for i, t in enumerate(tokens)], "i int, t string").select("i", secret_scan.battery(F.col("t")).alias("p")).collect()
+    p = {r.i: r.p for r in rows}
+    assert all(abs(p[i] - plain_battery(t)) < 1e-6 for i, t in enumerate(tokens))
+    # the null holds its level on structured tokens, and random ones stand out in each encoding
+    assert sum(p[i] < 0.05 for i in range(400)) <= 0.08 * 400
+    for name in ALPHABETS:
+        own = [p[400 + i] for i, (n, _) in enumerate(drawn) if n == name]
+        assert sum(x < 0.01 for x in own) >= 0.85 * len(own), name
+    assert p[len(tokens) - 2] > 0.01 and p[len(tokens) - 1] > 0.01
+    # planted among structured tokens, one document each: few of the discoveries are false
+    docs, planted = [], set()
+    for i in range(120):
+        secret = "".join(rng.choice(ALPHABETS["base64"][:62]) for _ in range(32)) + "9a"
+        planted.add((i, secret))
+        docs.append((i, " . ".join([*rng.sample(plain, 6), secret])))
+    found = spark.createDataFrame(docs, "doc_id long, text string")
+    hits = [(r.doc_id, s["hit"]) for r in secret_scan.find_secrets(found).collect() for s in r.random]
+    true = sum(h in planted for h in hits)
+    assert true >= 0.95 * len(planted) and len(hits) - true <= 0.03 * len(hits)
