@@ -18,6 +18,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.endpoints import Splits, bucket_of
 from ..sources.packages import ship
 from .batches import checkpointed, map_slices, schema_of
 from .components import components
@@ -117,17 +118,15 @@ def with_next(docs: DataFrame, parts: int) -> DataFrame:
     low = ids.agg(F.min("ord")).first()[0]
     if low is None:
         return docs.select(F.lit(True).alias("own"), F.lit(0).alias("range"), order_of().alias("ord"), "doc_id", "text")
-    bounds = sorted(set(ids.approxQuantile("ord", [i / ranges for i in range(1, ranges)], 0.2 / ranges))) if ranges > 1 else []
-    bounds = [int(b) for b in bounds]
-    place = lambda c: F.size(F.filter(F.array(*[F.lit(b) for b in bounds]).cast("array<bigint>"), lambda b: b < c)) if bounds else F.lit(0)
-    heads = {r.p: r.m for r in ids.groupBy(place(F.col("ord")).alias("p")).agg(F.min("ord").alias("m")).collect()}
+    bounds = Splits(int(b) + 1 for b in sorted(set(ids.approxQuantile("ord", [i / ranges for i in range(1, ranges)], 0.2 / ranges)))) if ranges > 1 else Splits()
+    place = bucket_of(F.col("ord"), bounds).cast("int")
+    heads = {r.p: r.m for r in ids.groupBy(place.alias("p")).agg(F.min("ord").alias("m")).collect()}
     used = sorted(heads)
-    # the range before each head borrows it; the last one borrows the first of all
-    lender = {heads[p]: used[i - 1] for i, p in enumerate(used)}
-    lent = F.element_at(F.create_map(*[F.lit(x) for kv in lender.items() for x in kv]).cast("map<bigint,int>"), F.col("ord"))
-    rows = docs.select(order_of().alias("ord"), "doc_id", "text").withColumn("lent", lent)
+    # the range before each head borrows it; the last one borrows the first of all; one row a range
+    lender = F.broadcast(docs.sparkSession.createDataFrame([(heads[p], used[i - 1]) for i, p in enumerate(used)], "ord bigint, lent int"))
+    rows = docs.select(order_of().alias("ord"), "doc_id", "text").join(lender, "ord", "left")
     dealt = rows.select(
-        F.explode(F.array_compact(F.array(F.struct(F.lit(True).alias("own"), place(F.col("ord")).alias("range")), F.when(F.col("lent").isNotNull(), F.struct(F.lit(False).alias("own"), F.col("lent").alias("range")))))).alias("p"),
+        F.explode(F.array_compact(F.array(F.struct(F.lit(True).alias("own"), place.alias("range")), F.when(F.col("lent").isNotNull(), F.struct(F.lit(False).alias("own"), F.col("lent").alias("range")))))).alias("p"),
         "ord", "doc_id", "text",
     )
     # several ranges a partition: by hash they come out about even
