@@ -13,12 +13,13 @@ sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 from pyspark.sql import SparkSession  # noqa: E402
 
 from overlapcount import IntervalSpec, metrics, workloads  # noqa: E402
+from overlapcount.operators import GuardError  # noqa: E402
 from overlapcount.sources import interval_view  # noqa: E402
 
 VIEWS = ("trips", "readings", "loans", "versions")
 HEADLINE = [
     *(f"ratio_{v}_{p}" for v in VIEWS for p in (100,)),
-    "method_flow_lookup", "method_flow_sweep", "method_flow_search", "topk_stints_k10", "window_matches", "monthly_open_value",
+    "method_flow_lookup", "method_flow_sweep", "method_flow_search", "topk_stints_k10", "window_matches", "monthly_open_value"
 ]
 
 
@@ -27,7 +28,7 @@ def main() -> None:
     spark = (
         SparkSession.builder.master(f"local[{cpus}]").appName("overlapcount-bench")
         .config("spark.sql.shuffle.partitions", cpus).config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false")
-        .config("spark.driver.memory", "12g").config("spark.sql.session.timeZone", "UTC").config("spark.checkpoint.dir", tempfile.mkdtemp())
+        .config("spark.driver.memory", "12g").config("spark.sql.session.timeZone", "UTC").config("spark.checkpoint.dir", tempfile.mkdtemp()).config("spark.sql.warehouse.dir", tempfile.mkdtemp())
         .getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
@@ -40,15 +41,22 @@ def main() -> None:
             known[name](spark, d).write.format("noop").mode("overwrite").save()
             took[name] = round(time.perf_counter() - began, 3)
         print(name, took[name], file=sys.stderr, flush=True)
-    # the reported shape: totals of flow and open-set counting on the same points, and flow's sorting and joining
+    # the reported shape: totals by method on the same points, and one run over ordered tables split into ordering and counting
     shape = {}
-    for v in ("loans",):  # many overlaps
+    for v in VIEWS:
         rows = interval_view(spark, d, v).select("s", "e")
         spec = IntervalSpec("s", "e")
-        split = metrics.phase_times(rows, rows, spec, "flow", physical="sweep", runs=1)
-        rival = metrics.seconds(lambda rows=rows, spec=spec: workloads.count_overlaps(rows, rows, spec, strategy="openset", lazy=True), 1)
-        print(v, split, rival, file=sys.stderr, flush=True)
-        shape[v] = {k: round(x, 3) for k, x in split.items()} | {"openset_total": round(rival, 3)}
+        run = lambda warm=True, rows=rows, spec=spec, **how: metrics.seconds(lambda: workloads.count_overlaps(rows, rows, spec, **how), 1, warm)
+        own = {"flow": run(), "openset": run(False, strategy="openset", distinct=False), "openset_lazy": run(strategy="openset", lazy=True, distinct=False)}
+        try:
+            own["naive"] = run(strategy="pairs", join="forward", distinct=False, max_pairs=workloads.PAIR_GUARD)
+            if v == "readings":
+                own["naive_spilled"] = run(strategy="pairs", join="forward", distinct=False, max_pairs=workloads.PAIR_GUARD, spill=tempfile.mkdtemp() + "/pairs")
+        except GuardError as refused:
+            own["naive"] = str(refused)
+        own |= {f"ordered_{k}": x for k, x in metrics.ordered_times(rows, rows, spec, f"bench_{v}").items()}
+        shape[v] = {k: round(x, 3) if isinstance(x, float) else x for k, x in own.items()}
+        print(v, shape[v], file=sys.stderr, flush=True)
     print(json.dumps({"metric": "headline queries, total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": d.rpartition("sf")[2], "shape": shape}))
 
 

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from .api import count_overlaps, prepare
 from .functions.intervals import END, START, IntervalSpec, duration
-from .operators import openset
+from .operators import flow, openset, presorted
 from .plans.endpoints import collapse, explode_points, order_points, split_points
 from .plans.prefix import running
 
@@ -44,37 +44,50 @@ def counters(probes: DataFrame, counted: DataFrame, spec: IntervalSpec, buckets:
     return sums.crossJoin(peak).select((F.col("r_points") + F.col("s_points")).alias("points"), "init", "updates", "peak_open")
 
 
-def seconds(frame_of: Callable[[], DataFrame], runs: int = 3) -> float:
-    """Median wall clock of a plan run into nothing, after one run to warm up."""
+def seconds(frame_of: Callable[[], DataFrame], runs: int = 3, warm: bool = True) -> float:
+    """Median wall clock of a plan run into nothing, after one run to warm up unless it is told not to."""
     took = []
-    for i in range(runs + 1):
+    for i in range(runs + warm):
         began = time.perf_counter()
         frame_of().write.format("noop").mode("overwrite").save()
-        if i:
+        if i or not warm:
             took.append(time.perf_counter() - began)
     return statistics.median(took)
 
 
-def phase_times(probes: DataFrame, counted: DataFrame, spec: IntervalSpec, strategy: str, buckets: int = 8, runs: int = 1, **options) -> dict[str, float]:
-    """Seconds of the whole, of making and ordering the points (sorting), and of the rest (joining, at least 0)."""
+def phase_times(probes: DataFrame, counted: DataFrame, spec: IntervalSpec, strategy: str, buckets: int | None = None, runs: int = 1, **options) -> dict[str, float]:
+    """Seconds of the whole, of making and ordering the points that this plan orders (sorting), and of the rest (joining, at least 0)."""
     r, s = prepare(probes, counted, spec)
     splits = split_points([r, s], buckets)
 
     def sort() -> DataFrame:
-        points = explode_points(s, "S").unionByName(explode_points(r, "R"))
+        if strategy == "flow" and options.get("physical") == "sweep":
+            return order_points(flow.scanned_points(r, s)[1], splits)
         if strategy == "flow":
             return order_points(collapse(s, r), splits)
-        return order_points(points, splits)
+        own = r if not options.get("distinct", True) else r.select(START, END).distinct()
+        return order_points(explode_points(s, "S").unionByName(explode_points(own, "R")), splits)
 
     whole = seconds(lambda: count_overlaps(probes, counted, spec, strategy=strategy, buckets=buckets, **options), runs)
     sorting = seconds(sort, runs)
     return {"total": whole, "sorting": sorting, "joining": max(0.0, whole - sorting)}
 
 
+def ordered_times(probes: DataFrame, counted: DataFrame, spec: IntervalSpec, name: str) -> dict[str, float]:
+    """Seconds of one run in two parts that follow each other: both sides put in order and stored, then counted from there."""
+    began = time.perf_counter()
+    whole = presorted.write_ordered(counted, spec, f"{name}_s")
+    own = presorted.write_ordered(probes, spec, f"{name}_r", whole.splits, probes=True)
+    ready = time.perf_counter()
+    presorted.count(probes, spec, own, whole).write.format("noop").mode("overwrite").save()
+    ended = time.perf_counter()
+    return {"total": ended - began, "sorting": ready - began, "joining": ended - ready}
+
+
 def sweep_counters(probes: DataFrame, counted: DataFrame, spec: IntervalSpec, buckets: int = 1, lazy: bool = False, buffer_cap: int | None = None) -> DataFrame:
     """What the open-set sweeps did, counted while they ran."""
     r, s = prepare(probes, counted, spec)
     return openset.counters(r, s, split_points([r, s], buckets), lazy, buffer_cap)
 
 
-__all__ = ["counters", "phase_times", "profile", "seconds", "sweep_counters"]
+__all__ = ["counters", "ordered_times", "phase_times", "profile", "seconds", "sweep_counters"]

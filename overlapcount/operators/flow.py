@@ -89,6 +89,19 @@ def search(probes: DataFrame, counted: DataFrame, out: str = "n_overlaps", limit
     return probes.mapInArrow(run, schema)
 
 
+def scanned_points(probes: DataFrame, counted: DataFrame, by: tuple[str, ...] = (), weight: Column | None = None) -> tuple[DataFrame, DataFrame]:
+    """The points of the distinct probes, and these with the counted side's collapsed points: what a sweep puts in order."""
+    own = probes.select(*by, START, END).filter(F.col(START) < F.col(END)).distinct()
+    marks = explode_points(own, "R", by, carry=(START, END))
+    points = collapse(counted, None, by, weight)
+    zero = points.schema["ds"].dataType
+    none = lambda name: F.lit(None).cast(marks.schema[name].dataType).alias(name)
+    both = points.select(*by, "k", "ds", "de", F.lit(None).cast("boolean").alias("is_start"), none(START), none(END)).unionByName(
+        marks.select(*by, "k", F.lit(0).cast(zero).alias("ds"), F.lit(0).cast(zero).alias("de"), "is_start", START, END)
+    )
+    return marks, both
+
+
 def sweep(probes: DataFrame, counted: DataFrame, splits: list, by: tuple[str, ...] = (), weight: Column | None = None, out: str = "n_overlaps") -> DataFrame:
     """One scan over the points of both sides.
 
@@ -98,14 +111,9 @@ def sweep(probes: DataFrame, counted: DataFrame, splits: list, by: tuple[str, ..
     read the sums from that one row, so that no bucket is as large as the share.
     """
     hot = [] if by else list(getattr(splits, "hot", ()))
-    own = probes.select(*by, START, END).filter(F.col(START) < F.col(END)).distinct()
-    marks = explode_points(own, "R", by, carry=(START, END))
-    points = collapse(counted, None, by, weight)
-    zero = points.schema["ds"].dataType
+    marks, both = scanned_points(probes, counted, by, weight)
+    zero = both.schema["ds"].dataType
     none = lambda name: F.lit(None).cast(marks.schema[name].dataType).alias(name)
-    both = points.select(*by, "k", "ds", "de", F.lit(None).cast("boolean").alias("is_start"), none(START), none(END)).unionByName(
-        marks.select(*by, "k", F.lit(0).cast(zero).alias("ds"), F.lit(0).cast(zero).alias("de"), "is_start", START, END)
-    )
     if hot:
         at_hot = F.col("k").isin(hot)
         tops = counted.sparkSession.range(1).select(F.explode(F.array(*[F.lit(h) for h in hot])).alias("k"))
