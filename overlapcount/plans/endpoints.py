@@ -109,7 +109,7 @@ def bucket_of(key: Column, splits: list) -> Column:
         return F.coalesce(whole, F.lit(0))
     if all(isinstance(s, int) for s in splits):
         steps = len(splits).bit_length()
-        held = F.expr(f"transform(split('{','.join(map(str, splits))}', ','), x -> cast(x as bigint))")
+        held = F.expr(f"array({', '.join(f'{s}L' for s in splits)})")  # becomes one constant
         # past the last bound the array gives null, which no key reaches
         step = lambda low, width: low + F.when(F.try_element_at(held, low + width) <= key, width).otherwise(0)
         return F.aggregate(F.array(*[F.lit(1 << b) for b in reversed(range(steps))]), F.lit(0), step)
