@@ -53,6 +53,8 @@ class IntervalSpec:
         return kinds[0]
 
     def packs(self, frame: DataFrame) -> bool:
+        """Whether keys are longs; raises like ``domain``."""
+        self.domain(frame)
         kind = frame.schema[self.start].dataType
         exact = isinstance(kind, (*INTEGERS, T.DateType, T.TimestampType, T.TimestampNTZType)) or isinstance(kind, T.DecimalType) and kind.precision <= 18
         return exact and not self.wide
