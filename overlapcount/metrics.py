@@ -6,7 +6,7 @@ import statistics
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .api import count_overlaps, prepare
@@ -55,6 +55,23 @@ def seconds(frame_of: Callable[[], DataFrame], runs: int = 3, warm: bool = True)
     return statistics.median(took)
 
 
+def work(run: Callable[[], object], spark: SparkSession) -> dict[str, int]:
+    """Stages and tasks that a call ran, and the bytes they shuffled and spilled, by the session's own status store."""
+    jvm = spark.sparkContext._jvm
+    store = spark.sparkContext._jsc.sc().statusStore()
+
+    def stages() -> dict[tuple[int, int], object]:
+        spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+        got = store.stageList(None, False, False, spark.sparkContext._gateway.new_array(jvm.double, 0), None)
+        return {(x.stageId(), x.attemptId()): x for x in (got.apply(i) for i in range(got.size()))}
+
+    before = stages()
+    run()
+    new = [x for key, x in stages().items() if key not in before and x.numCompleteTasks()]
+    sums = {"shuffle_written": "shuffleWriteBytes", "shuffle_read": "shuffleReadBytes", "spilled": "diskBytesSpilled", "tasks": "numCompleteTasks"}
+    return {"stages": len(new)} | {name: sum(getattr(x, f)() for x in new) for name, f in sums.items()}
+
+
 def phase_times(probes: DataFrame, counted: DataFrame, spec: IntervalSpec, strategy: str, buckets: int | None = None, runs: int = 1, **options) -> dict[str, float]:
     """Seconds of the whole, of making and ordering the points that this plan orders (sorting), and of the rest (joining, at least 0)."""
     r, s = prepare(probes, counted, spec)
@@ -84,10 +101,10 @@ def ordered_times(probes: DataFrame, counted: DataFrame, spec: IntervalSpec, nam
     return {"total": ended - began, "sorting": ready - began, "joining": ended - ready}
 
 
-def sweep_counters(probes: DataFrame, counted: DataFrame, spec: IntervalSpec, buckets: int = 1, lazy: bool = False, buffer_cap: int | None = None) -> DataFrame:
+def sweep_counters(probes: DataFrame, counted: DataFrame, spec: IntervalSpec, buckets: int | None = 1, lazy: bool = False, buffer_cap: int | None = None) -> DataFrame:
     """What the open-set sweeps did, counted while they ran."""
     r, s = prepare(probes, counted, spec)
     return openset.counters(r, s, split_points([r, s], buckets), lazy, buffer_cap)
 
 
-__all__ = ["counters", "ordered_times", "phase_times", "profile", "seconds", "sweep_counters"]
+__all__ = ["counters", "ordered_times", "phase_times", "profile", "seconds", "sweep_counters", "work"]

@@ -7,10 +7,12 @@ starts of probes, ends of probes, ends of the counted side. A kernel never sees
 from __future__ import annotations
 
 import heapq
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, fields
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 S_START, R_START, R_END, S_END = range(4)
 
@@ -140,11 +142,13 @@ def forward_scan(r_start: np.ndarray, r_end: np.ndarray, s_start: np.ndarray, s_
                 yield (y, x) if turned else (x, y)
 
 
-def open_set(kind: np.ndarray, who: np.ndarray, n: int, already: np.ndarray, carried: int = 0, lazy: bool = False, buffer_cap: int | None = None, counters: Counters | None = None) -> np.ndarray:
+def open_set(kind: np.ndarray, who: np.ndarray, n: int, already: np.ndarray, carried: int = 0, lazy: bool = False, buffer_cap: int | None = None, counters: Counters | None = None, open_s: PlainSet | None = None) -> np.ndarray:
     """What each of n probes counts in this tile.
 
     A probe that starts here begins with the number of counted intervals open; one open ``already`` begins
     at zero. Each start of the counted side adds one to all open probes; with ``lazy``, starts in a row are added as one number.
+    Only the size of the counted side's open set matters, so it is a number, unless a set ``open_s`` is given: then the open
+    intervals are members of it (``who`` names them; those ``carried`` in have no name and stay a number).
     """
     c = counters if counters is not None else Counters()
     counts, held, size, waiting = np.zeros(n, np.int64), GaplessSet(n), carried, 0
@@ -163,7 +167,11 @@ def open_set(kind: np.ndarray, who: np.ndarray, n: int, already: np.ndarray, car
     for k, x in zip(kind.tolist(), who.tolist(), strict=True):
         c.points += 1
         if k == S_START:
-            size += 1
+            if open_s is None:
+                size += 1
+            else:
+                open_s.add(x)
+                size = carried + len(open_s)
             c.peak_s = max(c.peak_s, size)
             if lazy:
                 waiting += 1
@@ -181,8 +189,13 @@ def open_set(kind: np.ndarray, who: np.ndarray, n: int, already: np.ndarray, car
             c.peak_r = max(c.peak_r, len(held))
         elif k == R_END:
             held.drop(x)
-        else:
+        elif open_s is None:
             size -= 1
+        else:
+            known = len(open_s)
+            open_s.drop(x)
+            carried -= known == len(open_s)
+            size = carried + len(open_s)
     flush()
     return counts
 
@@ -258,6 +271,55 @@ def flow(kind: np.ndarray, who: np.ndarray, counters: Counters | None = None) ->
     return out
 
 
+def ranked(values: pa.ChunkedArray, agg: str) -> tuple[np.ndarray, Callable[[np.ndarray], pa.Array]]:
+    """The place of each value in the order that ends with the best, and the way back from places; -1 is no value."""
+    values = values.combine_chunks()
+    order = pc.sort_indices(values, sort_keys=[("", "descending" if agg == "min" else "ascending")]).to_numpy().astype(np.int64)
+    rank = np.empty(len(order), np.int64)
+    rank[order] = np.arange(len(order))
+    back = np.append(order, 0)
+    return rank, lambda places: values.take(pa.array(back[places], mask=places < 0))
+
+
+def doubled(values: np.ndarray) -> Iterator[np.ndarray]:
+    """Of all runs of 1, 2, 4, 8 ... values the largest."""
+    width = 1
+    while len(values):
+        yield values
+        values, width = np.maximum(values[:-width], values[width:]), 2 * width
+
+
+def painted(low: np.ndarray, high: np.ndarray, rank: np.ndarray, n: int) -> np.ndarray:
+    """For each of n places the largest rank of the ranges [low, high) that hold it, -1 if there is none."""
+    level = np.frexp(high - low)[1] - 1
+    now = np.full(n, -1, np.int64)
+    for k in range(int(level.max(initial=0)), -1, -1):
+        at = np.flatnonzero((level == k) & (high > low))
+        np.maximum.at(now, low[at], rank[at])
+        np.maximum.at(now, high[at] - (1 << k), rank[at])
+        if k:  # a run is its two halves
+            half, wide = 1 << (k - 1), now
+            now = wide.copy()
+            now[half:] = np.maximum(now[half:], wide[: n - half])
+    return now
+
+
+def best_overlaps(r0: np.ndarray, r1: np.ndarray, s0: np.ndarray, s1: np.ndarray, rank: np.ndarray) -> np.ndarray:
+    """The largest rank among the counted intervals that overlap each probe, -1 if there is none.
+
+    They start within the probe (a largest of a run of starts) or hold its start (ranges painted over the probes' starts).
+    """
+    order = np.argsort(s0, kind="stable")
+    first, last = np.searchsorted(s0[order], r0, "right"), np.searchsorted(s0[order], r1, "left")
+    out, level = np.full(len(r0), -1, np.int64), np.frexp(np.maximum(last - first, 0))[1] - 1
+    for k, runs in enumerate(doubled(rank[order])):
+        at = np.flatnonzero(level == k)
+        out[at] = np.maximum(runs[first[at]], runs[last[at] - (1 << k)])
+    stops = np.unique(r0)
+    held = painted(np.searchsorted(stops, s0, "left"), np.searchsorted(stops, s1, "left"), rank, len(stops))
+    return np.maximum(out, held[np.searchsorted(stops, r0)]) if len(r0) else out
+
+
 def merged(first: np.ndarray, second: np.ndarray) -> np.ndarray:
     """Two ascending arrays as one, without sorting."""
     return np.fromiter(heapq.merge(first.tolist(), second.tolist()), np.int64, len(first) + len(second))

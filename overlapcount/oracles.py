@@ -116,6 +116,11 @@ def oracle_sql() -> dict[str, str]:
     value = f"SELECT r.s AS month, sum(CAST(l_quantity AS DECIMAL(18,2))) AS v, count(s.s) AS n FROM ({months}) r LEFT JOIN ({VIEWS['loans']}) s ON {CLOSED} GROUP BY r.s"
     out["monthly_open_value"] = over(value, "month, CAST(coalesce(v, 0) * 100 AS BIGINT) AS hundredths")
     out["monthly_mean_value"] = over(value, "month, CASE WHEN n > 0 THEN CAST(v * 1000 AS BIGINT) // n END AS thousandths")
+    for agg in ("min", "max"):
+        extreme = f"SELECT r.s AS month, {agg}(CAST(l_quantity AS DECIMAL(18,2))) AS v FROM ({months}) r LEFT JOIN ({VIEWS['loans']}) s ON {CLOSED} GROUP BY r.s"
+        out[f"monthly_{agg}_value"] = over(extreme, "month, CAST(v * 100 AS BIGINT) AS hundredths")
+    priced = f"SELECT v.s, v.e, CAST(round(CAST(o_totalprice AS DECIMAL(18,2)) * 100) AS BIGINT) AS cents FROM ({VIEWS['versions']}) v JOIN orders USING (o_orderkey)"
+    out["highest_overlapping_price"] = f"SELECT r.o_orderkey, max(s.cents) AS cents FROM ({VIEWS['versions']}) r LEFT JOIN ({priced}) s ON {CLOSED} GROUP BY r.o_orderkey"
     ends = f"SELECT s AS day, 1 AS code, 1 AS a, 0 AS b FROM ({VIEWS['loans']}) UNION ALL SELECT e, 2, 0, 1 FROM ({VIEWS['loans']})"
     line = f"SELECT day, CAST(code AS BIGINT) AS code, CAST(sum(sum(a)) OVER w AS BIGINT) AS opened, CAST(sum(sum(b)) OVER w AS BIGINT) AS closed FROM ({ends}) GROUP BY day, code WINDOW w AS (ORDER BY day, code)"
     out["timeline_loans"] = over(line, "*, opened - closed AS open")
@@ -148,6 +153,10 @@ def oracle_sql() -> dict[str, str]:
     out["stream_window_matches"] = over(near, "*", "WHERE n_overlaps > 0")
     out["price_bands"] = ranked("bands", "WHERE l_returnflag = 'R'", "WHERE l_returnflag = 'N'")
     out["curve_cells"] = theta("curve_cells", s_from=VIEWS["curve_points"])
+    cells = f"SELECT vec_id, {_CELL.format(i=1)} AS x, {_CELL.format(i=2)} AS y FROM embeddings"
+    # boxes and cells compared in the plane, not on the curve
+    out["curve_extents"] = f"SELECT r.vec_id, count(*) AS n_overlaps FROM ({cells}) r JOIN ({cells}) s ON s.x BETWEEN r.x AND r.x + 3 AND s.y BETWEEN r.y AND r.y + 3 GROUP BY r.vec_id"
+    out["curve_extents_touching"] = f"SELECT r.vec_id, count(*) AS n_overlaps FROM ({cells}) r JOIN ({cells}) s ON abs(s.x - r.x) <= 3 AND abs(s.y - r.y) <= 3 GROUP BY r.vec_id"
     out["price_tolerance"], out["turn_ranges"] = theta("price_tolerance"), theta("turn_ranges")
     out["length_bands"] = theta("length_bands", on="s.s < r.e AND r.s < s.e")
     page = "SELECT page_id, CAST(length(html) AS DOUBLE) * 0.9 AS s, CAST(length(html) AS DOUBLE) * 1.1 AS e FROM pages"
@@ -173,6 +182,9 @@ FROM v r ASOF LEFT JOIN st a ON r.s >= a.k ASOF LEFT JOIN st z ON r.e >= z.k ASO
     for v in ("trips", "readings", "versions", "loans"):
         out[f"counters_openset_{v}"], out[f"profile_{v}"] = counters(v), profile(v)
     out["counters_swept_trips"] = counters("trips")
+    for v in ("trips", "readings", "versions", "loans"):
+        # with equal sides, a probe's start parts any two different starts of the counted side
+        out[f"counters_lazy_{v}"] = over(counters(v), f"points, init, (SELECT count(DISTINCT s) FROM ({VIEWS[v]})) AS flushes, peak_open AS peak_r, peak_open AS peak_s")
     # operators
     out["derive_trips"] = over(VIEWS["trips"], "event_id, epoch_us(s) AS s_us, epoch_us(e) AS e_us")
     day = lambda c: f"CAST(CAST({c} AS DATE) - DATE '1970-01-01' AS BIGINT)"

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.intervals import IntervalSpec, normalise
@@ -104,14 +104,20 @@ def price_tolerance(spark: SparkSession, d: str) -> DataFrame:
     return load(spark, d, "part").select("p_partkey", (price - size).cast("decimal(14,2)").alias("s"), (price + size).cast("decimal(14,2)").alias("e"))
 
 
+def curve_code(x: Column, y: Column) -> Column:
+    """The place of a cell on the curve."""
+    code = F.lit(0).cast("bigint")
+    for b in range(8):
+        for shift, c in ((0, x), (1, y)):
+            code = code + F.shiftleft(F.shiftright(c, b).bitwiseAND(F.lit(1)), 2 * b + shift)
+    return code
+
+
 def curve_points(spark: SparkSession, d: str) -> DataFrame:
     """Vectors on a space-filling curve: bits of two dimensions in turn."""
     cell = lambda i: F.greatest(F.lit(0), F.least(F.lit(255), F.floor((F.col("embedding")[i].cast("double") + 4) * 32))).cast("bigint")
     rows = load(spark, d, "embeddings").select("vec_id", cell(0).alias("x"), cell(1).alias("y"))
-    code = F.lit(0).cast("bigint")
-    for b in range(8):
-        for shift, c in ((0, "x"), (1, "y")):
-            code = code + F.shiftleft(F.shiftright(F.col(c), b).bitwiseAND(F.lit(1)), 2 * b + shift)
+    code = curve_code(F.col("x"), F.col("y"))
     return rows.select("vec_id", code.alias("s"), code.alias("e"))
 
 
@@ -121,6 +127,21 @@ def curve_cells(spark: SparkSession, d: str) -> DataFrame:
     return cells.select("cell", (F.col("cell") * 64).alias("s"), (F.col("cell") * 64 + 63).alias("e"))
 
 
+#: Cells a side of the box around a vector.
+BOX = 4
+
+
+def curve_extents(spark: SparkSession, d: str) -> DataFrame:
+    """A box of cells from each vector's own on: the intervals of the curve that make it up, ``BOX`` squared at most."""
+    axis = lambda i: F.greatest(F.lit(0), F.least(F.lit(255), F.floor((F.col("embedding")[i].cast("double") + 4) * 32))).cast("bigint")
+    side = lambda c: F.sequence(F.col(c), F.least(F.lit(255), F.col(c) + BOX - 1))
+    cells = F.flatten(F.transform(side("x"), lambda x: F.transform(side("y"), lambda y: curve_code(x, y))))
+    # a piece starts or ends where the next code is not in the box
+    codes = load(spark, d, "embeddings").select("vec_id", axis(0).alias("x"), axis(1).alias("y")).select("vec_id", F.array_sort(cells).alias("c"))
+    edge = lambda step: F.filter("c", lambda k: ~F.array_contains("c", k + step))
+    return codes.select("vec_id", F.explode(F.arrays_zip(edge(-1).alias("s"), edge(1).alias("e"))).alias("p")).select("vec_id", "p.s", "p.e")
+
+
 def length_bands(spark: SparkSession, d: str) -> DataFrame:
     """Zero to the length of each benchmark text."""
     return load(spark, d, "benchmark").select("item_id", F.lit(0).cast("bigint").alias("s"), F.length("text").cast("bigint").alias("e"))
@@ -130,7 +151,7 @@ VIEWS: dict[str, tuple[Callable[[SparkSession, str], DataFrame], list[str]]] = {
     "trips": (trips, ["event_id"]), "readings": (readings, ["event_id"]), "loans": (loans, LINE_KEY), "versions": (versions, ["o_orderkey"]),
     "bands": (bands, LINE_KEY), "tenures": (tenures, ["c_custkey"]), "stints": (stints, ["c_custkey"]), "spans": (spans, ["doc_id"]),
     "leads": (leads, LINE_KEY), "turn_ranges": (turn_ranges, ["conv_id"]), "price_tolerance": (price_tolerance, ["p_partkey"]),
-    "curve_points": (curve_points, ["vec_id"]), "curve_cells": (curve_cells, ["cell"]), "length_bands": (length_bands, ["item_id"]),
+    "curve_points": (curve_points, ["vec_id"]), "curve_cells": (curve_cells, ["cell"]), "curve_extents": (curve_extents, ["vec_id"]), "length_bands": (length_bands, ["item_id"]),
 }
 
 

@@ -12,7 +12,7 @@ from . import metrics
 from .api import count_overlaps, join_overlaps, pair_total, prepare
 from .functions.intervals import EPOCH, IntervalSpec, clip, contains, meets
 from .functions.udfs import peak_open
-from .operators import flow, presorted, rank, temporal
+from .operators import extents, flow, presorted, rank, temporal
 from .operators.pairs import PAIR_BYTES
 from .plans.prefix import running
 from .sources.folders import fresh_folder
@@ -345,6 +345,27 @@ def monthly_mean_value(spark: SparkSession, d: str) -> DataFrame:
     return _value("avg")(spark, d).select(F.col("s").alias("month"), F.floor(F.col("value") * 1000).cast("bigint").alias("thousandths"))
 
 
+def _extreme(agg: str) -> Query:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        """Of the loans open in each month: not a difference of prefix sums."""
+        return _value(agg)(spark, d).select(F.col("s").alias("month"), (F.col("value") * 100).cast("bigint").alias("hundredths"))
+
+    return run
+
+
+for _agg in ("min", "max"):
+    REGISTRY[f"monthly_{_agg}_value"] = _extreme(_agg)
+
+
+@query
+def highest_overlapping_price(spark: SparkSession, d: str) -> DataFrame:
+    """Of each order's version: the most expensive order whose version overlaps it."""
+    rows = interval_view(spark, d, "versions")
+    cents = F.round(F.col("o_totalprice").cast("decimal(18,2)") * 100).cast("bigint")
+    priced = rows.join(load(spark, d, "orders").select("o_orderkey", cents.alias("cents")), "o_orderkey").select("s", "e", "cents")
+    return temporal.over_intervals(rows, priced, spec("versions"), spec("versions"), F.col("cents"), "max", "cents").select("o_orderkey", "cents")
+
+
 @query
 def timeline_loans(spark: SparkSession, d: str) -> DataFrame:
     line = temporal.timeline(interval_view(spark, d, "loans"), spec("loans"))
@@ -445,6 +466,20 @@ def curve_cells(spark: SparkSession, d: str) -> DataFrame:
     return count_overlaps(interval_view(spark, d, "curve_cells"), interval_view(spark, d, "curve_points"), spec("curve_cells")).select("cell", N)
 
 
+@query
+def curve_extents(spark: SparkSession, d: str) -> DataFrame:
+    """Vectors in each vector's box, which is several intervals of the curve."""
+    pieces = interval_view(spark, d, "curve_extents")
+    return extents.count_points(pieces, interval_view(spark, d, "curve_points"), IntervalSpec("s", "e", "vec_id")).select("vec_id", N)
+
+
+@query
+def curve_extents_touching(spark: SparkSession, d: str) -> DataFrame:
+    """Boxes that each box touches, once each, in however many pieces of the curve they meet."""
+    pieces = interval_view(spark, d, "curve_extents")
+    return extents.count_objects(pieces, pieces, IntervalSpec("s", "e", "vec_id"), max_pairs=PAIR_GUARD).select("vec_id", N)
+
+
 @query
 def price_tolerance(spark: SparkSession, d: str) -> DataFrame:
     return counted(spark, d, "price_tolerance")
@@ -497,7 +532,13 @@ for _name in ("trips", "readings", "versions", "loans"):
         got = metrics.profile(interval_view(spark, d, v), spec(v))
         return got.select("cardinality", "domain", "shortest", "longest", F.col("total").cast("bigint").alias("total"), "distinct_points")
 
+    def _buffered(spark: SparkSession, d: str, v: str = _name) -> DataFrame:
+        """Starts in a row are added at once: how often, how many additions are left, and the most probes and intervals open."""
+        rows = interval_view(spark, d, v).select("s", "e")
+        return metrics.sweep_counters(rows, rows, spec(v), buckets=None, lazy=True).select("points", "init", "flushes", "peak_r", "peak_s")
+
     REGISTRY[f"counters_openset_{_name}"] = _counters
+    REGISTRY[f"counters_lazy_{_name}"] = _buffered
     REGISTRY[f"profile_{_name}"] = _profile
 
 
