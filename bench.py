@@ -54,6 +54,10 @@ def main() -> None:
                 own["naive_spilled"] = run(strategy="pairs", join="forward", distinct=False, max_pairs=workloads.PAIR_GUARD, spill=tempfile.mkdtemp() + "/pairs")
         except GuardError as refused:
             own["naive"] = str(refused)
+        # stages, tasks and bytes that two of the plans move
+        for name, how in {"flow": {}, "openset_lazy": {"strategy": "openset", "lazy": True, "distinct": False}}.items():
+            moved = metrics.work(lambda how=how, rows=rows, spec=spec: workloads.count_overlaps(rows, rows, spec, **how).write.format("noop").mode("overwrite").save(), spark)
+            own |= {f"{name}_{k}": x for k, x in moved.items()}
         own |= {f"ordered_{k}": x for k, x in metrics.ordered_times(rows, rows, spec, f"bench_{v}").items()}
         shape[v] = {k: round(x, 3) if isinstance(x, float) else x for k, x in own.items()}
         print(v, shape[v], file=sys.stderr, flush=True)
