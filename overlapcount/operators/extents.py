@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -23,12 +25,29 @@ def count_objects(pieces: DataFrame, others: DataFrame, spec: IntervalSpec, othe
     """(id, out): objects of the other side that each object shares a value with, once however many pieces meet.
 
     Two objects can meet in several pieces, so counts don't add up: the pairs of pieces are made and reduced to pairs of
-    objects (``max_pairs`` refuses too many). An object without partner has 0.
+    objects (``max_pairs`` refuses too many). Objects of the same pieces are one class: pairs are made between classes, and a
+    class counts as many times as it has members. An object without partner has 0.
     """
     from ..api import join_overlaps
 
     other = others_spec or spec
-    met = join_overlaps(pieces, others, spec, other, **options)
-    counts = met.distinct().groupBy(F.col(met.columns[0]).alias("_met")).agg(F.count("*").alias(out))
-    whole = pieces.select(spec.id).distinct()
-    return whole.join(counts, F.col(spec.id).eqNullSafe(F.col("_met")), "left").select(spec.id, F.coalesce(out, F.lit(0)).alias(out))
+    mine, theirs = shapes(pieces, spec), shapes(others, other)
+    named = lambda s: replace(s, id="_class")
+    met = join_overlaps(_pieces(mine), _pieces(theirs), named(spec), named(other), **options).distinct()
+    sizes = theirs.groupBy(F.col("_class").alias("_class_s")).agg(F.count("*").alias("_members"))
+    counts = met.join(sizes, "_class_s").groupBy(F.col("_class_r").alias("_met")).agg(F.sum("_members").alias(out))
+    return mine.join(counts, F.col("_class") == F.col("_met"), "left").select(spec.id, F.coalesce(out, F.lit(0)).alias(out))
+
+
+def shapes(pieces: DataFrame, spec: IntervalSpec) -> DataFrame:
+    """(id, _shape, _class): an object with its different pieces, and the least id of those of the same pieces, in a struct as it may be null."""
+    shape = F.sort_array(F.collect_set(F.struct(spec.start, spec.end))).alias("_shape")
+    objects = pieces.groupBy(spec.id).agg(shape)
+    least = objects.groupBy("_shape").agg(F.min(F.struct(spec.id)).alias("_class"))
+    return objects.join(least, "_shape").select(spec.id, "_shape", "_class")
+
+
+def _pieces(objects: DataFrame) -> DataFrame:
+    """The pieces of each class."""
+    one = objects.groupBy("_class").agg(F.first("_shape").alias("_shape"))
+    return one.select("_class", F.explode("_shape").alias("_p")).select("_class", "_p.*")
