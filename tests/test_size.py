@@ -14,6 +14,7 @@ COPIES, OTHERS = 24_000, 2_000
 QUERIES = {
     "method_pairs_gapless": ("trips", 1.0),
     "method_pairs_lazy": ("trips", 1.0),
+    "method_pairs_sortagg": ("readings", 1.0),
 }
 
 
