@@ -16,6 +16,7 @@ QUERIES = {
     "method_pairs_lazy": ("trips", 1.0),
     "method_pairs_sortagg": ("readings", 1.0),
     "method_pairs_spill": ("readings", 1.0),
+    "method_pairs_sweep": ("trips", 1.0),
 }
 
 
