@@ -17,6 +17,7 @@ QUERIES = {
     "method_pairs_sortagg": ("readings", 1.0),
     "method_pairs_spill": ("readings", 1.0),
     "method_pairs_sweep": ("trips", 1.0),
+    "ratio_readings_75_naive": ("readings", 0.75),
 }
 
 
