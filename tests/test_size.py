@@ -19,6 +19,7 @@ QUERIES = {
     "method_pairs_sweep": ("trips", 1.0),
     "ratio_readings_75_naive": ("readings", 0.75),
     "ratio_trips_100_naive": ("trips", 1.0),
+    "ratio_trips_25_naive": ("trips", 0.25),
 }
 
 
