@@ -20,6 +20,7 @@ QUERIES = {
     "ratio_readings_75_naive": ("readings", 0.75),
     "ratio_trips_100_naive": ("trips", 1.0),
     "ratio_trips_25_naive": ("trips", 0.25),
+    "ratio_trips_50_naive": ("trips", 0.5),
 }
 
 
