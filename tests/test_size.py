@@ -7,8 +7,10 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.parquet as pq
 import pytest
+from pyspark.sql import functions as F
 
-from overlapcount import oracles, workloads
+from overlapcount import IntervalSpec, count_overlaps, oracles, workloads
+from overlapcount.operators import pairs
 
 COPIES, OTHERS = 24_000, 2_000
 QUERIES = {
@@ -44,3 +46,12 @@ def test_crowded_counts_are_those_of_sql(spark, crowded, name):
     want = con.sql(oracles.ranked(view, oracles.sample(ratio, "event_id"))).fetchall()
     assert sum(n for _, n in want) > workloads.PAIR_GUARD
     assert sorted(map(tuple, workloads.queries()[name](spark, crowded).collect())) == sorted(want)
+
+
+def test_equal_probes_share_their_sum_to_the_last_unit(spark, monkeypatch):
+    """Three equal probes make a sum that a double can't hold."""
+    heavy, tiled = 2**53 + 1, pairs.tiled
+    monkeypatch.setattr(pairs, "tiled", lambda *a: tiled(*a).withColumn("_w", F.lit(heavy)))
+    f = spark.createDataFrame([(i, 0, 5) for i in range(3)], "id long, s long, e long")
+    got = count_overlaps(f, f, IntervalSpec("s", "e", "id"), strategy="pairs", distinct=False)
+    assert [r.n_overlaps for r in got.collect()] == [heavy] * 3
