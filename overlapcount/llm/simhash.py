@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..sources.folders import discard
+from ..sources.folders import collected, discard
 from .batches import checkpointed, map_slices, schema_of
 from .components import components
 
@@ -536,6 +536,7 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, shingle: int = 5
     facts = (("doc_id", "first"), ("print", "print"), ("fp", "fp"), ("size", "size"), ("parity", "parity"))
     vertices = checkpointed(signs.groupBy("vertex").agg(*[F.min(c).alias(n) for c, n in facts]))
     rows, sets = checkpointed(shared(prefixes(docs, similarity, shingle))), ShingleSets(docs, vertices, shingle)
+    collected(docs.sparkSession)
     n = rows.count()
 
     def turn_of(proposed: DataFrame) -> tuple[DataFrame, float]:
@@ -545,6 +546,7 @@ def similar_documents(docs: DataFrame, similarity: float = 0.8, shingle: int = 5
         share = found.count() / max(1, screened_.count())
         if found is not screened_:
             discard(screened_)
+        collected(docs.sparkSession)
         return found, share
 
     def apart() -> DataFrame:

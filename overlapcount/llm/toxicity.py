@@ -9,12 +9,16 @@ trained on the posterior labels and scores all documents.
 
 from __future__ import annotations
 
+import pickle
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .batches import map_slices, schema_of, utf8
+from ..sources.folders import discard
+from .batches import checkpointed, map_slices, schema_of, utf8
 from .folds import labelled_sample
 from .words import BASE, U, Words, between
 
@@ -208,11 +212,25 @@ class SparseLinear:
         return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
 
+def fitted(got: list[tuple[int, bytes]], counts: dict[int, int]) -> tuple[SparseLinear, LabelModel]:
+    """Both models from the labels and packed term sets of a sample, and the classes' counts outside of it."""
+    y, sets = np.array([g[0] for g in got], int), [np.frombuffer(g[1], U) for g in got]
+    voters = voter_terms(mined(sets, y))
+    table = votes(sets, voters)
+    model = LabelModel(table)
+    linear = SparseLinear(sets, model.posterior(table))
+    n1, n0 = counts.get(1, 0), counts.get(0, 0)
+    if n1 and n0 and (y == 1).any() and (y == 0).any():
+        linear.bias += float(np.log(n1 / n0) - np.log((y == 1).sum() / (y == 0).sum()))
+    return linear, model
+
+
 def fit(docs: DataFrame, labels: DataFrame, train: Column, label: str = "toxic", per_class: int = PER_CLASS) -> tuple[SparseLinear, LabelModel]:
     """Both models from about ``per_class`` labelled rows of each class among those that ``train`` (over labels) admits.
 
     Labels single out the mined words, and their counts by class move the intercept: the sample's classes are
     weighed back to their true share. The label model sees votes only, and the classifier learns from its posterior.
+    One task fits them, whose size ``per_class`` bounds; the driver gets the models, not the sample.
     """
     sample, counts = labelled_sample(labels, label, train, per_class)
     rows = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id")
@@ -220,17 +238,15 @@ def fit(docs: DataFrame, labels: DataFrame, train: Column, label: str = "toxic",
     def make():
         return lambda part: [part.column("y"), pa.array([s.tobytes() for s in term_sets(part)], pa.binary())]
 
-    # copies of a document count once: what they share would look like evidence
-    got = sorted({(r.y, bytes(r.words)) for r in map_slices(rows, make, schema_of(rows, ["y"], "words binary")).collect()})
-    y, sets = np.array([g[0] for g in got], int), [np.frombuffer(g[1], U) for g in got]
-    voters = voter_terms(mined(sets, y))
-    table = votes(sets, voters)
-    model = LabelModel(table)
-    linear = SparseLinear(sets, model.posterior(table))
-    n1, n0 = counts.get(1, 0), counts.get(0, 0)
-    if n1 and n0 and (y == 1).any() and (y == 0).any():
-        linear.bias += float(np.log(n1 / n0) - np.log((y == 1).sum() / (y == 0).sum()))
-    return linear, model
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        # copies of a document count once: what they share would look like evidence
+        got = sorted({row for x in batches for row in zip(x.column("y").to_pylist(), x.column("words").to_pylist(), strict=True)})
+        yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(fitted(got, counts))], pa.binary())], ["models"])
+
+    held = checkpointed(map_slices(rows, make, schema_of(rows, ["y"], "words binary")))
+    found = held.coalesce(1).mapInArrow(run, "models binary").first()
+    discard(held)
+    return pickle.loads(found.models) if found else fitted([], counts)
 
 
 def score(docs: DataFrame, model: SparseLinear) -> DataFrame:

@@ -124,6 +124,25 @@ def test_toxicity_scores_are_sums_over_a_documents_terms(tables):
     assert model.scores(part).tolist() == pytest.approx(want, abs=1e-9)
 
 
+def test_toxicity_is_fitted_in_a_task(spark, tables, monkeypatch):
+    """The driver gets the models and never holds the sample's term sets."""
+    folder, docs, labels = tables
+    texts, train = {d[0]: d[1] for d in docs}, [(i, y) for i, _, y in labels if remainder(i, 5)]
+    sets = toxicity.term_sets(pa.record_batch({"text": pa.array([texts[i] for i, _ in train], pa.string())}))
+    counts = {c: sum(y == c for _, y in train) for c in (0, 1)}
+    want, votes = toxicity.fitted(sorted({(y, s.tobytes()) for (_, y), s in zip(train, sets, strict=True)}), counts)
+
+    def refuse(*_):
+        raise AssertionError("fitted on the driver")
+
+    for name in ("Counted", "mined", "votes"):
+        monkeypatch.setattr(toxicity, name, refuse)
+    read = lambda t: spark.read.parquet(f"{folder}/{t}.parquet")
+    got, model = toxicity.fit(read("documents"), read("labels"), fold("doc_id", 5) != 0)
+    assert got.terms.tolist() == want.terms.tolist() and got.weights.tolist() == want.weights.tolist() and got.bias == want.bias
+    assert model.log_odds.tolist() == votes.log_odds.tolist()
+
+
 @pytest.mark.parametrize("name,label,parts,out", [("op3_quality", "quality", 3, 1), ("op6_toxicity", "toxic", 5, 0)])
 def test_held_out_labels_and_sources_change_no_score(spark, tables, tmp_path, name, label, parts, out):
     folder, docs, labels = tables

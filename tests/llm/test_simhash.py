@@ -161,6 +161,18 @@ def test_no_link_is_lost_behind_unlike_documents(spark):
         assert [got[i] for i in range(len(texts))] == want
 
 
+def test_turns_leave_no_garbage_on_the_driver(spark, monkeypatch):
+    """Each turn ends with a collection, so that the driver's heap doesn't grow with the turns."""
+    calls, turns = [], []
+    collected, proposed = simhash.collected, simhash.candidates
+    monkeypatch.setattr(simhash, "collected", lambda s: calls.append(collected(s)))
+    monkeypatch.setattr(simhash, "candidates", lambda *a: turns.append(a[-1]) or proposed(*a))
+    base = [f"w{i}" for i in range(60)]
+    docs = spark.createDataFrame([(i, " ".join(base[:58] + [f"x{i}"])) for i in range(30)], "doc_id long, text string")
+    assert {r.component_id for r in simhash.similar_documents(docs).collect()} == {0}
+    assert len(calls) == len(turns) + 1 > 2
+
+
 def test_components_in_one_task_and_in_rounds_agree(spark):
     rng = random.Random(3)
     edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(220)] + [(i, i + 1) for i in range(1000, 1060)] + [(5, 5), (7, None)]
